@@ -9,7 +9,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, kd_shards, mixing, quality, url_filter, warc
+from . import bpe, kd_shards, mixing, order_minhash, pii, quality, url_filter, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -27,10 +27,18 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"))
 
 
+def op4_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return order_minhash.near_copies(table(spark, sf_dir, "documents"))
+
+
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op7_contextual_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
 def op9_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kd_shards.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -41,7 +49,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_warc, op2_quality_rules, op3_byte_bpe, op5_mixing, op9_kd_sharding, op10_url_filter)}
+    return {f.__name__: f for f in (op1_warc, op2_quality_rules, op3_byte_bpe, op4_order_minhash, op5_mixing, op7_contextual_pii, op9_kd_sharding, op10_url_filter)}
 
 
 _BITS = "unhex(sha1(encode(coalesce(html, ''))))::BIT::VARCHAR"
