@@ -9,7 +9,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, kd_shards, mixing, order_minhash, pii, quality, url_filter, warc
+from . import bpe, flat_graph, kd_shards, mixing, order_minhash, pii, quality, suffix_dedup, url_filter, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -35,10 +35,18 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.digests(table(spark, sf_dir, "documents"))
+
+
 def op7_contextual_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(table(spark, sf_dir, "documents"))
 
 
+def op8_flat_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return flat_graph.near_vectors(table(spark, sf_dir, "embeddings"))
+
+
 def op9_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kd_shards.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -49,7 +57,7 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_warc, op2_quality_rules, op3_byte_bpe, op4_order_minhash, op5_mixing, op7_contextual_pii, op9_kd_sharding, op10_url_filter)}
+    return {f.__name__: f for f in (op1_warc, op2_quality_rules, op3_byte_bpe, op4_order_minhash, op5_mixing, op6_suffix_dedup, op7_contextual_pii, op8_flat_graph, op9_kd_sharding, op10_url_filter)}
 
 
 _BITS = "unhex(sha1(encode(coalesce(html, ''))))::BIT::VARCHAR"
@@ -105,6 +113,22 @@ v as (
 select doc_id, size, source_size, target,
   cast(whole * size + greatest(0, least(size, rest - ahead)) as bigint) as taken
 from v""",
+    "op8_flat_graph": """
+with recursive v as (
+  select vec_id, embedding::double[] as e from embeddings
+  where embedding is not null and len(embedding) > 0
+    and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0
+    and len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l as (
+  select a.vec_id as a, b.vec_id as b from v a join v b on a.vec_id <> b.vec_id and len(a.e) = len(b.e)
+  where list_cosine_similarity(a.e, b.e) >= 0.9),
+r as (
+  select vec_id as a, vec_id as c from embeddings
+  union
+  select l.b, r.c from r join l on l.a = r.a),
+m as (select a, min(c) as component_id from r group by a)
+select e.vec_id, (select count(*) from l where l.a = e.vec_id) as n_links, m.component_id, e.vec_id = m.component_id as kept
+from embeddings e join m on m.a = e.vec_id""",
     "op10_url_filter": r"""
 with p as (
   select page_id, url, coalesce(position('://' in url), 0) as at from pages),
