@@ -94,7 +94,7 @@ def test_vectors_that_link_with_nothing(spark):
     assert got == {1: (2, 1), 2: (2, 1), 3: (0, 3), 4: (0, 4), 5: (0, 5), 6: (0, 6), 7: (2, 1)}
 
 
-@pytest.mark.parametrize("text,want", [("mail a.b@c.org now", "email:5:12"), ("host 10.0.0.256 x 10.0.0.1", "ip:18:26"), ("é +44 20 7946 0958", "phone:2:18"), ("4111 1111 1111 1111", "card:0:19"), (None, ""), ("", "")])
+@pytest.mark.parametrize("text,want", [("mail a.b@c.org now", "email:5:14"), ("host 10.0.0.256 x 10.0.0.1", "ip:18:26"), ("é +44 20 7946 0958", "phone:2:18"), ("4111 1111 1111 1111", "card:0:19"), (None, ""), ("", "")])
 def test_base_spans(spark, text, want):
     row = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
     assert row.spans == want
