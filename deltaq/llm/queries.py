@@ -131,11 +131,11 @@ select e.vec_id, (select count(*) from l where l.a = e.vec_id) as n_links, m.com
 from embeddings e join m on m.a = e.vec_id""",
     "op10_url_filter": r"""
 with p as (
-  select page_id, url, coalesce(position('://' in url), 0) as at from pages),
+  select page_id, url, coalesce(position('://' in url), 0) as mark from pages),
 q as (
   select page_id, url,
-    case when at > 0 then translate(regexp_extract(substr(url, at + 3), '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') else '' end as host,
-    case when at > 0 then regexp_extract(substr(url, at + 3), '^[^/?#]*([^?#]*)', 1) else '' end as path,
+    case when mark > 0 then translate(regexp_extract(substr(url, mark + 3), '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') else '' end as host,
+    case when mark > 0 then regexp_extract(substr(url, mark + 3), '^[^/?#]*([^?#]*)', 1) else '' end as path,
     '&' || regexp_extract(url, '^[^?#]*\?([^#]*)', 1) as query
   from p),
 c as (
