@@ -1,11 +1,14 @@
 """Training-data operators against brute force."""
 
+import hashlib
 import random
+import re
+import zlib
 
 import numpy as np
 import pytest
 
-from deltaq.llm import flat_graph, order_minhash, pii, suffix_dedup
+from deltaq.llm import bpe, flat_graph, kd_shards, order_minhash, pii, quality, suffix_dedup
 
 
 def test_suffix_array_and_prefixes():
@@ -98,3 +101,50 @@ def test_vectors_that_link_with_nothing(spark):
 def test_base_spans(spark, text, want):
     row = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
     assert row.spans == want
+
+
+def test_shards(spark):
+    rng = random.Random(9)
+    texts = [None, "", *("".join(rng.choice("ab ") for _ in range(rng.randint(1, 400))) for _ in range(300))]
+    docs = [(i, t, rng.choice(["en", None, "de"]), "s") for i, t in enumerate(texts)] + [(i, "copy " * 9, "en", None) for i in range(1000, 1200)]
+    got = kd_shards.shard_documents(spark.createDataFrame(docs, "doc_id long, text string, lang string, source string"), 8).toPandas()
+    assert sorted(got.doc_id) == sorted(d[0] for d in docs)
+    assert dict(zip(got.doc_id, got["size"])) == {d[0]: len(d[1] or "") + 8 for d in docs}
+    assert dict(zip(got.doc_id, got.text_crc32)) == {d[0]: zlib.crc32((d[1] or "").encode()) for d in docs}
+    sums = got.groupby("shard")["size"].sum()
+    assert len(sums) == 8 and sums.max() - sums.min() < 1000
+    assert all(sorted(slots) == list(range(len(slots))) for _, slots in got.groupby("shard").slot)
+
+
+def test_shards_of_nothing(spark):
+    assert kd_shards.shard_documents(spark.createDataFrame([], "doc_id long, text string, lang string, source string")).count() == 0
+
+
+def test_quality_measures():
+    rng = random.Random(10)
+    texts = ["", " \n\t", "a" * 70, "x y " * 40] + ["".join(rng.choice(["a ", "b ", "É\n", " ", "#", "|\n\n", "c\x0b"]) for _ in range(rng.randint(0, 90))) for _ in range(300)]
+    for t in texts:
+        words = re.findall(quality.WORD, t)
+        windows = [tuple(words[i : i + 8]) for i in range(len(words) - 7)]
+        twice = {i + j for i, w in enumerate(windows) if windows.count(w) > 1 for j in range(8)}
+        lines = t.split("\n")
+        dup = sum(1 for i, x in enumerate(lines) if re.search(quality.WORD, x) and x in lines[:i])
+        assert quality.measure(t)[:5] == (len(words), sum(map(len, words)), sum(t.count(c) for c in "#*$%&|<>"), dup, len(twice)), t
+
+
+@pytest.mark.parametrize("chunk,overlap", [(64, 16), (1 << 15, 1 << 10)])
+def test_bpe_round_trip(spark, monkeypatch, chunk, overlap):
+    from tiktoken import Encoding
+    from tiktoken.load import load_tiktoken_bpe
+
+    monkeypatch.setattr(bpe, "CHUNK", chunk)
+    monkeypatch.setattr(bpe, "OVERLAP", overlap)
+    known = Encoding("known", pat_str=bpe.pattern(), mergeable_ranks=load_tiktoken_bpe(bpe.vocabulary_path()), special_tokens={})
+    rng = random.Random(11)
+    texts = [None, "", " " * 500, "a" * 500, "1234567890" * 40] + ["".join(rng.choice(["the ", "ä", "\n", "  ", "don't ", "99", "☃", "x"]) for _ in range(rng.randint(1, 900))) for _ in range(30)]
+    got = {r.doc_id: r for r in bpe.digests(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    for i, t in enumerate(texts):
+        ids = known.encode_ordinary(t or "")
+        assert got[i].n_tokens == len(ids), i
+        assert got[i].ids_sha256 == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), i
+        assert got[i].decoded_sha256 == hashlib.sha256((t or "").encode()).hexdigest(), i
