@@ -7,9 +7,12 @@ of equal sets.  Equal texts are one class from the start.  Texts with a sketch i
 are aligned within a band of ``1 - SIMILARITY`` of the longer text's words, and linked
 when the edit distance fits in it.
 
-In a bucket, members are dealt over cells of about ``CELL`` and put in the order of a hash;
-each is aligned with the bucket's lead and with the ``NEAR`` before it in its cell, so a bucket of n gives (NEAR + 1) n pairs and never n squared.
-Every bucket has its own order, so texts meet through other buckets too.
+Every member of a bucket is first aligned with the bucket's lead; the lead is chosen by one
+hash for all buckets, so a group has few leads.  Then only classes that share a bucket and
+are still apart matter: members, and one representative of each class in the bucket, are
+aligned with those of another class among the ``NEAR`` before them, in the order of a hash
+that differs by bucket.  A bucket of n gives n pairs and NEAR more per member and class at
+most, never n squared.
 
 Defined results: a null text has no words; texts of equal words are one class; texts of
 fewer than K words are linked only to equals; repeated rows get the same class; an empty
@@ -32,7 +35,8 @@ from .graph import components
 K, L, SKETCHES = 5, 2, 16
 SIMILARITY = 0.8
 NEAR = 2
-#: Members of a bucket that are ordered together; larger buckets are dealt over cells.
+#: Members of a bucket that meet one copy of their lead, and representatives that are
+#: ordered together; larger buckets are dealt over cells.
 CELL = 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
 
@@ -147,13 +151,13 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
 
 
 def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
-    """(row, class, n_links): class is the smallest row of its class; links count texts."""
+    """(row, class): class is the smallest row of its class."""
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import hashlib
 
         for batch in batches:
-            ids = [word_ids(t).tobytes() for t in batch.column(text).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(row), pa.array([hashlib.sha1(x).digest() for x in ids], pa.binary())], ["row", "sum"])
+            sums = [hashlib.sha1(b" ".join((t or "").encode().split())).digest() for t in batch.column(text).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(row), pa.array(sums, pa.binary())], ["row", "sum"])
 
     sums = stored(docs.select(row, text).mapInArrow(digest, "row long, sum binary"), "omh-sums")
     firsts = stored(sums.groupBy("sum").agg(F.min("row").alias("first"), F.count(F.lit(1)).alias("copies")), "omh-firsts")
@@ -166,33 +170,47 @@ def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
 
     coded = stored(texts.mapInArrow(sketch, "first long, ids binary, sketch array<long>"), "omh-sketches")
     keys = coded.select("first", F.posexplode("sketch").alias("i", "key"))
-    buckets = keys.groupBy("i", "key").agg(F.count(F.lit(1)).alias("n"), F.min_by("first", F.xxhash64("first", "key")).alias("lead")).where("n > 1")
-    cell = F.pmod(F.xxhash64("first", "i"), F.ceil(F.col("n") / CELL)).alias("cell")
-    dealt = keys.join(buckets, ["i", "key"]).select("first", "lead", "i", "key", cell)
-    order = Window.partitionBy("i", "key", "cell").orderBy(F.xxhash64("first", "key"), "first")
-    partners = F.array("lead", *[F.lag("first", i + 1).over(order) for i in range(NEAR)])
-    pairs = dealt.select("first", F.array_compact(partners).alias("others")).select("first", F.explode("others").alias("other"))
-    pairs = pairs.where("first <> other").select(F.least("first", "other").alias("a"), F.greatest("first", "other").alias("b")).distinct()
+    buckets = keys.groupBy("i", "key").agg(F.count(F.lit(1)).alias("n"), F.min_by("first", F.struct(F.xxhash64("first"), "first")).alias("lead")).where("n > 1")
+    shared = stored(keys.join(buckets, ["i", "key"]), "omh-buckets")
+    cell = F.pmod(F.xxhash64("first"), F.ceil(F.col("n") / CELL))
     sides = coded.select("first", "ids")
-    joined = pairs.join(sides.select(F.col("first").alias("a"), F.col("ids").alias("x")), "a").join(sides.select(F.col("first").alias("b"), F.col("ids").alias("y")), "b")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             good = [alike(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist())]
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    links = stored(joined.select("a", "b", "x", "y").mapInArrow(verify, "a long, b long"), "omh-links")
-    found = components(links)
-    ends = links.select(F.explode(F.array("a", "b")).alias("first")).groupBy("first").agg(F.count(F.lit(1)).alias("n_links"))
-    reps = firsts.join(found.withColumnRenamed("id", "first"), "first", "left").join(ends, "first", "left")
-    reps = reps.select("sum", F.coalesce("component", "first").alias("class"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    return sums.join(reps, "sum").select(F.col("row").alias(row), "class", "n_links")
+    def aligned(pairs: DataFrame, name: str) -> DataFrame:
+        """The pairs (first, other, cell) that are alike.  A hot ``other`` goes to each of its cells."""
+        others = pairs.select("other", "cell").distinct().join(sides.select(F.col("first").alias("other"), F.col("ids").alias("y")), "other")
+        both = pairs.join(sides.withColumnRenamed("ids", "x"), "first").join(others, ["other", "cell"])
+        return stored(both.select(F.col("first").alias("a"), F.col("other").alias("b"), "x", "y").mapInArrow(verify, "a long, b long"), name)
+
+    by_lead = shared.where("first <> lead").groupBy("first", F.col("lead").alias("other")).agg(F.max(cell).alias("cell"))
+    near_lead = components(aligned(by_lead, "omh-lead-links"))
+
+    placed = shared.join(near_lead.withColumnRenamed("id", "first"), "first", "left").withColumn("class", F.coalesce("component", "first"))
+    present = placed.groupBy("i", "key", "class").agg(F.min_by("first", F.struct(F.xxhash64("first", "key"), "first")).alias("first"), F.max("n").alias("n"))
+    order = Window.partitionBy("i", "key", F.pmod(F.xxhash64("first", "i"), F.ceil(F.col("n") / CELL))).orderBy(F.xxhash64("first", "key"), "first")
+
+    def neighbours(rows: DataFrame) -> DataFrame:
+        """Pairs of different classes among the rows of a bucket's cell."""
+        before = F.array_compact(F.array(*[F.lag(F.struct("first", "class"), i + 1).over(order) for i in range(NEAR)]))
+        met = rows.select("first", "class", before.alias("others")).select("first", "class", F.explode(F.filter("others", lambda o: o["class"] != F.col("class"))).alias("o"))
+        return met.select(F.greatest("first", "o.first").alias("first"), F.least("first", "o.first").alias("other"))
+
+    apart = neighbours(placed).unionByName(neighbours(present)).distinct()
+    met = aligned(apart.withColumn("cell", F.lit(0)), "omh-class-links")
+    found = components(met.unionByName(near_lead.select(F.col("id").alias("a"), F.col("component").alias("b"))))
+
+    reps = firsts.join(found.withColumnRenamed("id", "first"), "first", "left").select("sum", F.coalesce("component", "first").alias("class"))
+    return sums.join(reps, "sum").select(F.col("row").alias(row), "class")
 
 
 def near_copies(docs: DataFrame) -> DataFrame:
-    """doc_id, class_id (smallest doc_id of the class), n_links (verified links to other texts), kept."""
+    """doc_id, class_id (smallest doc_id of the class), kept."""
     out = classes(docs.select("doc_id", "text"), "doc_id")
-    return out.select("doc_id", F.col("class").alias("class_id"), "n_links", (F.col("doc_id") == F.col("class")).alias("kept"))
+    return out.select("doc_id", F.col("class").alias("class_id"), (F.col("doc_id") == F.col("class")).alias("kept"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
