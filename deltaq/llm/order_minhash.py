@@ -42,7 +42,7 @@ _MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES), d
 
 
 def word_ids(text: str | None) -> np.ndarray:
-    """64-bit ids of the words."""
+    """64-bit ids of the words; alignment travels with the lower half of each."""
     import xxhash
 
     words = (text or "").encode().split()
@@ -166,7 +166,7 @@ def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = [word_ids(t) for t in batch.column(text).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("first"), pa.array([x.tobytes() for x in ids], pa.binary()), pa.array([sketches(x) for x in ids], pa.list_(pa.int64()))], ["first", "ids", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column("first"), pa.array([x.astype(np.uint32).tobytes() for x in ids], pa.binary()), pa.array([sketches(x) for x in ids], pa.list_(pa.int64()))], ["first", "ids", "sketch"])
 
     coded = stored(texts.mapInArrow(sketch, "first long, ids binary, sketch array<long>"), "omh-sketches")
     keys = coded.select("first", F.posexplode("sketch").alias("i", "key"))
@@ -177,7 +177,7 @@ def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            good = [alike(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist())]
+            good = [alike(np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)) for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist())]
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
     def aligned(pairs: DataFrame, name: str) -> DataFrame:
