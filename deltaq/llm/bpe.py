@@ -35,7 +35,9 @@ from .common import own_name, stored
 CHUNK = 1 << 15
 OVERLAP = 1 << 10
 #: Ids of pieces that a worker keeps; more are computed again.
-CACHE = 1 << 18
+CACHE = 1 << 16
+#: Bytes that a worker turns into Python objects at a time.
+SLICE_BYTES = 1 << 20
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 
 
@@ -214,6 +216,15 @@ def encode_text(enc: Codec, text: str, size: int = CHUNK, overlap: int = OVERLAP
 # -- DataFrames ------------------------------------------------------------------------
 
 
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of about SLICE_BYTES, so that a worker's Python objects stay
+    few even where rows are long."""
+    for batch in batches:
+        rows = max(1, SLICE_BYTES * batch.num_rows // max(1, batch.nbytes))
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def _with_column(batch: pa.RecordBatch, name: str, values: pa.Array) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([*batch.columns, values], [*batch.schema.names, name])
 
@@ -225,7 +236,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern_: str | None = None
 
     def direct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(path, pattern_)
-        for batch in batches:
+        for batch in _slices(batches):
             out = [encode_text(enc, t or "", size, overlap).tobytes() for t in batch.column(text).to_pylist()]
             yield _with_column(batch, ids, pa.array(out, pa.binary()))
 
@@ -242,7 +253,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern_: str | None = None
 
     def encode_each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(path, pattern_)
-        for batch in batches:
+        for batch in _slices(batches):
             done = [encode_chunk(enc, s, c, z, size, overlap) for s, c, z in zip(*(batch.column(n).to_pylist() for n in ("start", "chunk", "last")))]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("row"), batch.column("start"), pa.array([x.ids.tobytes() for x in done], pa.binary()), pa.array([x.lead for x in done], pa.list_(pa.int64())), pa.array([x.skip for x in done], pa.list_(pa.int64())), pa.array([x.end for x in done], pa.int64())],
@@ -257,7 +268,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern_: str | None = None
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(path, pattern_)
-        for batch in batches:
+        for batch in _slices(batches):
             out = []
             for t, b, at in zip(*(batch.column(n).to_pylist() for n in (text, ids, found))):
                 out.append(b if at == len(t) else b + enc.encode_pieces(enc.find.findall(t, at)).tobytes())
@@ -279,7 +290,7 @@ def decode(coded: DataFrame, path: str | None = None, ids: str = "ids", decoded:
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(path, pattern_)
-        for batch in batches:
+        for batch in _slices(batches):
             out = [enc.decode(np.frombuffer(b or b"", "<u4")) for b in batch.column(ids).to_pylist()]
             yield _with_column(batch.select([n for n in batch.schema.names if n != ids]), decoded, pa.array(out, pa.binary()))
 
