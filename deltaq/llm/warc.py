@@ -423,10 +423,18 @@ def round_trip(pages: DataFrame) -> DataFrame:
 
 def base32_of_sha1(data):
     """Bare upper-case base32 of the SHA-1, by five-bit groups of its hex digits."""
-    digits = F.sha1(data)
-    bits = F.concat(*[F.lpad(F.conv(F.substring(digits, 1 + 5 * i, 5), 16, 2), 20, "0") for i in range(8)])
     alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
-    return F.array_join(F.transform(F.sequence(F.lit(0), F.lit(31)), lambda i: F.substring(F.lit(alphabet), F.conv(F.substring(bits, i * 5 + 1, F.lit(5)), 2, 10).cast("int") + 1, F.lit(1))), "")
+
+    def bound(value, use):  # the value is computed once, however often it is used
+        return F.element_at(F.transform(F.array(value), use), 1)
+
+    def bits(digits):
+        return F.concat(*[F.lpad(F.conv(F.substring(digits, 1 + 5 * i, 5), 16, 2), 20, "0") for i in range(8)])
+
+    def letters(b):
+        return F.concat(*[F.substring(F.lit(alphabet), F.conv(F.substring(b, i * 5 + 1, 5), 2, 10).cast("int") + 1, F.lit(1)) for i in range(32)])
+
+    return bound(bound(F.sha1(data), bits), letters)
 
 
 __all__ = ["WarcSource", "archive", "read", "register", "round_trip", "stored", "to_records"]
