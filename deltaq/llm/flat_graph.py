@@ -21,6 +21,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -33,6 +34,12 @@ SHARD, PART, OVERLAP = 1000, 1500, 3
 #: Centres are this many at most: a bounded sample that every task holds.
 MAX_CENTRES = 4096
 NEAREST, PRUNED, ALPHA, BEAM = 12, 12, 1.2, 24
+#: Least share of its links that each audited node must have, one audited node among so
+#: many, and least number of audited nodes.
+RECALL, AUDIT, AUDITED = 0.9, 100, 500
+#: Numbers in a block of a sweep, queries compared at once, and blocks that even a small
+#: sweep is cut into.
+BLOCK, AT_ONCE, BLOCKS = 1 << 20, 512, 6
 
 
 def build(x: np.ndarray) -> tuple[list[np.ndarray], int]:
@@ -142,6 +149,76 @@ def links(nodes: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     return stored(found.distinct(), "graph-links")
 
 
+def sweep(asked: DataFrame, nodes: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b, n, copies) from all pairs of asked and other nodes (node, v, copies).
+
+    Rows without b add up to the links of a and the copies linked; rows with b are a forest
+    with the components of the links.
+    """
+    def cut(rows: DataFrame, name: str) -> DataFrame:
+        n = F.count(F.lit(1))
+        wanted = F.greatest(F.ceil(n * F.col("dim") / BLOCK), F.least(F.lit(BLOCKS), F.ceil(n / AT_ONCE)))
+        return rows.groupBy("dim").agg(wanted.cast("long").alias(name))
+
+    left, right = asked.withColumn("dim", F.size("v")), nodes.withColumn("dim", F.size("v"))
+    cuts = F.broadcast(cut(left, "lefts").join(cut(right, "rights"), "dim"))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    own = lambda n: F.pmod(F.xxhash64("node"), F.col(n))
+    left = left.join(cuts, "dim").select("dim", own("lefts").alias("l"), every("rights").alias("r"), "node", "v", "copies", F.lit(True).alias("asked"))
+    right = right.join(cuts, "dim").select("dim", every("lefts").alias("l"), own("rights").alias("r"), "node", "v", "copies", F.lit(False).alias("asked"))
+
+    def compare(group: pa.Table) -> pa.Table:
+        def side(asked_: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+            part = group.filter(pc.equal(group.column("asked"), asked_)).combine_chunks()
+            ids = part.column("node").to_numpy()
+            flat = pc.list_flatten(part.column("v")).to_numpy()
+            return ids, flat.reshape(len(ids), -1) if len(ids) else np.zeros((0, 1)), part.column("copies").to_numpy()
+
+        (queries, x, _), (ids, y, copies) = side(True), side(False)
+        a, b, n, c = [], [], [], []
+        label = np.arange(len(ids))
+        for at in range(0, len(queries) if len(ids) else 0, AT_ONCE):
+            some = queries[at : at + AT_ONCE]
+            hit = (x[at : at + AT_ONCE] @ y.T >= similarity) & (some[:, None] != ids[None, :])
+            for q in np.flatnonzero(hit.any(axis=1)):
+                linked = np.flatnonzero(hit[q])
+                roots = np.unique(label[linked])
+                if len(roots) > 1:
+                    label[np.isin(label, roots)] = roots[0]
+                k = len(roots) + 1
+                a += [int(some[q])] * k
+                b += [None, *ids[roots].tolist()]
+                n += [len(linked), *[0] * (k - 1)]
+                c += [int(copies[linked].sum()), *[0] * (k - 1)]
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64()), "n": pa.array(n, pa.int64()), "copies": pa.array(c, pa.int64())})
+
+    return left.unionByName(right).groupBy("dim", "l", "r").applyInArrow(compare, "a long, b long, n long, copies long")
+
+
+def audit(pairs: DataFrame, nodes: DataFrame, similarity: float = SIMILARITY) -> tuple[int, int, int]:
+    """Of the audited nodes: links there are, links found, and nodes that have too few."""
+    step = max(1, min(AUDIT, nodes.count() // AUDITED))
+    asked = nodes.where(F.pmod(F.xxhash64("node", F.lit(2)), F.lit(step)) == 0)
+    there = sweep(asked, nodes, similarity).where("b is null").groupBy(F.col("a").alias("node")).agg(F.sum("n").alias("n"))
+    ends = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node")))
+    found = ends.groupBy("node").agg(F.count(F.lit(1)).alias("found"))
+    both = there.join(found, "node", "left").select("n", F.coalesce("found", F.lit(0)).alias("found"))
+    row = both.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("found"), F.lit(0)), F.count_if(F.col("found") < RECALL * F.col("n"))).first()
+    return int(row[0]), int(row[1]), int(row[2])
+
+
+def linked(nodes: DataFrame, similarity: float = SIMILARITY) -> tuple[DataFrame, DataFrame]:
+    """(node, linked) with the copies that each node links with, and links (a, b) that join
+    the components; from the graphs if their audit holds, else from a sweep."""
+    pairs = links(nodes.select("node", "v"), similarity)
+    if audit(pairs, nodes, similarity)[2]:
+        swept = stored(sweep(nodes, nodes, similarity), "graph-sweep")
+        return swept.where("b is null").groupBy(F.col("a").alias("node")).agg(F.sum("copies").alias("linked")), swept.where("b is not null").select("a", "b")
+    ends = pairs.select(F.col("a").alias("node"), F.col("b").alias("other")).unionByName(pairs.select(F.col("b").alias("node"), F.col("a").alias("other")))
+    others = nodes.select(F.col("node").alias("other"), F.col("copies").alias("c"))
+    return ends.join(others, "other").groupBy("node").agg(F.sum("c").alias("linked")), pairs
+
+
 def near_vectors(vectors: DataFrame) -> DataFrame:
     """vec_id, n_links, component_id, kept of every row."""
     double = F.transform("embedding", lambda c: c.cast("double"))
@@ -152,10 +229,7 @@ def near_vectors(vectors: DataFrame) -> DataFrame:
     rows = rows.withColumn("u", F.when(F.col("norm") > 0, F.transform("v", lambda c: c / F.col("norm"))))
     rows = stored(rows.select("vec_id", "u", F.when(F.col("u").isNotNull(), F.xxhash64("u")).alias("h")), "graph-rows")
     nodes = stored(rows.where("u is not null").groupBy("h", "u").agg(F.min("vec_id").alias("node"), F.count(F.lit(1)).alias("copies")), "graph-nodes")
-    pairs = links(nodes.select("node", F.col("u").alias("v")))
-    ends = pairs.select(F.col("a").alias("node"), F.col("b").alias("other")).unionByName(pairs.select(F.col("b").alias("node"), F.col("a").alias("other")))
-    others = nodes.select(F.col("node").alias("other"), F.col("copies").alias("c"))
-    n = ends.join(others, "other").groupBy("node").agg(F.sum("c").alias("linked"))
+    n, pairs = linked(nodes.select("node", F.col("u").alias("v"), "copies"))
     found = components(pairs).withColumnRenamed("id", "node")
     full = nodes.join(n, "node", "left").join(found, "node", "left")
     full = full.select("h", "u", (F.coalesce("linked", F.lit(0)) + F.col("copies") - 1).cast("long").alias("n_links"), F.coalesce("component", "node").alias("component_id"))

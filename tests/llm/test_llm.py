@@ -97,6 +97,34 @@ def test_vectors_that_link_with_nothing(spark):
     assert got == {1: (2, 1), 2: (2, 1), 3: (0, 3), 4: (0, 4), 5: (0, 5), 6: (0, 6), 7: (2, 1)}
 
 
+def hot_vectors(n=1500, dim=32):
+    """A third in one tight cluster, a third scattered, and a near copy of each of these."""
+    rng = np.random.RandomState(12)
+    unit = lambda x: x / np.linalg.norm(x, axis=1, keepdims=True)
+    hot = unit(unit(rng.randn(1, dim)) + 0.27 * unit(rng.randn(n // 3, dim)))
+    apart = unit(rng.randn(n // 3, dim))
+    x = np.concatenate([hot, apart, unit(apart + 0.4 * unit(rng.randn(n // 3, dim)))]).astype(np.float32)
+    return x, unit(x.astype(np.float64))
+
+
+def test_links_of_a_hot_cluster_with_many_centres(spark, monkeypatch):
+    monkeypatch.setattr(flat_graph, "SHARD", 30)
+    monkeypatch.setattr(flat_graph, "PART", 45)
+    x, u = hot_vectors()
+    want = (u @ u.T >= 0.9) & ~np.eye(len(u), dtype=bool)
+    assert want[:500, :500].mean() > 0.9 and want[500:1000, 1000:].sum() > 400
+    rows = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = flat_graph.near_vectors(rows).toPandas().sort_values("vec_id")
+    assert got.n_links.tolist() == want.sum(axis=1).tolist()
+    least = np.arange(len(u))
+    while True:
+        low = np.minimum(least, np.where(want, least[None, :], len(u)).min(axis=1))
+        if (low == least).all():
+            break
+        least = low
+    assert got.component_id.tolist() == least.tolist()
+
+
 @pytest.mark.parametrize("text,want", [("mail a.b@c.org now", "email:5:14"), ("host 10.0.0.256 x 10.0.0.1", "ip:18:26"), ("é +44 20 7946 0958", "phone:2:18"), ("4111 1111 1111 1111", "card:0:19"), (None, ""), ("", "")])
 def test_base_spans(spark, text, want):
     row = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
