@@ -7,12 +7,13 @@ of equal sets.  Equal texts are one class from the start.  Texts with a sketch i
 are aligned within a band of ``1 - SIMILARITY`` of the longer text's words, and linked
 when the edit distance fits in it.
 
-Every member of a bucket is first aligned with the bucket's lead; the lead is chosen by one
-hash for all buckets, so a group has few leads.  Then only classes that share a bucket and
-are still apart matter: members, and one representative of each class in the bucket, are
-aligned with those of another class among the ``NEAR`` before them, in the order of a hash
-that differs by bucket.  A bucket of n gives n pairs and NEAR more per member and class at
-most, never n squared.
+Every member of a bucket is aligned with the bucket's leads, round by round.  The lead of
+the first round is chosen by one hash for all buckets, so a group has few leads.  Each later
+round takes ``GROWTH`` times as many new leads of a bucket, from its small classes first,
+and aligns them with all its members of other classes.  It ends when the members of each
+bucket that were no leads yet are of one class: then every pair of a bucket is in one class
+or was compared.  A bucket of one class costs n pairs, one of n texts that are all apart
+n squared.
 
 Defined results: a null text has no words; texts of equal words are one class; texts of
 fewer than K words are linked only to equals; repeated rows get the same class; an empty
@@ -34,9 +35,9 @@ from .graph import components
 
 K, L, SKETCHES = 5, 2, 16
 SIMILARITY = 0.8
-NEAR = 2
-#: Members of a bucket that meet one copy of their lead, and representatives that are
-#: ordered together; larger buckets are dealt over cells.
+#: Leads of a bucket in a round, over those of the round before.
+GROWTH = 8
+#: Members of a bucket that meet one copy of a lead; larger buckets are dealt over cells.
 CELL = 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
 
@@ -144,6 +145,9 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
     limit = int((1 - similarity) * longest + 1e-9)
     if abs(len(a) - len(b)) > limit:
         return False
+    bins = np.bincount((a & a.dtype.type(63)).astype(np.int64), minlength=64) - np.bincount((b & b.dtype.type(63)).astype(np.int64), minlength=64)
+    if max(bins[bins > 0].sum(), -bins[bins < 0].sum()) > limit:
+        return False
     rest = np.intersect1d(a, b)  # words in common bound the distance from below
     if np.isin(a, rest, invert=True).sum() > limit or np.isin(b, rest, invert=True).sum() > limit:
         return False
@@ -169,10 +173,10 @@ def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("first"), pa.array([x.astype(np.uint32).tobytes() for x in ids], pa.binary()), pa.array([sketches(x) for x in ids], pa.list_(pa.int64()))], ["first", "ids", "sketch"])
 
     coded = stored(texts.mapInArrow(sketch, "first long, ids binary, sketch array<long>"), "omh-sketches")
-    keys = coded.select("first", F.posexplode("sketch").alias("i", "key"))
-    buckets = keys.groupBy("i", "key").agg(F.count(F.lit(1)).alias("n"), F.min_by("first", F.struct(F.xxhash64("first"), "first")).alias("lead")).where("n > 1")
+    size = (F.octet_length("ids") / 4).cast("int").alias("size")
+    keys = coded.select("first", size, F.posexplode("sketch").alias("i", "key"))
+    buckets = keys.groupBy("i", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     shared = stored(keys.join(buckets, ["i", "key"]), "omh-buckets")
-    cell = F.pmod(F.xxhash64("first"), F.ceil(F.col("n") / CELL))
     sides = coded.select("first", "ids")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -186,22 +190,41 @@ def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
         both = pairs.join(sides.withColumnRenamed("ids", "x"), "first").join(others, ["other", "cell"])
         return stored(both.select(F.col("first").alias("a"), F.col("other").alias("b"), "x", "y").mapInArrow(verify, "a long, b long"), name)
 
-    by_lead = shared.where("first <> lead").groupBy("first", F.col("lead").alias("other")).agg(F.max(cell).alias("cell"))
-    near_lead = components(aligned(by_lead, "omh-lead-links"))
-
-    placed = shared.join(near_lead.withColumnRenamed("id", "first"), "first", "left").withColumn("class", F.coalesce("component", "first"))
-    present = placed.groupBy("i", "key", "class").agg(F.min_by("first", F.struct(F.xxhash64("first", "key"), "first")).alias("first"), F.max("n").alias("n"))
-    order = Window.partitionBy("i", "key", F.pmod(F.xxhash64("first", "i"), F.ceil(F.col("n") / CELL))).orderBy(F.xxhash64("first", "key"), "first")
-
-    def neighbours(rows: DataFrame) -> DataFrame:
-        """Pairs of different classes among the rows of a bucket's cell."""
-        before = F.array_compact(F.array(*[F.lag(F.struct("first", "class"), i + 1).over(order) for i in range(NEAR)]))
-        met = rows.select("first", "class", before.alias("others")).select("first", "class", F.explode(F.filter("others", lambda o: o["class"] != F.col("class"))).alias("o"))
-        return met.select(F.greatest("first", "o.first").alias("first"), F.least("first", "o.first").alias("other"))
-
-    apart = neighbours(placed).unionByName(neighbours(present)).distinct()
-    met = aligned(apart.withColumn("cell", F.lit(0)), "omh-class-links")
-    found = components(met.unionByName(near_lead.select(F.col("id").alias("a"), F.col("component").alias("b"))))
+    longest = F.greatest("size", "other_size")
+    near = (F.col("class") != F.col("other_class")) & (F.abs(F.col("size") - F.col("other_size")) <= F.floor(longest * (1 - SIMILARITY) + 1e-9))
+    cell = F.pmod(F.xxhash64("first"), F.ceil(F.col("n") / CELL))
+    live = shared.withColumn("led", F.lit(False)).withColumn("class", F.col("first"))
+    tried = found = None
+    leads = 1
+    while True:
+        if found is None:  # one hash for all buckets
+            new = live.groupBy("i", "key").agg(F.min_by(F.struct("first", "size"), F.struct(F.xxhash64("first"), "first")).alias("o"))
+            new = new.select("i", "key", F.col("o.first").alias("other"), F.col("o.size").alias("other_size"), F.col("o.first").alias("other_class"))
+        else:
+            counts = live.where("not led").groupBy("i", "key", "class").agg(F.count(F.lit(1)).alias("in_class"))
+            apart = counts.groupBy("i", "key").agg(F.count(F.lit(1)).alias("apart")).where("apart > 1").select("i", "key")
+            live = stored(live.join(apart, ["i", "key"]), "omh-live")
+            if not live.take(1):
+                break
+            order = Window.partitionBy("i", "key").orderBy("in_class", F.xxhash64("first"), "first")
+            free = live.where("not led").join(counts, ["i", "key", "class"]).withColumn("at", F.row_number().over(order)).where(F.col("at") <= leads)
+            new = free.select("i", "key", F.col("first").alias("other"), F.col("size").alias("other_size"), F.col("class").alias("other_class"))
+        new = stored(new, "omh-leads")
+        pairs = live.join(new, ["i", "key"]).where(near).groupBy("first", "other").agg(F.max(cell).alias("cell"))
+        if tried is not None:
+            pairs = pairs.join(tried, ["first", "other"], "left_anti")
+        pairs = stored(pairs, "omh-pairs")
+        seen = pairs.select("first", "other")
+        tried = seen if tried is None else tried.unionByName(seen)
+        met = aligned(pairs, "omh-lead-links")
+        if found is not None:
+            met = met.unionByName(found.select(F.col("id").alias("a"), F.col("component").alias("b")))
+        found = components(met)
+        led = new.select("i", "key", F.col("other").alias("first"), F.lit(True).alias("now"))
+        live = live.drop("class").join(led, ["i", "key", "first"], "left").withColumn("led", F.col("led") | F.coalesce("now", F.lit(False))).drop("now")
+        live = live.join(found.withColumnRenamed("id", "first"), "first", "left").withColumn("class", F.coalesce("component", "first")).drop("component")
+        live = stored(live, "omh-live")
+        leads *= GROWTH
 
     reps = firsts.join(found.withColumnRenamed("id", "first"), "first", "left").select("sum", F.coalesce("component", "first").alias("class"))
     return sums.join(reps, "sum").select(F.col("row").alias(row), "class")

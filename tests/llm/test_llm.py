@@ -79,6 +79,38 @@ def test_near_copies(spark):
     assert got == {1: 1, 2: 1, 3: 3, 4: 1, 5: 5, 6: 5, 7: 7}
 
 
+def edited(rng, words, share):
+    """The words with a share of them replaced, at scattered places."""
+    out = list(words)
+    for i in rng.sample(range(len(out)), int(share * len(out))):
+        out[i] = f"e{rng.randint(0, 10**9)}"
+    return out
+
+
+def text_ids(words):
+    return order_minhash.word_ids(" ".join(words)).astype(np.uint32)
+
+
+def test_all_pairs_of_a_bucket_are_linked_or_compared(spark):
+    rng = random.Random(13)
+    base = [f"w{rng.randint(0, 5000)}" for _ in range(200)]
+    texts = [edited(rng, base, rng.uniform(0.05, 0.14)) for _ in range(150)]
+    ids = [text_ids(t) for t in texts]
+    held: dict = {}
+    for d, t in enumerate(texts):
+        for i, key in enumerate(order_minhash.sketches(order_minhash.word_ids(" ".join(t)))):
+            held.setdefault((i, key), []).append(d)
+    pairs = {(a, b) for m in held.values() for a in m for b in m if a < b}
+    least = list(range(len(texts)))
+    for a, b in sorted(pairs):
+        if least[a] != least[b] and order_minhash.alike(ids[a], ids[b]):
+            low, high = sorted((least[a], least[b]))
+            least = [low if x == high else x for x in least]
+    rows = [(d, " ".join(t)) for d, t in enumerate(texts)]
+    got = {r.doc_id: r.class_id for r in order_minhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == dict(enumerate(least))
+
+
 def test_graph_search_recall():
     rng = np.random.RandomState(8)
     x = rng.randn(300, 16)
