@@ -7,6 +7,11 @@ of equal sets.  Equal texts are one class from the start.  Texts with a sketch i
 are aligned within a band of ``1 - SIMILARITY`` of the longer text's words, and linked
 when the edit distance fits in it.
 
+A further band of ``SINGLES`` sketches keeps one shingle each and no order.  Where each word
+of a text is changed with probability 0.2, a shingle of K words survives with 0.8**5 = 0.33,
+so the smallest shingle is common with 0.33 / (2 - 0.33) = 0.20.  A pair misses 32 single
+shingles with 0.8**32 = 0.1 %, while it misses the 16 ordered sketches with 0.96**16 = 52 %.
+
 Every member of a bucket is aligned with the bucket's leads, round by round.  The lead of
 the first round is chosen by one hash for all buckets, so a group has few leads.  Each later
 round takes ``GROWTH`` times as many new leads of a bucket, from its small classes first,
@@ -34,12 +39,15 @@ from .common import own_name, stored
 from .graph import components
 
 K, L, SKETCHES = 5, 2, 16
+#: Sketches of one shingle.
+SINGLES = 32
 SIMILARITY = 0.8
 #: Leads of a bucket in a round, over those of the round before.
 GROWTH = 8
 #: Members of a bucket that meet one copy of a lead; larger buckets are dealt over cells.
 CELL = 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
+_MIX_SINGLES = np.random.RandomState(20240301).randint(1, 1 << 62, size=(2, SINGLES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
 
 
 def word_ids(text: str | None) -> np.ndarray:
@@ -88,6 +96,9 @@ def _sketches(h: np.ndarray) -> list[int]:
         for x in h[at]:
             s = (s ^ (s >> np.uint64(27))) * np.uint64(0x94D049BB133111EB) + x
         out.append(int(np.array([s], np.uint64).view(np.int64)[0]))
+    for i in range(SINGLES):
+        v = (h ^ (h >> np.uint64(31))) * _MIX_SINGLES[0, i] + _MIX_SINGLES[1, i]
+        out.append(int((v ^ (v >> np.uint64(33))).min().view(np.int64)))
     return out
 
 

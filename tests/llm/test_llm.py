@@ -111,6 +111,19 @@ def test_all_pairs_of_a_bucket_are_linked_or_compared(spark):
     assert got == dict(enumerate(least))
 
 
+def test_pairs_near_the_threshold_share_a_bucket():
+    rng = random.Random(14)
+    alike = shared = 0
+    for i in range(200):
+        base = [f"w{rng.randint(0, 5000)}" for _ in range(200)]
+        near = edited(rng, base, 0.1 + 0.1 * i / 199)
+        if order_minhash.edit_distance(text_ids(base), text_ids(near), 40) is not None:
+            alike += 1
+            a, b = (order_minhash.sketches(order_minhash.word_ids(" ".join(t))) for t in (base, near))
+            shared += any(x == y for x, y in zip(a, b))
+    assert alike == 200 and shared >= 0.98 * alike
+
+
 def test_graph_search_recall():
     rng = np.random.RandomState(8)
     x = rng.randn(300, 16)
