@@ -1,8 +1,10 @@
 """Personal data: fixed patterns seed a bootstrapped contextual extraction, in the JVM only.
 
-The base patterns find emails, addresses, cards and phones.  Their instances are seeds.
-Every token with a digit or an @ that follows a word is an occurrence of a lexical pattern
-(that word and what separates the two).  Pairs of pattern and instance are counted over the
+The base patterns find emails, addresses, cards and phones.  Their instances are seeds, and
+each is an occurrence of the lexical pattern before it (a word and what separates the two).
+So is every other token with a digit or an @ after a word, and every other number, which
+may hold blanks, brackets, dots and hyphens.  Emails and addresses are learnt and found as
+tokens, cards and phones as numbers; neither has a greatest length.  Pairs of pattern and instance are counted over the
 whole corpus; patterns are scored by the share of their instances that are known, and
 instances by the patterns they occur with, for ``ROUNDS`` rounds.  What then follows a
 pattern of high score is personal data too, seen before or not.
@@ -16,6 +18,8 @@ empty table gives no rows; extra columns are kept out.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,9 +32,16 @@ KINDS = {
     "card": r"[0-9]([\x20-]?[0-9])+",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-#: Context word, separator, and a token with a digit or an @.
-OCCURRENCE = r"[A-Za-z]{2,20}[:=#]?\x20?(?=[^\s]{0,40}[0-9@])[A-Za-z0-9+][A-Za-z0-9@._+-]{5,40}"
-HEAD = r"^([A-Za-z]{2,20}[:=#]?\x20?)"
+#: Context word and separator, of which the pattern keeps the last 20 letters.
+HEAD = r"[A-Za-z]{2,}+[:=#]?\x20?"
+SHORT_HEAD = r"([A-Za-z]{2,20}[:=#]?\x20?)$"
+#: What follows: a token with a digit or an @, or a number with its blanks and brackets.
+SHAPES = {
+    "token": r"(?=[A-Za-z._+-]*+[0-9@])[A-Za-z0-9+][A-Za-z0-9@._+-]{5,}+",
+    "number": r"\+?\(?[0-9][\x20().0-9-]*[0-9]",
+}
+#: The shape that each kind has.
+SHAPE_OF = {"email": "token", "ip": "token", "card": "number", "phone": "number"}
 ROUNDS = 2
 #: Least score of a pattern that discovers, and least number of its known instances.
 MIN_SCORE, MIN_KNOWN = 0.8, 5
@@ -95,30 +106,47 @@ def base_spans(text: Column) -> Column:
     return F.concat(*parts)
 
 
+def _bound(f: Callable[[str, Column], Column], name: str) -> Callable[[Column], Column]:
+    return lambda x: f(name, x)
+
+
 def occurrences(docs: DataFrame, row: str) -> DataFrame:
-    """(row, pattern, instance, start, end) of every token with a digit or @ after a word."""
-    found = docs.select(row, F.explode(matches(F.col("text"), OCCURRENCE)).alias("o"))
-    head = F.regexp_extract("o.text", HEAD, 1)
-    instance = F.regexp_replace(F.expr(f"substr(o.text, length(regexp_extract(o.text, '{HEAD}', 1)) + 1)"), r"[._-]+$", "")
-    start = F.col("o.start") + F.length(head)
-    return found.select(row, F.lower(head).alias("pattern"), instance.alias("instance"), start.alias("start"), (start + F.length(instance)).alias("end")).where(F.col("instance").rlike("[0-9@]") & (F.length("instance") >= 6))
+    """(row, pattern, shape, instance, start, end, base) of what follows a word: the base
+    spans, and the tokens and numbers that overlap none."""
+    names = F.array(*[F.lit(SHAPE_OF[k]) for k in KINDS])
+    shape = lambda k: F.element_at(names, k + 1)
+    ahead = lambda s: F.substring(F.col("text"), F.greatest(F.lit(1), s["start"] - 22), F.least(s["start"], F.lit(23)))
+    parts = [F.transform("base", lambda s: F.struct(F.regexp_extract(ahead(s), SHORT_HEAD, 1).alias("head"), shape(s["kind"]).alias("shape"), s["text"].alias("instance"), s["start"].alias("start"), s["end"].alias("end"), F.lit(True).alias("base")))]
+
+    def named(name: str, o: Column) -> Column:
+        head = F.length(F.regexp_extract(o["text"], f"^({HEAD})", 1))
+        instance = F.regexp_replace(F.substring(o["text"], head + 1, F.length(o["text"])), r"[._-]+$", "")
+        start = o["start"] + head
+        return F.struct(F.regexp_extract(F.substring(o["text"], F.lit(1), head), SHORT_HEAD, 1).alias("head"), F.lit(name).alias("shape"), instance.alias("instance"), start.alias("start"), (start + F.length(instance)).alias("end"), F.lit(False).alias("base"))
+
+    for name, body in SHAPES.items():
+        parts.append(F.transform(matches(F.col("text"), rf"(?<![A-Za-z]){HEAD}{body}"), _bound(named, name)))
+    found = docs.select(row, "base", F.explode(F.concat(*parts)).alias("o")).where("o.head <> ''")
+    apart = ~F.exists("base", lambda b: (b["start"] < F.col("o.end")) & (F.col("o.start") < b["end"]))
+    found = found.where(F.col("o.base") | (F.col("o.instance").rlike("[0-9@]") & (F.length("o.instance") >= 6) & apart))
+    return found.select(row, F.lower("o.head").alias("pattern"), "o.shape", "o.instance", "o.start", "o.end", F.col("o.base").alias("base"))
 
 
 def patterns(pairs: DataFrame, seeds: DataFrame, rounds: int = ROUNDS) -> DataFrame:
-    """(pattern, kind, score) of the patterns that discover.
+    """(pattern, shape, kind, score) of the patterns that discover.
 
-    ``pairs``: distinct (pattern, instance); ``seeds``: distinct (instance, kind).
+    ``pairs``: distinct (pattern, shape, instance); ``seeds``: distinct (instance, kind).
     """
     known = seeds.select("instance", "kind", F.lit(1.0).alias("belief"))
     for i in range(rounds):
         joined = pairs.join(known, "instance", "left")
-        totals = joined.groupBy("pattern").agg(F.count_distinct("instance").alias("n"))
-        by_kind = joined.where("kind is not null").groupBy("pattern", "kind").agg(F.sum("belief").alias("known"), F.count(F.lit(1)).alias("n_known"))
-        scored = by_kind.join(totals, "pattern").where(F.col("n_known") >= MIN_KNOWN).select("pattern", "kind", (F.col("known") / F.col("n")).alias("score"))
+        totals = joined.groupBy("pattern", "shape").agg(F.count_distinct("instance").alias("n"))
+        by_kind = joined.where("kind is not null").groupBy("pattern", "shape", "kind").agg(F.sum("belief").alias("known"), F.count(F.lit(1)).alias("n_known"))
+        scored = by_kind.join(totals, ["pattern", "shape"]).where(F.col("n_known") >= MIN_KNOWN).select("pattern", "shape", "kind", (F.col("known") / F.col("n")).alias("score"))
         scored = stored(scored.where(F.col("score") >= MIN_SCORE), f"pii-patterns{i}")
         if i + 1 < rounds:
             doubt = F.exp(F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("score")))))
-            grown = pairs.join(F.broadcast(scored) if scored.count() < 100_000 else scored, "pattern").groupBy("instance", "kind").agg((1 - doubt).alias("belief"))
+            grown = pairs.join(F.broadcast(scored) if scored.count() < 100_000 else scored, ["pattern", "shape"]).groupBy("instance", "kind").agg((1 - doubt).alias("belief"))
             known = known.unionByName(grown).groupBy("instance", "kind").agg(F.max("belief").alias("belief"))
     return scored
 
@@ -128,13 +156,12 @@ def spans(docs: DataFrame, row: str) -> DataFrame:
     with_base = stored(docs.withColumn("text", F.coalesce("text", F.lit(""))).withColumn("base", base_spans(F.coalesce("text", F.lit("")))), "pii-base")
     found = stored(occurrences(with_base, row), "pii-occurrences")
     seeds = with_base.select(F.explode("base").alias("s")).select(F.col("s.text").alias("instance"), F.col("s.kind").alias("kind")).distinct()
-    good = patterns(found.select("pattern", "instance").distinct(), seeds)
-    best = good.groupBy("pattern").agg(F.max_by("kind", "score").alias("kind"))
+    good = patterns(found.select("pattern", "shape", "instance").distinct(), seeds)
+    best = good.groupBy("pattern").agg(F.max_by(F.struct("kind", "shape"), F.struct("score", -F.col("kind"))).alias("x")).select("pattern", "x.kind", "x.shape")
     best = F.broadcast(best) if best.count() < 100_000 else best
-    new = found.join(best, "pattern").groupBy(row).agg(F.collect_set(F.struct("kind", "start", "end", F.col("instance").alias("text"))).alias("more"))
+    new = found.where("not base").join(best, ["pattern", "shape"]).groupBy(row).agg(F.collect_set(F.struct("kind", "start", "end", F.col("instance").alias("text"))).alias("more"))
     both = with_base.join(new, row, "left")
-    apart = lambda s: ~F.exists("base", lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-    more = F.filter(F.coalesce("more", F.array().cast("array<struct<kind:int,start:int,end:int,text:string>>")), apart)
+    more = F.coalesce("more", F.array().cast("array<struct<kind:int,start:int,end:int,text:string>>"))
     return both.withColumn("more", F.array_sort(more))
 
 

@@ -176,6 +176,23 @@ def test_base_spans(spark, text, want):
     assert row.spans == want
 
 
+@pytest.mark.parametrize("kind,word,seeds,unseen", [
+    ("phone", "dial ", [f"+1 ({i:03d}) 555-{7000 + i}" for i in range(9)], "(017) 555-7713 22"),
+    ("card", "charge ", ["4111 1111 1111 1111", "4012 8888 8888 1881", "5555 5555 5555 4444", "5105 1051 0510 5100", "6011 1111 1111 1117", "4222 2222 2222 2220"], "4111 1111 1111 1112"),
+    ("email", "write ", [f"user{i}@mail.org" for i in range(9)], "u" * 30 + "9" * 45 + "@intern"),
+    ("ip", "host=", [f"10.0.0.{i}" for i in range(10, 19)], "10.0.0.300"),
+])
+def test_unseen_identifiers_are_found_whole_after_a_learnt_context(spark, kind, word, seeds, unseen):
+    texts = [f"please {word}{x}, thanks" for x in [*seeds, unseen]]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    at = texts[-1].index(unseen)
+    got = {r.doc_id: r.spans for r in pii.find(rows).collect()}
+    assert got[len(seeds)] == f"{kind}:{at}:{at + len(unseen)}"
+    assert all(got[i] == f"{kind}:{at}:{at + len(x)}" for i, x in enumerate(seeds))
+    hidden = {r.doc_id: r.text for r in pii.redact(rows).collect()}
+    assert hidden[len(seeds)] == f"please {word}[{kind.upper()}], thanks"
+
+
 def test_shards(spark):
     rng = random.Random(9)
     texts = [None, "", *("".join(rng.choice("ab ") for _ in range(rng.randint(1, 400))) for _ in range(300))]
