@@ -152,6 +152,16 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
         return flat(Engine(build(files)).union(list(files)))
 
     add("conversation_prefix_union", prefixes, "select distinct * from conversations where turn <= 3")
+
+    def all_prefixes(s: SparkSession, d: str) -> DataFrame:
+        rows = s.read.parquet(f"{d}/conversations.parquet")
+        turns = [r.turn for r in rows.select("turn").where("turn is not null").distinct().orderBy("turn").collect()]
+        files = {f"t{i}": datafile(rows.where(F.col("turn") <= i)) for i in turns}
+        if len(files) < 2:  # no delta to store
+            return flat(datafile(rows.where("turn is not null")))
+        return flat(Engine(build(files)).union(list(files)))
+
+    add("conversation_all_prefixes_union", all_prefixes, "select distinct * from conversations where turn is not null")
     add("plan_costs", plan_costs)
     return made, sql
 

@@ -139,3 +139,12 @@ def test_sorted_run_kernels():
 def test_subtraction_plan_covers_every_set():
     assert sorted(i for g in subtract_plan([5, 9, 2], 1000) for i in g) == [0, 1, 2]
     assert subtract_plan([5, 9], 10) == [[1], [0]]
+
+
+def test_prefixes_of_every_turn_hold_the_whole_table(spark, tmp_path):
+    from deltaq.queries import QUERIES
+
+    rows = [(c, t, "user", f"{c} {t}") for c in range(3) for t in range(1, 8)]
+    spark.createDataFrame([*rows, rows[0]], "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = QUERIES["conversation_all_prefixes_union"](spark, str(tmp_path)).collect()
+    assert sorted(tuple(r) for r in got) == rows
