@@ -238,3 +238,15 @@ def test_bpe_round_trip(spark, monkeypatch, chunk, overlap):
         assert got[i].n_tokens == len(ids), i
         assert got[i].ids_sha256 == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), i
         assert got[i].decoded_sha256 == hashlib.sha256((t or "").encode()).hexdigest(), i
+
+
+def test_bpe_of_cut_texts(spark):
+    from tiktoken import Encoding
+    from tiktoken.load import load_tiktoken_bpe
+
+    known = Encoding("known", pat_str=bpe.pattern(), mergeable_ranks=load_tiktoken_bpe(bpe.vocabulary_path()), special_tokens={})
+    rng = random.Random(15)
+    texts = [" " * 500, "a" * 500, "1234567890" * 40, "x" + " " * 100 + "y" * 200] + ["".join(rng.choice(["the ", "ä", "\n", "  ", "don't ", "99", "☃", "x"]) for _ in range(rng.randint(60, 900))) for _ in range(30)]
+    assert sum(len(t) > 64 for t in texts) >= 30
+    got = {r.doc_id: r.ids for r in bpe.encode(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), size=64, overlap=16).collect()}
+    assert {i: np.frombuffer(b, "<u4").tolist() for i, b in got.items()} == {i: known.encode_ordinary(t) for i, t in enumerate(texts)}
