@@ -170,6 +170,18 @@ def test_links_of_a_hot_cluster_with_many_centres(spark, monkeypatch):
     assert got.component_id.tolist() == least.tolist()
 
 
+def test_audit_counts_what_links_miss(spark):
+    x, u = hot_vectors(300)
+    rows = [(i, v.tolist(), 1) for i, v in enumerate(u)]
+    nodes = spark.createDataFrame(rows, "node long, v array<double>, copies long")
+    pairs = [(i, j) for i, j in zip(*(p.tolist() for p in np.nonzero(u @ u.T >= 0.9))) if i < j]
+    frame = lambda some: spark.createDataFrame(some, "a long, b long")
+    n = 2 * len(pairs)
+    assert flat_graph.audit(frame(pairs), nodes) == (n, n, 0)
+    there, found, short = flat_graph.audit(frame(pairs[::2]), nodes)
+    assert (there, found) == (n, 2 * len(pairs[::2])) and short > 100
+
+
 @pytest.mark.parametrize("text,want", [("mail a.b@c.org now", "email:5:14"), ("host 10.0.0.256 x 10.0.0.1", "ip:18:26"), ("é +44 20 7946 0958", "phone:2:18"), ("4111 1111 1111 1111", "card:0:19"), (None, ""), ("", "")])
 def test_base_spans(spark, text, want):
     row = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
