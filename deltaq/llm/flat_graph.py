@@ -25,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import Scratch, stored
 from .graph import components
 
 SIMILARITY = 0.9
@@ -230,7 +230,7 @@ def near_vectors(vectors: DataFrame) -> DataFrame:
     rows = stored(rows.select("vec_id", "u", F.when(F.col("u").isNotNull(), F.xxhash64("u")).alias("h")), "graph-rows")
     nodes = stored(rows.where("u is not null").groupBy("h", "u").agg(F.min("vec_id").alias("node"), F.count(F.lit(1)).alias("copies")), "graph-nodes")
     n, pairs = linked(nodes.select("node", F.col("u").alias("v"), "copies"))
-    found = components(pairs).withColumnRenamed("id", "node")
+    found = components(pairs, Scratch(vectors.sparkSession)).withColumnRenamed("id", "node")
     full = nodes.join(n, "node", "left").join(found, "node", "left")
     full = full.select("h", "u", (F.coalesce("linked", F.lit(0)) + F.col("copies") - 1).cast("long").alias("n_links"), F.coalesce("component", "node").alias("component_id"))
     out = rows.where("u is not null").join(full, ["h", "u"]).select("vec_id", "n_links", "component_id")

@@ -5,29 +5,34 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import Scratch
 
 
-def components(links: DataFrame) -> DataFrame:
+def components(links: DataFrame, space: Scratch) -> DataFrame:
     """(id, component) of every id in links (a, b), any direction.
 
     Each round links every node and its larger neighbours to the smallest neighbour, then
-    its smaller neighbours too (large and small star); stars remain.  Rounds are written to
-    the shared folder, and their number grows with the logarithm of the rows.
+    its smaller neighbours too (large and small star); stars remain.  Smallest neighbours
+    are summed up before the shuffle and written, so a hub's rows meet one row of another
+    table and are split over tasks like those of any skewed join.  A round's tables go as
+    soon as the next one's are written; rounds grow with the logarithm of the rows.
     """
-    edges = stored(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
+    edges = space.write(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
     before = None
     while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m"))
-        large = both.join(low, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a")
-        small = small.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b"))).distinct()
-        edges = stored(small, "links")
-        state = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if before is not None and tuple(state) == before:
+        low = space.write(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m")), "links-low")
+        large = space.write(both.join(low, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct(), "links-large")
+        least = space.write(large.groupBy("a").agg(F.min("b").alias("m")), "links-least")
+        small = large.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        new = space.write(small.unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "links")
+        state = tuple(new.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+        space.drop(edges, low, large, least)
+        edges = new
+        if state == before:
             break
-        before = tuple(state)
+        before = state
     roots = edges.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct()
-    return edges.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(roots)
+    out = space.write(edges.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(roots), "components")
+    space.drop(edges)
+    return out

@@ -4,25 +4,28 @@ Words make shingles of ``K`` words, each labelled with how often it occurred bef
 text.  For each of ``SKETCHES`` hash functions the ``L`` smallest labelled shingles are
 kept in the order of the text, so equal sketches tell of a small edit distance rather than
 of equal sets.  Equal texts are one class from the start.  Texts with a sketch in common
-are aligned within a band of ``1 - SIMILARITY`` of the longer text's words, and linked
-when the edit distance fits in it.
-
-A further band of ``SINGLES`` sketches keeps one shingle each and no order.  Where each word
-of a text is changed with probability 0.2, a shingle of K words survives with 0.8**5 = 0.33,
-so the smallest shingle is common with 0.33 / (2 - 0.33) = 0.20.  A pair misses 32 single
-shingles with 0.8**32 = 0.1 %, while it misses the 16 ordered sketches with 0.96**16 = 52 %.
-
-Every member of a bucket is aligned with the bucket's leads, round by round.  The lead of
-the first round is chosen by one hash for all buckets, so a group has few leads.  Each later
-round takes ``GROWTH`` times as many new leads of a bucket, from its small classes first,
-and aligns them with all its members of other classes.  It ends when the members of each
-bucket that were no leads yet are of one class: then every pair of a bucket is in one class
-or was compared.  A bucket of one class costs n pairs, one of n texts that are all apart
-n squared.
+(a bucket) are candidates: they are aligned within a band of ``1 - SIMILARITY`` of the
+longer text's words, word by word, and linked when the edit distance fits in it.
+
+What a bucket misses.  Where each word of a text is changed with probability 0.2, a shingle
+of K words survives with 0.8**5 = 0.33, a sketch of two is common with (0.33 / (2 - 0.33))**2
+= 0.04, and 96 sketches are all missed with 0.96**96 = 2 %.  At 0.15 it is 0.04 %.  Edits that stand together change fewer shingles and are missed less.
+
+Every pair of a bucket ends in one class or is compared; no partner is left out:
+
+* a bucket's lead is its smallest member, one order for all buckets, so that a group of
+  copies has few leads; each text is first aligned with the least of its leads;
+* then with its other leads, where the classes found so far still differ;
+* then, round by round, with ``GROWTH`` times as many further leads of each bucket, from its
+  small classes first, until the members that were no leads are of one class.
+
+A bucket of one class costs n pairs, one of n texts that are all apart n squared; pairs
+whose lengths differ by more than the band allows are left out before any text is read.
 
 Defined results: a null text has no words; texts of equal words are one class; texts of
-fewer than K words are linked only to equals; repeated rows get the same class; an empty
-table gives no rows.
+fewer than K words are linked only to equals; rows of one id are one document, linked by
+any of their texts; a row without an id joins the class of an equal text, else its class is
+null; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -35,26 +38,28 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import own_name, stored
+from .common import Scratch, own_name
 from .graph import components
 
-K, L, SKETCHES = 5, 2, 16
-#: Sketches of one shingle.
-SINGLES = 32
+K, L, SKETCHES = 5, 2, 96
 SIMILARITY = 0.8
 #: Leads of a bucket in a round, over those of the round before.
-GROWTH = 8
-#: Members of a bucket that meet one copy of a lead; larger buckets are dealt over cells.
+GROWTH = 16
+#: Members of a bucket that meet one copy of a lead's text; larger buckets are dealt over cells.
 CELL = 256
-_MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
-_MIX_SINGLES = np.random.RandomState(20240301).randint(1, 1 << 62, size=(2, SINGLES), dtype=np.int64).astype(np.uint64) | np.uint64(1)
+_MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint64) | np.uint64(1)
+#: Numbers in a block of hashes.
+BLOCK = 1 << 18
 
 
 def word_ids(text: str | None) -> np.ndarray:
-    """64-bit ids of the words; alignment travels with the lower half of each."""
+    """64-bit ids of the words, for sketching only."""
+    return _ids((text or "").encode().split())
+
+
+def _ids(words: list[bytes]) -> np.ndarray:
     import xxhash
 
-    words = (text or "").encode().split()
     names = {w: xxhash.xxh3_64_intdigest(w) for w in set(words)}
     return np.fromiter((names[w] for w in words), dtype=np.uint64, count=len(words))
 
@@ -77,29 +82,33 @@ def labelled(ids: np.ndarray, k: int = K) -> np.ndarray:
 
 
 def sketches(ids: np.ndarray) -> list[int]:
-    """One signed 64-bit bucket per hash function; none for short texts."""
+    """One signed 64-bit bucket per hash function; none for short texts.
+
+    Hashes are mixed in blocks of ``BLOCK`` numbers; of each block its ``L`` least places go
+    on, so a text of any length takes bounded memory beyond its own shingles.
+    """
     h = labelled(ids)
     if not len(h):
         return []
-    with np.errstate(over="ignore"):
-        return _sketches(h)
-
-
-def _sketches(h: np.ndarray) -> list[int]:
-    out = []
-    take = min(L, len(h))
-    for i in range(SKETCHES):
-        v = (h ^ (h >> np.uint64(31))) * _MIX[0, i] + _MIX[1, i]
+    base = h ^ (h >> np.uint64(31))
+    step = max(L, BLOCK // SKETCHES)
+    places, values = [], []
+    for at in range(0, len(h), step):
+        v = base[at : at + step] * _MIX[0] + _MIX[1]
         v ^= v >> np.uint64(33)
-        at = np.sort(np.argpartition(v, take - 1)[:take]) if len(v) > take else np.arange(take)
-        s = np.uint64(i + 1)
-        for x in h[at]:
-            s = (s ^ (s >> np.uint64(27))) * np.uint64(0x94D049BB133111EB) + x
-        out.append(int(np.array([s], np.uint64).view(np.int64)[0]))
-    for i in range(SINGLES):
-        v = (h ^ (h >> np.uint64(31))) * _MIX_SINGLES[0, i] + _MIX_SINGLES[1, i]
-        out.append(int((v ^ (v >> np.uint64(33))).min().view(np.int64)))
-    return out
+        take = min(L, v.shape[1])
+        low = np.argpartition(v, take - 1, axis=1)[:, :take] if v.shape[1] > take else np.broadcast_to(np.arange(take), (SKETCHES, take))
+        places.append(low + at)
+        values.append(np.take_along_axis(v, low, axis=1))
+    place, value = np.concatenate(places, axis=1), np.concatenate(values, axis=1)
+    if place.shape[1] > L:
+        low = np.argpartition(value, L - 1, axis=1)[:, :L]
+        place = np.take_along_axis(place, low, axis=1)
+    kept = h[np.sort(place, axis=1)]
+    s = np.arange(1, SKETCHES + 1, dtype=np.uint64)
+    for i in range(kept.shape[1]):
+        s = (s ^ (s >> np.uint64(27))) * np.uint64(0x94D049BB133111EB) + kept[:, i]
+    return s.view(np.int64).tolist()
 
 
 def edit_distance(a: np.ndarray, b: np.ndarray, limit: int) -> int | None:
@@ -108,7 +117,7 @@ def edit_distance(a: np.ndarray, b: np.ndarray, limit: int) -> int | None:
     n, m = len(a), len(b)
     if abs(n - m) > limit:
         return None
-    pa_, pb = np.concatenate([a, [np.uint64(1)]]), np.concatenate([b, [np.uint64(2)]])
+    pa_, pb = np.append(a, a.dtype.type(0)), np.append(b, b.dtype.type(0))  # padding, never compared
     diag = np.arange(-limit, limit + 1)
     far = np.full(2 * limit + 3, -(1 << 40), dtype=np.int64)  # rows reached, padded by one
 
@@ -135,121 +144,155 @@ def edit_distance(a: np.ndarray, b: np.ndarray, limit: int) -> int | None:
             rows[live] += 1
         return rows
 
-    with np.errstate(over="ignore"):
-        for d in range(limit + 1):
-            lo, hi = limit - d, limit + d
-            ks = diag[lo : hi + 1]
-            mid = far[lo + 1 : hi + 2] + 1
-            if d == 0:
-                rows = np.array([0])
-            else:
-                rows = np.maximum(np.maximum(mid, far[lo : hi + 1]), far[lo + 2 : hi + 3] + 1)
-            rows = np.minimum(np.minimum(rows, n), m - ks)
-            far[lo + 1 : hi + 2] = slide(rows, ks)
-            if lo <= limit + m - n <= hi and far[limit + m - n + 1] >= n:
-                return d
+    for d in range(limit + 1):
+        lo, hi = limit - d, limit + d
+        ks = diag[lo : hi + 1]
+        mid = far[lo + 1 : hi + 2] + 1
+        if d == 0:
+            rows = np.array([0])
+        else:
+            rows = np.maximum(np.maximum(mid, far[lo : hi + 1]), far[lo + 2 : hi + 3] + 1)
+        rows = np.minimum(np.minimum(rows, n), m - ks)
+        far[lo + 1 : hi + 2] = slide(rows, ks)
+        if lo <= limit + m - n <= hi and far[limit + m - n + 1] >= n:
+            return d
     return None
 
 
+def numbered(a: str, b: str) -> tuple[np.ndarray, np.ndarray]:
+    """The words of two texts as numbers: equal numbers are equal words, nothing is hashed."""
+    names: dict[bytes, int] = {}
+    return tuple(np.fromiter((names.setdefault(w, len(names)) for w in words), np.int64, len(words)) for words in (a.encode().split(), b.encode().split()))
+
+
 def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
-    longest = max(len(a), len(b))
-    limit = int((1 - similarity) * longest + 1e-9)
+    """Whether the texts' edit distance in words is within the band; the words one text has
+    more often than the other bound it from below."""
+    limit = int((1 - similarity) * max(len(a), len(b)) + 1e-9)
     if abs(len(a) - len(b)) > limit:
         return False
-    bins = np.bincount((a & a.dtype.type(63)).astype(np.int64), minlength=64) - np.bincount((b & b.dtype.type(63)).astype(np.int64), minlength=64)
-    if max(bins[bins > 0].sum(), -bins[bins < 0].sum()) > limit:
-        return False
-    rest = np.intersect1d(a, b)  # words in common bound the distance from below
-    if np.isin(a, rest, invert=True).sum() > limit or np.isin(b, rest, invert=True).sum() > limit:
+    if not len(a) or not len(b):
+        return len(a) == len(b)
+    names, dense = np.unique(np.concatenate([a, b]), return_inverse=True)
+    more = np.bincount(dense[: len(a)], minlength=len(names)) - np.bincount(dense[len(a) :], minlength=len(names))
+    if max(more[more > 0].sum(), -more[more < 0].sum()) > limit:
         return False
     return edit_distance(a, b, limit) is not None
 
 
-def classes(docs: DataFrame, row: str, text: str = "text") -> DataFrame:
-    """(row, class): class is the smallest row of its class."""
-    def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import hashlib
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
+    """The batches in small pieces, so that few texts are Python objects at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
 
-        for batch in batches:
-            sums = [hashlib.sha1(b" ".join((t or "").encode().split())).digest() for t in batch.column(text).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(row), pa.array(sums, pa.binary())], ["row", "sum"])
 
-    sums = stored(docs.select(row, text).mapInArrow(digest, "row long, sum binary"), "omh-sums")
-    firsts = stored(sums.groupBy("sum").agg(F.min("row").alias("first"), F.count(F.lit(1)).alias("copies")), "omh-firsts")
-    texts = docs.select(F.col(row).alias("first"), text).join(firsts.select("first"), "first")
+def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None = None) -> DataFrame:
+    """(row, class): class is the smallest row of its class."""
+    space = space or Scratch(docs.sparkSession)
 
-    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = [word_ids(t) for t in batch.column(text).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("first"), pa.array([x.astype(np.uint32).tobytes() for x in ids], pa.binary()), pa.array([sketches(x) for x in ids], pa.list_(pa.int64()))], ["first", "ids", "sketch"])
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import hashlib
 
-    coded = stored(texts.mapInArrow(sketch, "first long, ids binary, sketch array<long>"), "omh-sketches")
-    size = (F.octet_length("ids") / 4).cast("int").alias("size")
-    keys = coded.select("first", size, F.posexplode("sketch").alias("i", "key"))
-    buckets = keys.groupBy("i", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    shared = stored(keys.join(buckets, ["i", "key"]), "omh-buckets")
-    sides = coded.select("first", "ids")
+        for batch in slices(batches):
+            words = [(t or "").encode().split() for t in batch.column(text).to_pylist()]
+            found = [sketches(_ids(w)) for w in words]
+            sums = pa.array([hashlib.sha1(b" ".join(w)).digest() for w in words], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(row), sums, pa.array([len(w) for w in words], pa.int32()), pa.array(found, pa.list_(pa.int64()))], ["row", "sum", "size", "sketch"])
+
+    coded = space.write(docs.select(row, text).mapInArrow(read, "row long, sum binary, size int, sketch array<long>"), "omh-sketches")
+    firsts = space.write(coded.groupBy("sum").agg(F.min("row").alias("first")), "omh-firsts")
+    mine = firsts.select(F.col("first").alias("row"), F.col("sum").alias("own"))
+    one = coded.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "size", F.explode("sketch").alias("key"))
+    buckets = one.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("first").alias("other")).where("n > 1")
+    shared = space.write(one.join(buckets, "key").select("key", "first", "size", "other"), "omh-buckets")
+    sums = space.write(coded.select("row", "sum"), "omh-sums")
+    space.drop(coded)
+    named = docs.select(F.col(row).alias("first"), F.coalesce(text, F.lit("")).alias("x"))
+    texts = space.write(named.join(shared.select("first").distinct(), "first", "left_semi"), "omh-texts")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            good = [alike(np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)) for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist())]
+        for batch in slices(batches):
+            good = [alike(*numbered(x, y)) for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist())]
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    def aligned(pairs: DataFrame, name: str) -> DataFrame:
-        """The pairs (first, other, cell) that are alike.  A hot ``other`` goes to each of its cells."""
-        others = pairs.select("other", "cell").distinct().join(sides.select(F.col("first").alias("other"), F.col("ids").alias("y")), "other")
-        both = pairs.join(sides.withColumnRenamed("ids", "x"), "first").join(others, ["other", "cell"])
-        return stored(both.select(F.col("first").alias("a"), F.col("other").alias("b"), "x", "y").mapInArrow(verify, "a long, b long"), name)
-
-    longest = F.greatest("size", "other_size")
-    near = (F.col("class") != F.col("other_class")) & (F.abs(F.col("size") - F.col("other_size")) <= F.floor(longest * (1 - SIMILARITY) + 1e-9))
-    cell = F.pmod(F.xxhash64("first"), F.ceil(F.col("n") / CELL))
-    live = shared.withColumn("led", F.lit(False)).withColumn("class", F.col("first"))
-    tried = found = None
+    def aligned(pairs: DataFrame) -> DataFrame:
+        """The pairs (first, other) that are alike.  A hot ``other`` has many cells, each of
+        which gets its text once."""
+        cells = pairs.groupBy("other").agg(F.ceil(F.count(F.lit(1)) / CELL).alias("cells"))
+        pairs = pairs.join(cells, "other").select("first", "other", F.pmod(F.xxhash64("first"), F.col("cells")).alias("cell"))
+        others = pairs.select("other", "cell").distinct().join(texts.select(F.col("first").alias("other"), F.col("x").alias("y")), "other")
+        both = pairs.join(texts, "first").join(others, ["other", "cell"])
+        return space.write(both.select(F.col("first").alias("a"), F.col("other").alias("b"), "x", "y").mapInArrow(verify, "a long, b long"), "omh-links")
+
+    near = F.abs(F.col("size") - F.col("other_size")) <= F.floor(F.greatest("size", "other_size") * (1 - SIMILARITY) + 1e-9)
+    linked = lambda found: found.select(F.col("id").alias("a"), F.col("component").alias("b"))
+
+    def grouped(rows: DataFrame, found: DataFrame, name: str) -> DataFrame:
+        """The rows with the class of ``name``: its component, or itself."""
+        of = found.select(F.col("id").alias(name), F.col("component").alias(f"{name}_class"))
+        return rows.join(of, name, "left").withColumn(f"{name}_class", F.coalesce(f"{name}_class", name))
+
+    sizes = shared.groupBy("first").agg(F.first("size").alias("size"))
+    met = shared.where("first <> other").select("first", "size", "other").distinct()
+    to_leads = space.write(met.join(sizes.select(F.col("first").alias("other"), F.col("size").alias("other_size")), "other").where(near).select("first", "other"), "omh-leads")
+    best = space.write(to_leads.groupBy("first").agg(F.min("other").alias("other")), "omh-best")
+    links = aligned(best)
+    found = components(links, space)
+    rest = grouped(grouped(to_leads.join(best, ["first", "other"], "left_anti"), found, "first"), found, "other").where("first_class <> other_class")
+    rest = space.write(rest.select("first", "other"), "omh-rest")
+    more = aligned(rest)
+    next_ = components(more.unionByName(linked(found)), space)
+    space.drop(links, found, more, best, rest)
+    found = next_
+    tried = to_leads
+
+    live = space.write(shared.select("key", "first", "size", (F.col("first") == F.col("other")).alias("led")), "omh-live")
+    space.drop(shared)
     leads = 1
     while True:
-        if found is None:  # one hash for all buckets
-            new = live.groupBy("i", "key").agg(F.min_by(F.struct("first", "size"), F.struct(F.xxhash64("first"), "first")).alias("o"))
-            new = new.select("i", "key", F.col("o.first").alias("other"), F.col("o.size").alias("other_size"), F.col("o.first").alias("other_class"))
-        else:
-            counts = live.where("not led").groupBy("i", "key", "class").agg(F.count(F.lit(1)).alias("in_class"))
-            apart = counts.groupBy("i", "key").agg(F.count(F.lit(1)).alias("apart")).where("apart > 1").select("i", "key")
-            live = stored(live.join(apart, ["i", "key"]), "omh-live")
-            if not live.take(1):
-                break
-            order = Window.partitionBy("i", "key").orderBy("in_class", F.xxhash64("first"), "first")
-            free = live.where("not led").join(counts, ["i", "key", "class"]).withColumn("at", F.row_number().over(order)).where(F.col("at") <= leads)
-            new = free.select("i", "key", F.col("first").alias("other"), F.col("size").alias("other_size"), F.col("class").alias("other_class"))
-        new = stored(new, "omh-leads")
-        pairs = live.join(new, ["i", "key"]).where(near).groupBy("first", "other").agg(F.max(cell).alias("cell"))
-        if tried is not None:
-            pairs = pairs.join(tried, ["first", "other"], "left_anti")
-        pairs = stored(pairs, "omh-pairs")
-        seen = pairs.select("first", "other")
-        tried = seen if tried is None else tried.unionByName(seen)
-        met = aligned(pairs, "omh-lead-links")
-        if found is not None:
-            met = met.unionByName(found.select(F.col("id").alias("a"), F.col("component").alias("b")))
-        found = components(met)
-        led = new.select("i", "key", F.col("other").alias("first"), F.lit(True).alias("now"))
-        live = live.drop("class").join(led, ["i", "key", "first"], "left").withColumn("led", F.col("led") | F.coalesce("now", F.lit(False))).drop("now")
-        live = live.join(found.withColumnRenamed("id", "first"), "first", "left").withColumn("class", F.coalesce("component", "first")).drop("component")
-        live = stored(live, "omh-live")
         leads *= GROWTH
-
-    reps = firsts.join(found.withColumnRenamed("id", "first"), "first", "left").select("sum", F.coalesce("component", "first").alias("class"))
+        with_class = grouped(live, found, "first")
+        counts = with_class.where("not led").groupBy("key", "first_class").agg(F.count(F.lit(1)).alias("in_class"))
+        per_class = space.write(counts, "omh-classes")
+        apart = per_class.groupBy("key").agg(F.count(F.lit(1)).alias("apart")).where("apart > 1").select("key")
+        still = space.write(with_class.join(apart, "key"), "omh-live")
+        space.drop(live)
+        live = still
+        if not live.take(1):
+            space.drop(live, per_class, tried)
+            break
+        free = live.where("not led").join(per_class, ["key", "first_class"]).withColumn("cell", F.pmod(F.xxhash64("first"), F.lit(CELL)))
+        for of in (("key", "cell"), ("key",)):  # hot buckets are cut down cell by cell first
+            order = Window.partitionBy(*of).orderBy("in_class", F.xxhash64("first"), "first")
+            free = free.withColumn("at", F.row_number().over(order)).where(F.col("at") <= leads)
+        new = space.write(free.select("key", F.col("first").alias("other"), F.col("size").alias("other_size"), F.col("first_class").alias("other_class")), "omh-leads")
+        pairs = live.join(new, "key").where(near & (F.col("first_class") != F.col("other_class")))
+        pairs = space.write(pairs.select("first", "other").distinct().join(tried, ["first", "other"], "left_anti"), "omh-pairs")
+        links = aligned(pairs)
+        next_ = components(links.unionByName(linked(found)), space)
+        now = new.select("key", F.col("other").alias("first"), F.lit(True).alias("now"))
+        marked = live.drop("first_class").join(now, ["key", "first"], "left").withColumn("led", F.col("led") | F.coalesce("now", F.lit(False))).drop("now")
+        marked = space.write(marked, "omh-live")
+        seen = space.write(tried.unionByName(pairs), "omh-tried")
+        space.drop(live, per_class, new, pairs, links, found, tried)
+        live, found, tried = marked, next_, seen
+
+    space.drop(texts)
+    reps = grouped(firsts, found, "first").select("sum", F.col("first_class").alias("class"))
     return sums.join(reps, "sum").select(F.col("row").alias(row), "class")
 
 
-def near_copies(docs: DataFrame) -> DataFrame:
+def near_copies(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
     """doc_id, class_id (smallest doc_id of the class), kept."""
-    out = classes(docs.select("doc_id", "text"), "doc_id")
-    return out.select("doc_id", F.col("class").alias("class_id"), (F.col("doc_id") == F.col("class")).alias("kept"))
+    out = classes(docs.select("doc_id", "text"), "doc_id", space=space)
+    return out.select("doc_id", F.col("class").alias("class_id"), (F.col("doc_id").eqNullSafe(F.col("class"))).alias("kept"))
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
+def keep_one(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
     """One document of each class, with the columns it came with."""
+    space = space or Scratch(docs.sparkSession)
     row = own_name(docs, "row")
-    numbered = stored(docs.withColumn(row, F.monotonically_increasing_id()), "omh-docs")
-    out = classes(numbered, row).where(F.col(row) == F.col("class")).select(row)
-    return numbered.join(out, row, "left_semi").select(*docs.columns)
+    given = space.write(docs.withColumn(row, F.monotonically_increasing_id()), "omh-docs")
+    out = classes(given, row, space=space).where(F.col(row) == F.col("class")).select(row)
+    return given.join(out, row, "left_semi").select(*docs.columns)
