@@ -1,15 +1,26 @@
 """Repeated passages by suffix arrays of shards, sorted by induction.
 
-Every window of ``WIDTH`` bytes is dealt by its minimiser (the least hash of its ``GRAM``-byte
-grams).  Consecutive windows with one minimiser travel as one piece, and equal windows have
-equal minimisers, so they meet in one shard.  Equal pieces are aggregated first to one row
-with its smallest document.  Only minimisers with several different pieces need a suffix
-array: shards of those are sorted by induced sorting, the longest common prefixes come from
-the permuted array, and each run of suffixes that share ``WIDTH`` bytes gets its smallest
-document.  A window is removed where that document is smaller than its own.
+Every window of ``WIDTH`` bytes has a minimiser, the least hash of its ``GRAM``-byte grams;
+equal windows have equal minimisers.  The work goes from cheap to dear:
+
+1. documents are dealt over chunks by content; a chunk's distinct minimisers travel as
+   sorted runs of 8 bytes each to buckets of the hash range, where those of two or more
+   documents (or chunks) are found and named to their chunks.  A minimiser that every
+   document has is one number a chunk.
+2. only windows of such minimisers give up their bytes: consecutive windows of one
+   minimiser are one piece.  Equal pieces are summed up to one row with the smallest
+   document, before the shuffle.
+3. a minimiser with one piece needs no sorting.  The others' pieces are dealt over shards
+   of about ``SHARD_BYTES``; a shard's suffixes are sorted by induction, common prefixes
+   come from the permuted array, and each run of suffixes that share ``WIDTH`` bytes gets
+   its smallest document.  A minimiser with more bytes of pieces than ``HOT_BYTES`` is dealt
+   by whole windows instead, one group for each.
+4. a window is removed where its smallest document is smaller than its own; the spans go
+   back to the chunks.
 
 Defined results: null text is empty; texts shorter than a window lose nothing; rows of one
-doc_id never remove each other; an empty table gives no rows; extra columns are kept out.
+doc_id never remove each other; a row without doc_id removes nothing and loses nothing;
+equal rows give equal results; an empty table gives no rows; extra columns are kept out.
 """
 
 from __future__ import annotations
@@ -18,126 +29,242 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import Scratch
 
 WIDTH, GRAM = 50, 16
-SHARD_BYTES = 200_000
+#: Bytes of text in a chunk, of minimisers in a bucket, of pieces in a shard.
+CHUNK_BYTES, BUCKET_BYTES, SHARD_BYTES = 4 << 20, 4 << 20, 1 << 20
+#: A minimiser with more bytes of different pieces is dealt by whole windows.
+HOT_BYTES = 1 << 20
+#: Bytes hashed at once.
+BLOCK = 1 << 17
+#: Symbols a bucket must have on average for whole buckets to be induced at once.
+DENSE = 24
+#: Ends a piece; no byte of UTF-8.
+END = b"\xff"
 
 
-def suffix_array(s: list[int], alphabet: int) -> list[int]:
+# -- suffix arrays ---------------------------------------------------------------------
+
+
+def suffix_array(s, alphabet: int) -> list[int]:
     """Induced sorting; the last symbol is the only, smallest one (0)."""
+    return induced(np.asarray(s, np.int64), alphabet).tolist()
+
+
+def induced(s: np.ndarray, alphabet: int) -> np.ndarray:
+    """The suffix array: suffixes are classified, leftmost-smaller substrings are sorted and
+    named, a text of names is sorted in turn where names repeat, and its order induces the
+    whole array.  Buckets are induced as a whole where they hold many suffixes each,
+    symbol by symbol otherwise."""
     n = len(s)
     if n <= 2:
-        return list(range(n - 1, -1, -1))
-    small = [False] * n
-    small[n - 1] = True
-    for i in range(n - 2, -1, -1):
-        small[i] = s[i] < s[i + 1] or (s[i] == s[i + 1] and small[i + 1])
-    lms = [i for i in range(1, n) if small[i] and not small[i - 1]]
-    counts = [0] * alphabet
-    for c in s:
-        counts[c] += 1
-    heads, total = [0] * alphabet, 0
-    for c in range(alphabet):
-        heads[c] = total
-        total += counts[c]
-    tails = [h + c for h, c in zip(heads, counts)]
-
-    def induce(order: list[int]) -> list[int]:
-        sa = [-1] * n
-        at = tails[:]
-        for i in reversed(order):
-            at[s[i]] -= 1
-            sa[at[s[i]]] = i
-        at = heads[:]
-        for k in range(n):
-            j = sa[k] - 1
-            if j >= 0 and not small[j]:
-                sa[at[s[j]]] = j
-                at[s[j]] += 1
-        at = tails[:]
-        for k in range(n - 1, -1, -1):
-            j = sa[k] - 1
-            if j >= 0 and small[j]:
-                at[s[j]] -= 1
-                sa[at[s[j]]] = j
-        return sa
-
-    first = induce(lms)
-    end = dict(zip(lms, lms[1:] + [n - 1]))
-    name, last, names = 0, None, {}
-    for i in first:
-        if i in end:
-            piece = s[i : end[i] + 1]
-            if last is not None and piece != last:
-                name += 1
-            names[i], last = name, piece
-    if name + 1 == len(lms):
-        order = sorted(lms, key=names.__getitem__)
+        return np.arange(n - 1, -1, -1)
+    small = _smaller(s)
+    lms = np.flatnonzero(small[1:] & ~small[:-1]) + 1
+    induce = _induce_buckets if n > DENSE * min(alphabet, n) else _induce_symbols
+    first = induce(s, small, lms, alphabet)
+    is_lms = np.zeros(n, bool)
+    is_lms[lms] = True
+    by_order = first[is_lms[first]]
+    new = _differ(s, lms, by_order)
+    name = np.empty(n, np.int64)
+    name[by_order] = np.cumsum(new) - 1
+    names = int(new.sum())
+    if names == len(lms):
+        order = by_order
     else:
-        order = [lms[i] for i in suffix_array([names[i] for i in lms], name + 1)]
-    return induce(order)
+        order = lms[induced(name[lms], names)]
+    return induce(s, small, order, alphabet)
+
+
+def _smaller(s: np.ndarray) -> np.ndarray:
+    """Whether each suffix is smaller than the one after it; the last one counts as smaller."""
+    n = len(s)
+    step = np.sign(s[1:] - s[:-1])
+    at = np.where(step != 0, np.arange(n - 1), n - 1)
+    at = np.minimum.accumulate(at[::-1])[::-1]
+    return np.append(np.append(step, -1)[at] > 0, True)
 
 
-def common_prefixes(s: np.ndarray, sa: np.ndarray) -> np.ndarray:
-    """lcp[k] of the k-th suffix and the one before it, by way of text order."""
+def _differ(s: np.ndarray, lms: np.ndarray, order: np.ndarray) -> np.ndarray:
+    """Of leftmost-smaller substrings in order, whether each differs from the one before."""
     n = len(s)
+    size = np.zeros(n, np.int64)
+    size[lms] = np.diff(np.append(lms, n - 1)) + 1
+    a, b = order[1:], order[:-1]
+    new = size[a] != size[b]
+    left = np.flatnonzero(~new)
+    for i in range(64):
+        left = left[i < size[a[left]]]
+        if not len(left):
+            break
+        bad = s[a[left] + i] != s[b[left] + i]
+        new[left[bad]] = True
+        left = left[~bad]
+    for k in left.tolist():  # the few long ones
+        x, y, m = int(a[k]), int(b[k]), int(size[a[k]])
+        new[k] = not np.array_equal(s[x : x + m], s[y : y + m])
+    return np.append(True, new)
+
+
+def _borders(s: np.ndarray, alphabet: int) -> tuple[np.ndarray, np.ndarray]:
+    counts = np.bincount(s, minlength=alphabet)
+    tails = np.cumsum(counts)
+    return tails - counts, tails
+
+
+def _induce_buckets(s: np.ndarray, small: np.ndarray, lms: np.ndarray, alphabet: int) -> np.ndarray:
+    """All suffixes from the leftmost-smaller ones: larger ones bucket by bucket upwards,
+    then smaller ones downwards.  What a bucket adds to itself is its next wave."""
+    heads, tails = _borders(s, alphabet)
+    sa = np.full(len(s), -1, np.int64)
+    seeds = lms[np.argsort(s[lms], kind="stable")]
+    n_seeds = np.bincount(s[lms], minlength=alphabet)
+    ends = np.cumsum(n_seeds)
+    used = np.flatnonzero(tails > heads)
+
+    def before(batch: np.ndarray, wanted: bool) -> np.ndarray:
+        j = batch[batch > 0] - 1
+        return j[small[j] == wanted]
+
+    def deal(j: np.ndarray, at: np.ndarray, down: bool) -> None:
+        c = s[j]
+        order = np.argsort(c, kind="stable")
+        j, c = j[order], c[order]
+        start = np.flatnonzero(np.append(True, c[1:] != c[:-1]))
+        n = np.diff(np.append(start, len(c)))
+        rank = np.arange(len(c)) - np.repeat(start, n)
+        sa[at[c] - 1 - rank if down else at[c] + rank] = j
+        at[c[start]] += -n if down else n
+
+    at = heads.copy()
+    for c in used.tolist():
+        low = heads[c]
+        while low < at[c]:
+            high = at[c]
+            j = before(sa[low:high], False)
+            if len(j):
+                deal(j, at, False)
+            low = high
+        if n_seeds[c]:
+            j = before(seeds[ends[c] - n_seeds[c] : ends[c]], False)
+            if len(j):
+                deal(j, at, False)
+    tops, at = at, tails.copy()
+    at[s[-1]] -= 1
+    sa[0] = len(s) - 1
+    for c in used[::-1].tolist():
+        high = tails[c]
+        while at[c] < high:
+            low = at[c]
+            j = before(sa[low:high][::-1], True)
+            if len(j):
+                deal(j, at, True)
+            high = low
+        j = before(sa[heads[c] : tops[c]][::-1], True)
+        if len(j):
+            deal(j, at, True)
+    return sa
+
+
+def _induce_symbols(s: np.ndarray, small: np.ndarray, lms: np.ndarray, alphabet: int) -> np.ndarray:
+    """The same, one symbol at a time, for texts of many different symbols."""
+    heads, tails = _borders(s, alphabet)
+    text, lesser, n = s.tolist(), small.tolist(), len(s)
+    sa, at = [-1] * n, tails.tolist()
+    for i in reversed(lms.tolist()):
+        c = text[i]
+        at[c] -= 1
+        sa[at[c]] = i
+    at = heads.tolist()
+    for k in range(n):
+        j = sa[k] - 1
+        if j >= 0 and not lesser[j]:
+            c = text[j]
+            sa[at[c]] = j
+            at[c] += 1
+    at = tails.tolist()
+    for k in range(n - 1, -1, -1):
+        j = sa[k] - 1
+        if j >= 0 and lesser[j]:
+            c = text[j]
+            at[c] -= 1
+            sa[at[c]] = j
+    return np.array(sa, np.int64)
+
+
+def common_prefixes(text: np.ndarray, sa: np.ndarray, most: int = WIDTH) -> np.ndarray:
+    """Common prefix of the k-th suffix and the one before it, up to ``most`` bytes.
+
+    Computed in the order of the text (permuted), eight bytes at a time, then put in the
+    order of the array.
+    """
+    n = len(text)
+    padded = np.concatenate([text, np.zeros(most + 16, np.uint8)])
+    word = np.ndarray((n + most + 8,), "<u8", padded.data, strides=(1,))
     before = np.empty(n, np.int64)
-    before[sa[0]] = -1
     before[sa[1:]] = sa[:-1]
-    permuted, run = [0] * n, 0
-    text, prev = s.tolist(), before.tolist()
-    for i in range(n):
-        j = prev[i]
-        if j < 0:
-            run = 0
-            continue
-        while i + run < n and j + run < n and text[i + run] == text[j + run]:
-            run += 1
-        permuted[i] = run
-        run = max(0, run - 1)
-    return np.array(permuted)[sa]
-
-
-def owners(pieces: list[bytes], docs: list[int], width: int = WIDTH) -> list[np.ndarray]:
-    """For every window of every piece, the smallest document with an equal window."""
-    size = sum(len(p) + 1 for p in pieces) + 1
-    text, doc, room = np.zeros(size, np.int64), np.zeros(size, np.int64), np.zeros(size, np.int64)
-    starts, at = [], 0
-    for p, d in zip(pieces, docs):
-        starts.append(at)
-        n = len(p)
-        text[at : at + n] = np.frombuffer(p, np.uint8).astype(np.int64) + 2
-        text[at + n] = 1
-        doc[at : at + n] = d
-        room[at : at + n] = np.arange(n, 0, -1)
-        at += n + 1
-    sa = np.array(suffix_array(text.tolist(), 258))
-    new_run = common_prefixes(text, sa) < width
-    run = np.cumsum(new_run)
-    real = room[sa] >= width
+    before[sa[0]] = -1
+    live = np.flatnonzero(before >= 0)
+    other = before[live]
+    permuted = np.zeros(n, np.int64)
+    for at in range(0, most, 8):
+        odd = word[live + at] ^ word[other + at]
+        bits = odd & (~odd + np.uint64(1))
+        same = np.where(odd == 0, 8, np.frexp(bits.astype(np.float64))[1].astype(np.int64) - 1 >> 3)
+        permuted[live] += same
+        go = odd == 0
+        live, other = live[go], other[go]
+    permuted = np.minimum(permuted, np.minimum(n - np.arange(n), most))
+    permuted[before >= 0] = np.minimum(permuted, n - before)[before >= 0]
+    return permuted[sa]
+
+
+def owners(pieces: list[bytes], docs: list[int], width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For every window of every piece, the smallest document with an equal window, as runs:
+    (piece, first window, document)."""
+    text = np.frombuffer(END.join(pieces) + END + b"\0", np.uint8)
+    size = np.array([len(p) for p in pieces])
+    starts = np.cumsum(size + 1) - size - 1
+    piece = np.repeat(np.arange(len(pieces)), size + 1)
+    place = np.arange(len(text) - 1) - starts[piece]
+    symbols = text.astype(np.int64) + 1
+    symbols[-1] = 0
+    sa = induced(symbols, 257)
+    run = np.cumsum(common_prefixes(text, sa, width) < width) - 1
+    real = np.append(place <= size[piece] - width, False)
+    piece, place = np.append(piece, 0), np.append(place, 0)
     least = np.full(int(run[-1]) + 1, np.iinfo(np.int64).max)
-    np.minimum.at(least, run[real], doc[sa][real])
-    owner = np.empty(size, np.int64)
+    there = real[sa]
+    np.minimum.at(least, run[there], np.asarray(docs, np.int64)[piece[sa[there]]])
+    owner = np.empty(len(text), np.int64)
     owner[sa] = least[run]
-    return [owner[b : b + len(p) - width + 1] for b, p in zip(starts, pieces)]
+    piece, place, owner = piece[real], place[real], owner[real]
+    if not len(piece):
+        return piece, place, owner
+    new = np.append(True, (piece[1:] != piece[:-1]) | (owner[1:] != owner[:-1]))
+    return piece[new], place[new], owner[new]
+
+
+# -- minimisers ------------------------------------------------------------------------
 
 
 def minimisers(data: bytes) -> np.ndarray:
     """Of every window, the least gram hash."""
-    b = np.frombuffer(data, np.uint8).astype(np.uint64)
-    n = len(b) - GRAM + 1
-    h = np.zeros(n, np.uint64)
-    for i in range(GRAM):
-        h = h * np.uint64(0x100000001B3) + b[i : i + n] + np.uint64(1)
-    h ^= h >> np.uint64(31)
-    h *= np.uint64(0x9E3779B97F4A7C15)
+    n = len(data) - GRAM + 1
+    if n < WIDTH - GRAM + 1:
+        return np.zeros(0, np.uint64)
+    padded = np.frombuffer(data, np.uint8)
+    word = np.ndarray((len(data) - 7,), "<u8", padded.data, strides=(1,))
+    h = (word[:n] * np.uint64(0x9E3779B97F4A7C15)) ^ (word[GRAM - 8 : GRAM - 8 + n] + np.uint64(0x632BE59BD9B4E019))
     h ^= h >> np.uint64(29)
+    h *= np.uint64(0xD6E8FEB86659FD93)
+    h ^= h >> np.uint64(32)
     span, low, have = WIDTH - GRAM + 1, h, 1
     while have < span:
         step = min(have, span - have)
@@ -146,83 +273,199 @@ def minimisers(data: bytes) -> np.ndarray:
     return low
 
 
-def cut(data: bytes) -> list[tuple[int, int, bytes]]:
-    """(key, start, piece): runs of windows with one minimiser."""
-    if len(data) < WIDTH:
-        return []
-    m = minimisers(data)
-    at = np.concatenate([[0], np.flatnonzero(m[1:] != m[:-1]) + 1, [len(m)]]).tolist()
-    keys = m.view(np.int64)[at[:-1]].tolist()
-    return [(k, a, data[a : b + WIDTH - 1]) for k, a, b in zip(keys, at, at[1:])]
-
-
-def _runs(owner: np.ndarray) -> tuple[list[int], list[int]]:
-    at = np.concatenate([[0], np.flatnonzero(owner[1:] != owner[:-1]) + 1])
-    return at.tolist(), owner[at].tolist()
-
-
-def removed(docs: DataFrame) -> DataFrame:
-    """(doc_id, text, spans): maximal removed byte runs of every row, as [start, end) pairs."""
-    rows = stored(docs.select("doc_id", "text").withColumn("row", F.monotonically_increasing_id()), "suffix-rows")
-
-    def pieces_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for r, d, t in zip(*(batch.column(c).to_pylist() for c in ("row", "doc_id", "text"))):
-                found = cut((t or "").encode())
-                if found:
-                    k, a, p = zip(*found)
-                    yield pa.RecordBatch.from_pydict({"row": [r] * len(k), "doc": [d] * len(k), "key": list(k), "start": list(a), "n": [len(x) for x in p], "sum": [hashlib.blake2b(x, digest_size=12).digest() for x in p], "piece": list(p)})
-
-    cutting = rows.mapInArrow(pieces_of, "row long, doc long, key long, start long, n long, sum binary, piece binary")
-    single = cutting.groupBy("key", "sum").agg(F.min("doc").alias("doc"), F.max("doc").alias("top"), F.first("piece").alias("piece"))
-    single = stored(single, "suffix-pieces")
-    by_key = single.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min("doc").alias("low"), F.max("top").alias("high"), F.sum(F.length("piece")).alias("size"))
-    shared = stored(by_key.where("low < high"), "suffix-keys")
+def runs(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, minimiser, first window, end window) of every run of windows of one minimiser
+    in one text.  Texts are joined up to ``BLOCK`` bytes, longer ones cut with an overlap."""
+    out: list[tuple] = []
+    size = np.array([len(t) for t in texts], np.int64)
+    block: list[int] = []
+    filled = 0
+
+    def add(data: bytes, of: np.ndarray, at: np.ndarray, last: np.ndarray) -> None:
+        m = minimisers(data)
+        n = len(m)
+        of, at, last = of[:n], at[:n], last[:n]
+        whole = at <= last
+        new = np.append(True, (m[1:] != m[:-1]) | (of[1:] != of[:-1]) | (whole[1:] != whole[:-1])) if n else np.zeros(0, bool)
+        start = np.flatnonzero(new)
+        length = np.diff(np.append(start, n))
+        keep = whole[start]
+        start, length = start[keep], length[keep]
+        out.append((of[start], m[start], at[start], at[start] + length))
+
+    def flush() -> None:
+        nonlocal block, filled
+        if block:
+            n = size[block]
+            of = np.repeat(np.array(block), n)
+            at = np.arange(len(of)) - np.repeat(np.cumsum(n) - n, n)
+            add(b"".join(texts[i] for i in block), of, at, (size - WIDTH)[of])
+        block, filled = [], 0
+
+    for i, t in enumerate(texts):
+        if size[i] < WIDTH:
+            continue
+        if size[i] > BLOCK:
+            for a in range(0, len(t) - WIDTH + 1, BLOCK):
+                part = t[a : a + BLOCK + WIDTH - 1]
+                at = np.arange(a, a + len(part))
+                add(part, np.full(len(part), i), at, np.full(len(part), len(t) - WIDTH))
+            continue
+        if filled + size[i] > BLOCK:
+            flush()
+        block.append(i)
+        filled += size[i]
+    flush()
+    if not out:
+        z = np.zeros(0, np.int64)
+        return z, z.astype(np.uint64), z, z
+    return tuple(np.concatenate(c) for c in zip(*out))
+
+
+def _rows(group: pa.Table) -> tuple[list[int], list[bytes]]:
+    """The documents of a chunk in one order at every reading: by id, then text."""
+    both = sorted((d, (t or "").encode()) for d, t in zip(group.column("doc").to_pylist(), group.column("text").to_pylist()) if d is not None)
+    return [d for d, _ in both], [t for _, t in both]
+
+
+def _blob(keys: np.ndarray) -> bytes:
+    return keys.astype("<u8").tobytes()
+
+
+def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
+    """The documents by chunk (chunk, doc, text), and the removed windows' spans
+    (chunk, place of the document in the chunk, start, end)."""
+    total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    chunks, buckets = max(1, -(-total // CHUNK_BYTES)), max(1, total // 2 // BUCKET_BYTES)
+    chunked = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).alias("chunk"), F.col("doc_id").alias("doc"), "text")
+
+    def send(key: tuple, group: pa.Table) -> pa.Table:
+        """A chunk's minimisers by bucket; those of two documents of the chunk come first."""
+        of_doc, texts = _rows(group)
+        of, m, _, _ = runs(texts)
+        order = np.lexsort((np.array(of_doc, np.int64)[of] if len(of) else of, m))
+        m, doc = m[order], np.array(of_doc, np.int64)[of[order]] if len(of) else of
+        start = np.flatnonzero(np.append(True, m[1:] != m[:-1])) if len(m) else np.zeros(0, np.int64)
+        end = np.append(start[1:], len(m)) - 1 if len(m) else start
+        keys, twice = m[start], doc[start] != doc[end]
+        of_bucket = (keys >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)
+        cut = np.searchsorted(of_bucket, np.arange(buckets + 1, dtype=np.uint64))
+        some = np.flatnonzero(cut[1:] > cut[:-1])
+        parts = [(keys[a:b], twice[a:b]) for a, b in zip(cut[some], cut[some + 1])]
+        return pa.table({
+            "chunk": pa.array([key[0].as_py()] * len(some), pa.int64()), "bucket": pa.array(some, pa.int64()),
+            "once": pa.array([_blob(k[~t]) for k, t in parts], pa.binary()), "twice": pa.array([_blob(k[t]) for k, t in parts], pa.binary()),
+        })
+
+    sent = chunked.groupBy("chunk").applyInArrow(send, "chunk long, bucket long, once binary, twice binary")
+
+    def meet(group: pa.Table) -> pa.Table:
+        """The minimisers of several documents, back to each chunk that has them."""
+        of = group.column("chunk").to_numpy()
+        sides = [[np.frombuffer(x, "<u8") for x in group.column(c).to_pylist()] for c in ("once", "twice")]
+        every = np.concatenate([np.concatenate(s) for s in sides])
+        keys, count = np.unique(every, return_counts=True)
+        common = np.union1d(keys[count > 1], np.concatenate(sides[1]))
+        found = [np.concatenate([t, o[np.isin(o, common, assume_unique=True)]]) for o, t in zip(*sides)]
+        return pa.table({"chunk": pa.array(of, pa.int64()), "keys": pa.array([_blob(k) for k in found], pa.binary())})
+
+    named = space.write(sent.groupBy("bucket").applyInArrow(meet, "chunk long, keys binary").where("octet_length(keys) > 0"), "suffix-keys")
+
+    def cut(key: tuple, group: pa.Table, wanted: pa.Table) -> pa.Table:
+        """The pieces of a chunk's windows whose minimiser is common."""
+        of_doc, texts = _rows(group)
+        keys = np.unique(np.frombuffer(b"".join(wanted.column("keys").to_pylist()), "<u8"))
+        of, m, a, b = runs(texts) if len(keys) else runs([])
+        hit = np.isin(m, keys)
+        of, m, a, b = of[hit].tolist(), m[hit].view(np.int64), a[hit], b[hit]
+        pieces = [texts[i][x:y] for i, x, y in zip(of, a.tolist(), (b + WIDTH - 1).tolist())]
+        return pa.table({
+            "chunk": pa.array([key[0].as_py() if key[0] is not None else None] * len(of), pa.int64()), "place": pa.array(of, pa.int64()),
+            "doc": pa.array([of_doc[i] for i in of], pa.int64()), "key": pa.array(m, pa.int64()), "start": pa.array(a, pa.int64()),
+            "n": pa.array(b - a, pa.int64()), "sum": pa.array([hashlib.md5(p).digest() for p in pieces], pa.binary()), "piece": pa.array(pieces, pa.binary()),
+        })
+
+    schema = "chunk long, place long, doc long, key long, start long, n long, sum binary, piece binary"
+    pieces = space.write(chunked.groupBy("chunk").cogroup(named.groupBy("chunk")).applyInArrow(cut, schema), "suffix-pieces")
+    space.drop(named)
+    single = space.write(pieces.groupBy("key", "sum", "piece").agg(F.min("doc").alias("doc"), F.max("doc").alias("top")), "suffix-single")
+    seen = space.write(pieces.drop("piece"), "suffix-seen")
+    space.drop(pieces)
+    by_key = single.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min("doc").alias("low"), F.max("top").alias("high"), F.sum(F.octet_length("piece")).alias("size"))
+    shared = space.write(by_key.where("low < high"), "suffix-shared")
     alone = single.join(shared.where("k = 1").select("key"), "key", "left_semi")
-    owned_alone = alone.select("key", "sum", F.array(F.lit(0).cast("long")).alias("at"), F.array("doc").alias("owner"))
-    many = shared.where("k > 1")
-    total = many.agg(F.sum("size")).first()[0] or 0
-    shards = max(1, int(total // SHARD_BYTES))
-
-    def sort_shard(group: pd.DataFrame) -> pd.DataFrame:
-        found = [_runs(o) for o in owners(group["piece"].tolist(), group["doc"].tolist())]
-        return pd.DataFrame({"key": group["key"], "sum": group["sum"], "at": [a for a, _ in found], "owner": [o for _, o in found]})
-
-    to_sort = single.join(many.select("key"), "key", "left_semi").withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
-    owned_many = to_sort.groupBy("shard").applyInPandas(sort_shard, "key long, sum binary, at array<long>, owner array<long>")
-    owned = stored(owned_alone.unionByName(owned_many), "suffix-owners")
-    seen = cutting.select("row", "doc", "key", "sum", "start", "n").join(owned, ["key", "sum"])
-    ends = F.concat(F.slice("at", F.lit(2), F.greatest(F.lit(0), F.size("at") - 1)), F.array(F.col("n") - (WIDTH - 1)))
-    parts = seen.select("row", "doc", "start", F.explode(F.arrays_zip("at", ends.alias("end"), "owner")).alias("w"))
-    bad = parts.where(F.col("w.owner") < F.col("doc")).select("row", (F.col("start") + F.col("w.at")).alias("a"), (F.col("start") + F.col("w.end") + (WIDTH - 1)).alias("b"))
-    spans = bad.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("a", "b"))).alias("spans"))
-    return rows.join(spans, "row", "left").select("doc_id", "text", "spans")
-
-
-def merged(spans) -> list[tuple[int, int]]:
-    out: list[tuple[int, int]] = []
-    for s in spans or []:
-        a, b = s["a"], s["b"]
-        if out and a <= out[-1][1]:
-            out[-1] = (out[-1][0], max(b, out[-1][1]))
-        else:
-            out.append((a, b))
-    return out
-
-
-def digests(docs: DataFrame) -> DataFrame:
+    owned_alone = alone.select("key", "sum", F.lit(0).cast("long").alias("at"), F.col("doc").alias("owner"))
+    many = shared.where((F.col("k") > 1) & (F.col("size") <= HOT_BYTES))
+    hot = shared.where((F.col("k") > 1) & (F.col("size") > HOT_BYTES))
+    shards = max(1, (many.agg(F.sum("size")).first()[0] or 0) // SHARD_BYTES)
+
+    def sort_shard(group: pa.Table) -> pa.Table:
+        piece, at, owner = owners(group.column("piece").to_pylist(), group.column("doc").to_pylist())
+        part = group.select(["key", "sum"]).take(pa.array(piece))
+        return part.append_column("at", pa.array(at, pa.int64())).append_column("owner", pa.array(owner, pa.int64()))
+
+    runs_of = "key long, sum binary, at long, owner long"
+    to_sort = single.join(many.select("key"), "key", "left_semi").select("key", "sum", "piece", "doc", F.pmod(F.xxhash64("key"), F.lit(shards)).alias("shard"))
+    owned_many = to_sort.groupBy("shard").applyInArrow(sort_shard, runs_of)
+    owned = owned_alone.unionByName(owned_many)
+    if hot.take(1):
+        owned = owned.unionByName(_by_window(single.join(hot.select("key"), "key", "left_semi")))
+    owned = space.write(owned, "suffix-owners")
+    space.drop(single, shared)
+    late = owned.groupBy("key", "sum").agg(F.array_sort(F.collect_list(F.struct("at", "owner"))).alias("runs"))
+    late = space.write(late, "suffix-runs")
+    found = seen.join(late, ["key", "sum"])
+    each = found.select("chunk", "place", "doc", "start", "n", F.posexplode("runs").alias("i", "r"), "runs")
+    end = F.coalesce(F.try_element_at("runs", F.col("i") + 2)["at"], F.col("n"))
+    gone = each.where(F.col("r.owner") < F.col("doc"))
+    spans = space.write(gone.select("chunk", "place", (F.col("start") + F.col("r.at")).alias("a"), (F.col("start") + end + (WIDTH - 1)).alias("b")), "suffix-spans")
+    space.drop(owned, late, seen)
+    return chunked, spans
+
+
+def _by_window(pieces: DataFrame) -> DataFrame:
+    """(key, sum, at, owner) of hot minimisers' pieces, one group for each different window."""
+    at = F.explode(F.sequence(F.lit(0).cast("long"), F.octet_length("piece").cast("long") - WIDTH)).alias("at")
+    windows = pieces.select("key", "sum", "doc", "piece", at).withColumn("w", F.substring("piece", F.col("at").cast("int") + 1, F.lit(WIDTH)))
+    windows = windows.select("key", "sum", "doc", "at", "w")
+    least = windows.groupBy("w").agg(F.min("doc").alias("owner"))
+    return windows.join(least, "w").select("key", "sum", "at", "owner")
+
+
+def merged(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
+    """Spans [a, b) as maximal runs."""
+    order = np.argsort(a, kind="stable")
+    a, b = a[order], np.maximum.accumulate(b[order])
+    new = np.append(True, a[1:] > b[:-1])
+    ends = np.append(b[np.flatnonzero(new)[1:] - 1], b[-1])
+    return list(zip(a[new].tolist(), ends.tolist()))
+
+
+def digests(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and the digest of what remains."""
-    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out = []
-            for t, s in zip(batch.column("text").to_pylist(), batch.column("spans").to_pylist()):
-                data, gone, kept, at = (t or "").encode(), merged(s), [], 0
-                for a, b in gone:
-                    kept.append(data[at:a])
-                    at = b
-                rest = b"".join([*kept, data[at:]])
-                out.append((len(data), len(data) - len(rest), len(gone), hashlib.sha256(rest).hexdigest()))
-            cols = list(zip(*out)) or [[]] * 4
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *[pa.array(c, pa.int64()) for c in cols[:3]], pa.array(cols[3], pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
-
-    return removed(docs).mapInArrow(each, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    space = space or Scratch(docs.sparkSession)
+    chunked, spans = removed(docs.select("doc_id", "text"), space)
+
+    def each(group: pa.Table, cut: pa.Table) -> pa.Table:
+        of_doc, texts = _rows(group)
+        place = cut.column("place").to_numpy()
+        order = np.argsort(place, kind="stable")
+        place, a, b = place[order], cut.column("a").to_numpy()[order], cut.column("b").to_numpy()[order]
+        border = np.searchsorted(place, np.arange(len(texts) + 1))
+        out = []
+        for i, data in enumerate(texts):
+            x, y = border[i], border[i + 1]
+            gone, kept, at = (merged(a[x:y], b[x:y]) if y > x else []), [], 0
+            for p, q in gone:
+                kept.append(data[at:p])
+                at = q
+            rest = b"".join([*kept, data[at:]])
+            out.append((of_doc[i], len(data), len(data) - len(rest), len(gone), hashlib.sha256(rest).hexdigest()))
+        for d, t in zip(group.column("doc").to_pylist(), group.column("text").to_pylist()):
+            if d is None:
+                data = (t or "").encode()
+                out.append((None, len(data), 0, 0, hashlib.sha256(data).hexdigest()))
+        cols = list(zip(*out)) or [[]] * 5
+        return pa.table({c: pa.array(v, pa.string() if c == "kept_sha256" else pa.int64()) for c, v in zip(("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"), cols)})
+
+    return chunked.groupBy("chunk").cogroup(spans.groupBy("chunk")).applyInArrow(each, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
