@@ -4,16 +4,25 @@ The base patterns find emails, addresses, cards and phones.  Their instances are
 each is an occurrence of the lexical pattern before it (a word and what separates the two).
 So is every other token with a digit or an @ after a word, and every other number, which
 may hold blanks, brackets, dots and hyphens.  Emails and addresses are learnt and found as
-tokens, cards and phones as numbers; neither has a greatest length.  Pairs of pattern and instance are counted over the
+tokens, cards and phones as numbers; neither has a greatest length.  Tokens of 32 letters
+and digits or more seed a fifth kind, secrets: a seed alone is not reported, only what
+follows a pattern that the seeds induce.  Pairs of pattern and instance are counted over the
 whole corpus; patterns are scored by the share of their instances that are known, and
 instances by the patterns they occur with, for ``ROUNDS`` rounds.  What then follows a
 pattern of high score is personal data too, seen before or not.
 
 The graph holds one row per distinct (pattern, instance): occurrences are pre-aggregated, so
-a common instance is one row.  A pattern's rows are only summed, never collected.
+a common instance is one row.  A pattern's rows are only summed, never collected.  Texts
+without a digit or an @ hold nothing of any kind and are looked through once.
 
-Defined results: null text is empty and has no spans; repeated rows are judged alike; an
-empty table gives no rows; extra columns are kept out.
+The patterns run without recursion, and each place of a text is tried a bounded number of
+times: groups repeat possessively, which cannot change what matches here, since no group's
+end can be given back to what follows; runs are entered at their start only (or where the
+match before ended).  Matches become rows, and a running sum over what lies between them
+gives their places, so a text of n matches costs n, and nothing of it is held at once.
+
+Defined results: null text is empty and has no spans; repeated rows are judged alike; rows
+are told apart by doc_id and text; an empty table gives no rows; extra columns are kept out.
 """
 
 from __future__ import annotations
@@ -22,47 +31,57 @@ from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import own_name, stored
+from .common import Scratch, own_name
 
 #: Fixed patterns of the base kinds, in the order of the listing.
 KINDS = {
-    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
-    "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
-    "card": r"[0-9]([\x20-]?[0-9])+",
+    "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
+    "ip": r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
+    "card": r"[0-9](?:[\x20-]?+[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-#: Context word and separator, of which the pattern keeps the last 20 letters.
-HEAD = r"[A-Za-z]{2,}+[:=#]?\x20?"
-SHORT_HEAD = r"([A-Za-z]{2,20}[:=#]?\x20?)$"
+#: The kind that only the method finds, and the shape of its seeds.
+SECRET, SECRET_SEED = "secret", r"^(?=[^0-9]*+[0-9])(?=[^A-Za-z]*+[A-Za-z])[A-Za-z0-9+/_-]{32,}+$"
+NAMES = (*KINDS, SECRET)
+#: Context word and separators; of the word, the pattern keeps the last 20 letters.
+HEAD = r"[A-Za-z]{2,}+[\x20:=#]{0,3}+[\x22']?+"
+SHORT_HEAD = r"([A-Za-z]{2,20}[\x20:=#]{0,3}[\x22']?)$"
 #: What follows: a token with a digit or an @, or a number with its blanks and brackets.
 SHAPES = {
     "token": r"(?=[A-Za-z._+-]*+[0-9@])[A-Za-z0-9+][A-Za-z0-9@._+-]{5,}+",
     "number": r"\+?\(?[0-9][\x20().0-9-]*[0-9]",
 }
 #: The shape that each kind has.
-SHAPE_OF = {"email": "token", "ip": "token", "card": "number", "phone": "number"}
+SHAPE_OF = {"email": "token", "ip": "token", "card": "number", "phone": "number", SECRET: "token"}
 ROUNDS = 2
 #: Least score of a pattern that discovers, and least number of its known instances.
 MIN_SCORE, MIN_KNOWN = 0.8, 5
+#: Patterns that are broadcast; more are joined by a shuffle.
+BROADCAST_PATTERNS = 100_000
+#: Characters before a match that its pattern is taken from.
+AHEAD = 24
 
 
-def matches(text: Column, pattern: str) -> Column:
-    """array<struct<start,end,text>> of the leftmost non-overlapping matches, in code points.
+def matches(rows: DataFrame, keys: list[str], wanted: dict[str, str]) -> DataFrame:
+    """(keys, name, start, end, ahead, found) of the leftmost non-overlapping matches of each
+    pattern, in code points; ``ahead`` ends the text between a match and the one before.
 
     What lies between matches gives their places, since Spark has no function for these.
     """
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    gaps = F.transform(F.split(text, pattern, -1), lambda g: F.length(g))
-    sized = F.zip_with(found, F.slice(gaps, F.lit(1), F.size(found)), lambda m, g: F.struct(m.alias("m"), g.alias("g")))
-    first = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,text:string>>").alias("out"))
-
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + x["g"]
-        end = start + F.length(x["m"])
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["m"].alias("text")))).alias("out"))
+    def between(pattern: str) -> Column:
+        gaps = F.transform(F.split("text", pattern, -1), lambda g: F.struct(F.length(g).alias("gap"), F.right(g, F.lit(AHEAD)).alias("ahead")))
+        return F.arrays_zip(F.regexp_extract_all("text", F.lit(f"({pattern})"), F.lit(1)).alias("found"), gaps.alias("g"))
 
-    return F.aggregate(sized, first, step, lambda acc: acc["out"])
+    # outer, since of an inner explode Spark infers a filter that computes the array again
+    named = F.explode_outer(F.array(*[F.struct(F.lit(n).alias("name"), between(p).alias("all")) for n, p in wanted.items()]))
+    each = rows.select(*keys, named.alias("x")).select(*keys, "x.name", F.posexplode_outer("x.all").alias("at", "m"))
+    each = each.where("m.found is not null").select(*keys, "name", "at", "m.found", "m.g.gap", "m.g.ahead").distinct()
+    so_far = Window.partitionBy(*keys, "name").orderBy("at").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    width = F.length("found")
+    placed = each.withColumn("end", F.sum(F.col("gap") + width).over(so_far).cast("int"))
+    return placed.select(*keys, "name", (F.col("end") - width).alias("start"), "end", "ahead", "found")
 
 
 def luhn(digits: Column) -> Column:
@@ -88,114 +107,141 @@ def valid(kind: str, m: Column) -> Column:
     return F.lit(True)
 
 
-def _named(kind: str, i: int, found: Column) -> Column:
-    kept = F.filter(found, lambda s: valid(kind, s["text"]))
-    return F.transform(kept, lambda s: F.struct(F.lit(i).alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["text"].alias("text")))
-
-
-def _of_kind(found: str, i: int) -> Column:
-    return F.filter(found, lambda s: s["kind"] == i)
-
-
-def base_spans(text: Column) -> Column:
-    """array<struct<kind,start,end,text>>: by kind as listed, then by start."""
-    parts = []
-    for i, (kind, pattern) in enumerate(KINDS.items()):
-        hint = {"email": F.contains(text, F.lit("@")), "phone": F.contains(text, F.lit("+"))}.get(kind, text.rlike("[0-9]"))
-        parts.append(F.when(hint, _named(kind, i, matches(text, pattern))).otherwise(F.array().cast("array<struct<kind:int,start:int,end:int,text:string>>")))
-    return F.concat(*parts)
-
+def base_spans(found: DataFrame) -> DataFrame:
+    """The rows of ``matches`` that are base spans, with their kind's number."""
+    kinds = F.array(*[F.lit(k) for k in KINDS])
+    good = F.coalesce(*[F.when(F.col("name") == k, valid(k, F.col("found"))) for k in KINDS], F.lit(False))
+    return found.where(good).withColumn("kind", (F.array_position(kinds, F.col("name")) - 1).cast("int"))
 
-def _bound(f: Callable[[str, Column], Column], name: str) -> Callable[[Column], Column]:
-    return lambda x: f(name, x)
 
-
-def occurrences(docs: DataFrame, row: str) -> DataFrame:
-    """(row, pattern, shape, instance, start, end, base) of what follows a word: the base
+def occurrences(found: DataFrame, base: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys, pattern, shape, instance, start, end, base) of what follows a word: the base
     spans, and the tokens and numbers that overlap none."""
     names = F.array(*[F.lit(SHAPE_OF[k]) for k in KINDS])
-    shape = lambda k: F.element_at(names, k + 1)
-    ahead = lambda s: F.substring(F.col("text"), F.greatest(F.lit(1), s["start"] - 22), F.least(s["start"], F.lit(23)))
-    parts = [F.transform("base", lambda s: F.struct(F.regexp_extract(ahead(s), SHORT_HEAD, 1).alias("head"), shape(s["kind"]).alias("shape"), s["text"].alias("instance"), s["start"].alias("start"), s["end"].alias("end"), F.lit(True).alias("base")))]
-
-    def named(name: str, o: Column) -> Column:
-        head = F.length(F.regexp_extract(o["text"], f"^({HEAD})", 1))
-        instance = F.regexp_replace(F.substring(o["text"], head + 1, F.length(o["text"])), r"[._-]+$", "")
-        start = o["start"] + head
-        return F.struct(F.regexp_extract(F.substring(o["text"], F.lit(1), head), SHORT_HEAD, 1).alias("head"), F.lit(name).alias("shape"), instance.alias("instance"), start.alias("start"), (start + F.length(instance)).alias("end"), F.lit(False).alias("base"))
-
-    for name, body in SHAPES.items():
-        parts.append(F.transform(matches(F.col("text"), rf"(?<![A-Za-z]){HEAD}{body}"), _bound(named, name)))
-    found = docs.select(row, "base", F.explode(F.concat(*parts)).alias("o")).where("o.head <> ''")
-    apart = ~F.exists("base", lambda b: (b["start"] < F.col("o.end")) & (F.col("o.start") < b["end"]))
-    found = found.where(F.col("o.base") | (F.col("o.instance").rlike("[0-9@]") & (F.length("o.instance") >= 6) & apart))
-    return found.select(row, F.lower("o.head").alias("pattern"), "o.shape", "o.instance", "o.start", "o.end", F.col("o.base").alias("base"))
-
-
-def patterns(pairs: DataFrame, seeds: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+    known = base.select(*keys, F.col("ahead").alias("head"), F.element_at(names, F.col("kind") + 1).alias("shape"), F.col("found").alias("instance"), "start", "end", F.lit(True).alias("base"))
+    width = F.length(F.regexp_extract("found", f"^({HEAD})", 1))
+    other = found.where(F.col("name").isin(*SHAPES)).withColumn("width", width)
+    instance = F.regexp_replace(F.substring("found", F.col("width") + 1, F.length("found")), r"(?<![._-])[._-]++$", "")
+    start = F.col("start") + F.col("width")
+    other = other.select(*keys, F.substring("found", F.lit(1), F.col("width")).alias("head"), F.col("name").alias("shape"), instance.alias("instance"), start.alias("start"), (start + F.length(instance)).alias("end"), F.lit(False).alias("base"))
+    other = other.where(F.col("instance").rlike("[0-9@]") & (F.length("instance") >= 6))
+    ahead = Window.partitionBy(*keys).rowsBetween(Window.unboundedPreceding, -1)  # running in both directions
+    before, after = ahead.orderBy("start", F.desc("base")), ahead.orderBy(F.desc("start"), "base")
+    both = known.unionByName(other)
+    both = both.withColumn("reached", F.max(F.when(F.col("base"), F.col("end"))).over(before)).withColumn("next", F.min(F.when(F.col("base"), F.col("start"))).over(after))
+    apart = (F.coalesce("reached", F.lit(0)) <= F.col("start")) & (F.coalesce(F.col("next") >= F.col("end"), F.lit(True)))
+    pattern = F.lower(F.regexp_extract(F.right("head", F.lit(AHEAD)), SHORT_HEAD, 1))
+    return both.where(F.col("base") | apart).select(*keys, pattern.alias("pattern"), "shape", "instance", "start", "end", "base").where("pattern <> ''")
+
+
+def patterns(pairs: DataFrame, seeds: DataFrame, space: Scratch, rounds: int = ROUNDS) -> DataFrame:
     """(pattern, shape, kind, score) of the patterns that discover.
 
     ``pairs``: distinct (pattern, shape, instance); ``seeds``: distinct (instance, kind).
     """
     known = seeds.select("instance", "kind", F.lit(1.0).alias("belief"))
     for i in range(rounds):
-        joined = pairs.join(known, "instance", "left")
-        totals = joined.groupBy("pattern", "shape").agg(F.count_distinct("instance").alias("n"))
-        by_kind = joined.where("kind is not null").groupBy("pattern", "shape", "kind").agg(F.sum("belief").alias("known"), F.count(F.lit(1)).alias("n_known"))
+        totals = pairs.groupBy("pattern", "shape").agg(F.count(F.lit(1)).alias("n"))
+        by_kind = pairs.join(known, "instance").groupBy("pattern", "shape", "kind").agg(F.sum("belief").alias("known"), F.count(F.lit(1)).alias("n_known"))
         scored = by_kind.join(totals, ["pattern", "shape"]).where(F.col("n_known") >= MIN_KNOWN).select("pattern", "shape", "kind", (F.col("known") / F.col("n")).alias("score"))
-        scored = stored(scored.where(F.col("score") >= MIN_SCORE), f"pii-patterns{i}")
+        scored = space.write(scored.where(F.col("score") >= MIN_SCORE), f"pii-patterns{i}")
         if i + 1 < rounds:
             doubt = F.exp(F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("score")))))
-            grown = pairs.join(F.broadcast(scored) if scored.count() < 100_000 else scored, ["pattern", "shape"]).groupBy("instance", "kind").agg((1 - doubt).alias("belief"))
+            grown = pairs.join(_light(scored), ["pattern", "shape"]).groupBy("instance", "kind").agg((1 - doubt).alias("belief"))
             known = known.unionByName(grown).groupBy("instance", "kind").agg(F.max("belief").alias("belief"))
     return scored
 
 
-def spans(docs: DataFrame, row: str) -> DataFrame:
-    """The rows (row, text, ...) with ``base`` and ``more``: arrays of spans by kind and start."""
-    with_base = stored(docs.withColumn("text", F.coalesce("text", F.lit(""))).withColumn("base", base_spans(F.coalesce("text", F.lit("")))), "pii-base")
-    found = stored(occurrences(with_base, row), "pii-occurrences")
-    seeds = with_base.select(F.explode("base").alias("s")).select(F.col("s.text").alias("instance"), F.col("s.kind").alias("kind")).distinct()
-    good = patterns(found.select("pattern", "shape", "instance").distinct(), seeds)
-    best = good.groupBy("pattern").agg(F.max_by(F.struct("kind", "shape"), F.struct("score", -F.col("kind"))).alias("x")).select("pattern", "x.kind", "x.shape")
-    best = F.broadcast(best) if best.count() < 100_000 else best
-    new = found.where("not base").join(best, ["pattern", "shape"]).groupBy(row).agg(F.collect_set(F.struct("kind", "start", "end", F.col("instance").alias("text"))).alias("more"))
-    both = with_base.join(new, row, "left")
-    more = F.coalesce("more", F.array().cast("array<struct<kind:int,start:int,end:int,text:string>>"))
-    return both.withColumn("more", F.array_sort(more))
+def _light(learnt: DataFrame) -> DataFrame:
+    return F.broadcast(learnt) if learnt.count() <= BROADCAST_PATTERNS else learnt
+
+
+def may_hold(text: Column) -> Column:
+    return F.coalesce(text.rlike("[0-9@]"), F.lit(False))
+
+
+def spans(docs: DataFrame, keys: list[str], space: Scratch) -> tuple[DataFrame, DataFrame]:
+    """(keys, kind, start, end) of the base spans, and of those that the method adds, of the
+    rows (keys, text); rows of equal keys are one."""
+    rows = docs.where(may_hold(F.col("text")))
+    learnt = {n: rf"(?<![A-Za-z]){HEAD}{body}" for n, body in SHAPES.items()}
+    found = space.write(matches(rows, keys, KINDS | learnt), "pii-matches")
+    base = base_spans(found)
+    seen = space.write(occurrences(found, base, keys), "pii-occurrences")
+    pairs = space.write(seen.select("pattern", "shape", "instance").distinct(), "pii-pairs")
+    secret = pairs.where((F.col("shape") == SHAPE_OF[SECRET]) & F.col("instance").rlike(SECRET_SEED)).select("instance", F.lit(NAMES.index(SECRET)).alias("kind"))
+    seeds = space.write(base.select(F.col("found").alias("instance"), "kind").unionByName(secret).distinct(), "pii-seeds")
+    good = patterns(pairs, seeds, space)
+    best = good.groupBy("pattern", "shape").agg(F.max_by("kind", F.struct("score", -F.col("kind"))).alias("kind"))
+    fits = F.element_at(F.array(*[F.lit(SHAPE_OF[k]) for k in NAMES]), F.col("kind") + 1) == F.col("shape")
+    best = space.write(best.where(fits), "pii-best")
+    more = seen.where("not base").join(_light(best), ["pattern", "shape"]).select(*keys, "kind", "start", "end").distinct()
+    base, more = space.write(base.select(*keys, "kind", "start", "end"), "pii-base"), space.write(more, "pii-more")
+    space.drop(found, seen, pairs, seeds, good, best)
+    return base, more
+
+
+def _mark() -> Column:
+    """Tells rows of one doc_id apart by their text."""
+    return F.xxhash64(F.coalesce("text", F.lit("")))
 
 
 def listing(all_spans: Column) -> Column:
-    name = lambda k: F.element_at(F.array(*[F.lit(x) for x in KINDS]), k + 1)
+    name = lambda k: F.element_at(F.array(*[F.lit(x) for x in NAMES]), k + 1)
     return F.array_join(F.transform(all_spans, lambda s: F.concat_ws(":", name(s["kind"]), s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def find(docs: DataFrame) -> DataFrame:
-    """doc_id, counts of base spans by kind, their digest, and the listing of all spans."""
-    row = "__row"
-    out = spans(docs.select("doc_id", "text").withColumn(row, F.expr("uuid()")), row)
-    counts = [F.size(_of_kind("base", i)).cast("long").alias(f"n_{k}") for i, k in enumerate(KINDS)]
-    return out.select("doc_id", *counts, F.sha2(listing(F.col("base")), 256).alias("base_sha256"), listing(F.array_sort(F.concat("base", "more"))).alias("spans"))
-
-
-def redact(docs: DataFrame) -> DataFrame:
-    """The documents with every span replaced by its kind in brackets; n_chars follows."""
-    row = own_name(docs, "row")
-    rest = [c for c in docs.columns if c != "text"]
-    kept = stored(docs.withColumn(row, F.expr("uuid()")), "pii-docs")
-    out = spans(kept.select(row, "text"), row)
-    ordered = F.array_sort(F.transform(F.concat("base", "more"), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))
-    first = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    name = lambda k: F.upper(F.element_at(F.array(*[F.lit(x) for x in KINDS]), k + 1))
-
-    def step(acc: Column, s: Column) -> Column:
-        gap = F.substring(F.col("text"), acc["at"] + 1, F.greatest(F.lit(0), s["start"] - acc["at"]))
-        mark = F.when(s["start"] >= acc["at"], F.concat(gap, F.lit("["), name(s["kind"]), F.lit("]"))).otherwise(F.lit(""))
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], mark).alias("out"))
-
-    text = F.aggregate(ordered, first, step, lambda acc: F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))))
-    new = out.select(row, F.when(F.size(ordered) > 0, text).otherwise(F.col("text")).alias("text"))
-    joined = kept.select(row, *rest, F.col("text").isNull().alias("__null")).join(new, row).withColumn("text", F.when(~F.col("__null"), F.col("text")))
-    if "n_chars" in rest:
-        joined = joined.withColumn("n_chars", F.coalesce(F.length("text").cast("long"), F.col("n_chars")))
-    return joined.select(*docs.columns)
+def find(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
+    """doc_id, counts of base spans by kind, their digest, the listing of all spans, and
+    n_more, the number of spans that the method adds."""
+    space = space or Scratch(docs.sparkSession)
+    base, more = spans(docs.select("doc_id", _mark().alias("mark"), "text"), ["doc_id", "mark"], space)
+    both = base.withColumn("added", F.lit(False)).unionByName(more.withColumn("added", F.lit(True)))
+    span = F.struct("kind", "start", "end")
+    lists = both.groupBy(F.col("doc_id").alias("id"), F.col("mark").alias("of")).agg(F.array_sort(F.collect_list(F.when(~F.col("added"), span))).alias("base"), F.array_sort(F.collect_list(span)).alias("all"))
+    none = F.array().cast("array<struct<kind:int,start:int,end:int>>")
+    rows = docs.select("doc_id", _mark().alias("mark"), may_hold(F.col("text")).alias("may"))
+    held = rows.where("may").join(lists, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("mark") == F.col("of")), "left")
+    full = held.select("doc_id", F.coalesce("base", none).alias("base"), F.coalesce("all", none).alias("all"))
+    full = full.unionByName(rows.where("not may").select("doc_id", none.alias("base"), none.alias("all")))
+    counts = [F.size(F.filter("base", _is(i))).cast("long").alias(f"n_{k}") for i, k in enumerate(KINDS)]
+    n_more = (F.size("all") - F.size("base")).cast("long").alias("n_more")
+    return full.select("doc_id", *counts, F.sha2(listing(F.col("base")), 256).alias("base_sha256"), listing(F.col("all")).alias("spans"), n_more)
+
+
+def _is(i: int) -> Callable[[Column], Column]:
+    return lambda s: s["kind"] == i
+
+
+def hidden(text: Column, marks: Column) -> Column:
+    """The text with every span replaced by its kind in brackets.  ``marks`` are in order of
+    start and know how far the spans before them reach: of overlapping spans the first
+    one's mark stands, and all their characters go."""
+    name = lambda k: F.upper(F.element_at(F.array(*[F.lit(x) for x in NAMES]), k + 1))
+
+    def one(s: Column) -> Column:
+        gap = F.substring(text, s["before"] + 1, s["start"] - s["before"])
+        return F.when(s["start"] >= s["before"], F.concat(gap, F.lit("["), name(s["kind"]), F.lit("]"))).otherwise(F.lit(""))
+
+    reach = F.array_max(F.transform(marks, lambda s: s["end"]))
+    return F.concat(F.array_join(F.transform(marks, one), ""), F.substring(text, reach + 1, F.length(text)))
+
+
+def redact(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
+    """The documents with every span replaced by its kind in brackets; n_chars follows.
+
+    Texts without a digit or an @ pass by unchanged and unshuffled.
+    """
+    space = space or Scratch(docs.sparkSession)
+    base, more = spans(docs.select("doc_id", _mark().alias("mark"), "text"), ["doc_id", "mark"], space)
+    mine, marks, of, id_ = (own_name(docs, n) for n in ("mark", "marks", "of", "id"))
+    so_far = Window.partitionBy("doc_id", "mark").orderBy("start", "end", "kind").rowsBetween(Window.unboundedPreceding, -1)
+    each = base.unionByName(more).withColumn("before", F.coalesce(F.max("end").over(so_far), F.lit(0)))
+    lists = each.groupBy(F.col("doc_id").alias(id_), F.col("mark").alias(of)).agg(F.array_sort(F.collect_list(F.struct("start", "end", "kind", "before"))).alias(marks))
+    may = may_hold(F.col("text"))
+    rows = docs.where(may).withColumn(mine, _mark())
+    rows = rows.join(lists, F.col("doc_id").eqNullSafe(F.col(id_)) & (F.col(mine) == F.col(of)), "left")
+    rows = rows.withColumn("text", F.when(F.col(marks).isNull(), F.col("text")).otherwise(hidden(F.col("text"), F.col(marks))))
+    if "n_chars" in docs.columns:
+        rows = rows.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return docs.where(~may).unionByName(rows.select(*docs.columns))
