@@ -8,8 +8,13 @@ The strictest of the leading run of accepted candidates is the cutoff (fixed-seq
 testing, so one stratum's candidates need no further correction); the error budget
 ``DELTA`` is divided by the number of tested (stratum, rule) pairs (Bonferroni) and the
 risk ``ALPHA`` by the number of rules.  With confidence ``1 - DELTA``, all strata together
-thus reject a share of ``ALPHA`` of their good documents at most.  Without enough labelled
-documents nothing can be guaranteed, and the rule is off in that stratum.
+thus reject a share of ``ALPHA`` of their good documents at most.
+
+A stratum whose good documents are too few for any cutoff of a single rule (1,151 with four
+strata) has its rules tested as one: their shares over fixed ``SCALES`` go up and down
+together, so the whole risk is spent on one sequence, and 217 good documents can do.  Which
+way a stratum goes depends on the number of its labels alone, not on what they show, so the
+guarantee holds for both.  With fewer still nothing can be guaranteed, and the rules are off.
 
 Counting is an aggregation over all labelled documents by (stratum, rule, grid place); what
 is left, ``strata x rules x GRID`` counts, is handled by stratum in ``applyInPandas``.
@@ -46,8 +51,12 @@ MAX_REPEAT_PERCENT = 30
 ALPHA = 0.02
 DELTA = 0.05
 GRID = 200
+#: The rules tested as one.
+ANY = "any"
 #: Measures of the rules, each between 0 and 1.
 RULES = ("symbol_share", "dup_line_share", "repeat_share", "loud_share")
+#: Shares that count alike where the rules are tested as one.
+SCALES = {"symbol_share": 0.5, "dup_line_share": 1.0, "repeat_share": 1.0, "loud_share": 0.5}
 BASE = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 MEASURES = (*BASE, "n_lines", "n_loud")
 
@@ -132,12 +141,29 @@ def place(share):
 
 
 def log_binomial_tail(k: int, n: int, p: float) -> float:
-    """log P(X <= k) for X binomial with n and p, exact up to rounding."""
+    """log P(X <= k) for X binomial with n and p, exact up to rounding.
+
+    Below the mean, terms shrink by a growing factor from k down; they are added until the
+    geometric series that bounds all the others is below 1e-17 of the sum, and that bound is
+    added too, so the result is never too small.
+    """
     if k >= n:
         return 0.0
-    logs = [math.lgamma(n + 1) - math.lgamma(i + 1) - math.lgamma(n - i + 1) + i * math.log(p) + (n - i) * math.log1p(-p) for i in range(k, max(-1, k - 2000), -1)]
-    top = max(logs)
-    return min(0.0, top + math.log(sum(math.exp(x - top) for x in logs)))
+    first = math.lgamma(n + 1) - math.lgamma(k + 1) - math.lgamma(n - k + 1) + k * math.log(p) + (n - k) * math.log1p(-p)
+    term = total = 1.0
+    for i in range(k, 0, -1):
+        factor = i * (1 - p) / ((n - i + 1) * p)
+        term *= factor
+        total += term
+        if factor < 1 and term * factor / (1 - factor) < 1e-17 * total:
+            total += term * factor / (1 - factor)
+            break
+    return min(0.0, first + math.log(total))
+
+
+def needed(risk: float, delta: float) -> int:
+    """Good documents, none rejected, that a cutoff takes at the least."""
+    return math.ceil(math.log(delta) / math.log1p(-risk))
 
 
 def bound_holds(rejected: int, n: int, risk: float, delta: float) -> bool:
@@ -167,7 +193,9 @@ def cutoffs(holdout: DataFrame, stratum: str, m: str, alpha: float = ALPHA, delt
 
     ``holdout`` has the good labelled documents that pass the base rule.
     """
-    named = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), place(s).alias("at")) for r, s in shares(m).items()]))
+    parts = shares(m)
+    parts[ANY] = F.greatest(*[v / SCALES[r] for r, v in parts.items()])
+    named = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), place(F.least(F.lit(1.0), s)).alias("at")) for r, s in parts.items()]))
     counts = holdout.select(F.col(stratum).alias("stratum"), named.alias("x")).groupBy("stratum", "x.rule", "x.at").agg(F.count(F.lit(1)).alias("n"))
     counts = stored(counts, "quality-counts")
     strata = max(1, counts.select("stratum").distinct().count())
@@ -175,12 +203,16 @@ def cutoffs(holdout: DataFrame, stratum: str, m: str, alpha: float = ALPHA, delt
 
     def decide(group: pd.DataFrame) -> pd.DataFrame:
         out = []
+        n = int(group.loc[group["rule"] == ANY, "n"].sum())
+        alone = n >= needed(risk, each_delta)
         for rule, part in group.groupby("rule", sort=True):
+            if (rule == ANY) == alone:
+                continue
             at = np.zeros(GRID + 1, dtype=np.int64)
             np.add.at(at, part["at"].to_numpy(), part["n"].to_numpy())
-            c = choose(at, int(at.sum()), risk, each_delta)
+            c = choose(at, n, risk, each_delta) if alone else choose(at, n, alpha, delta / strata)
             if c is not None:
-                out.append((group["stratum"].iloc[0], rule, c / GRID))
+                out += [(group["stratum"].iloc[0], r, c / GRID * (1 if alone else SCALES[r])) for r in ([rule] if alone else RULES)]
         return pd.DataFrame(out, columns=["stratum", "rule", "cutoff"])
 
     return counts.groupBy("stratum").applyInPandas(decide, "stratum string, rule string, cutoff double")
@@ -193,13 +225,12 @@ def wide_cutoffs(holdout: DataFrame, stratum: str, m: str, **risk) -> DataFrame:
     return stored(wide, "quality-cutoffs")
 
 
-def judge(rows: DataFrame, wide: DataFrame, stratum: str, m: str) -> DataFrame:
-    """The rows with ``base_failed``, ``kept`` and ``broken`` (names of the rules broken)."""
-    s = own_name(rows, "stratum")
-    rows = rows.join(wide.withColumnRenamed("stratum", s), F.col(stratum).eqNullSafe(F.col(s)), "left")
-    broken = F.array_compact(F.array(*[F.when(v > F.col(f"cut_{r}"), F.lit(r)) for r, v in shares(m).items()]))
-    rows = rows.withColumn("base_failed", base_failed(m)).withColumn("broken", broken)
-    return rows.withColumn("kept", ~F.col("base_failed") & (F.size("broken") == 0)).drop(s, *(f"cut_{r}" for r in RULES))
+def judge(rows: DataFrame, wide: DataFrame, stratum: str, m: str) -> tuple[DataFrame, Column]:
+    """The rows with their stratum's cutoffs under names of their own, and the array of the
+    names of the rules that a row breaks."""
+    own = {c: own_name(rows, c) for c in wide.columns}
+    rows = rows.join(wide.select(*[F.col(c).alias(n) for c, n in own.items()]), F.col(f"`{stratum}`").eqNullSafe(F.col(own["stratum"])), "left")
+    return rows, F.array_compact(F.array(*[F.when(v > F.col(own[f"cut_{r}"]), F.lit(r)) for r, v in shares(m).items()]))
 
 
 def holdout_of(rows: DataFrame, labels: DataFrame, m: str) -> DataFrame:
@@ -212,8 +243,9 @@ def quality(docs: DataFrame, labels: DataFrame, **risk) -> DataFrame:
     """doc_id, the base measures, base_failed, kept and broken of every document."""
     rows = stored(measured(docs.select("doc_id", "lang", "text"), keep=["doc_id", "lang"]), "quality-measures")
     wide = wide_cutoffs(holdout_of(rows, labels, "__m"), "lang", "__m", **risk)
-    out = judge(rows, wide, "lang", "__m")
-    return out.select("doc_id", *[F.col(f"__m.{n}").alias(n) for n in BASE], "base_failed", "kept", "broken")
+    out, broken = judge(rows, wide, "lang", "__m")
+    failed = base_failed("__m")
+    return out.select("doc_id", *[F.col(f"__m.{n}").alias(n) for n in BASE], failed.alias("base_failed"), (~failed & (F.size(broken) == 0)).alias("kept"), broken.alias("broken"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, **risk) -> DataFrame:
@@ -226,5 +258,5 @@ def keep_good(docs: DataFrame, labels: DataFrame, **risk) -> DataFrame:
     rows = stored(measured(marked, keep=["doc_id", "lang"]), "quality-measures")
     wide = wide_cutoffs(holdout_of(rows, labels, "__m"), "lang", "__m", **risk)
     m = own_name(docs, "m")
-    columns = docs.columns
-    return judge(measured(docs), wide, "lang", m).where("kept").select(*columns)
+    out, broken = judge(measured(docs), wide, "lang", m)
+    return out.where(~base_failed(m) & (F.size(broken) == 0)).select(*[F.col(f"`{c}`") for c in docs.columns])
