@@ -2,37 +2,44 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch
 
 
+def scrambled(x: Column) -> Column:
+    """Another name for each id, so that the order of names is not that of ids (one to one)."""
+    x = x.bitwiseXOR(F.shiftleft(x, 13))
+    x = x.bitwiseXOR(F.shiftrightunsigned(x, 7))
+    return x.bitwiseXOR(F.shiftleft(x, 17))
+
+
 def components(links: DataFrame, space: Scratch) -> DataFrame:
     """(id, component) of every id in links (a, b), any direction.
 
-    Each round links every node and its larger neighbours to the smallest neighbour, then
-    its smaller neighbours too (large and small star); stars remain.  Smallest neighbours
-    are summed up before the shuffle and written, so a hub's rows meet one row of another
-    table and are split over tasks like those of any skewed join.  A round's tables go as
-    soon as the next one's are written; rounds grow with the logarithm of the rows.
+    Each round every node joins the least of itself and its neighbours (by scrambled name,
+    so that lines shrink by a share, not by a node), and links are renamed and made
+    distinct; stars are done after one.  Least neighbours are summed up before the shuffle
+    and written, so a hub's links meet one row of a table and are split over tasks like
+    those of any skewed join.  Rounds grow with the logarithm of the rows.
     """
-    edges = space.write(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
-    before = None
-    while True:
+    edges = space.write(links.where("a <> b").select(scrambled(F.col("a")).alias("a"), scrambled(F.col("b")).alias("b")).distinct(), "links")
+    ids = space.write(links.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "links-ids")
+    joins: list[DataFrame] = []
+    while edges.take(1):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = space.write(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m")), "links-low")
-        large = space.write(both.join(low, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct(), "links-large")
-        least = space.write(large.groupBy("a").agg(F.min("b").alias("m")), "links-least")
-        small = large.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        new = space.write(small.unionByName(least.select("a", F.col("m").alias("b"))).distinct(), "links")
-        state = tuple(new.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
-        space.drop(edges, low, large, least)
+        joins.append(space.write(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("to")), "links-to"))
+        to = joins[-1]
+        renamed = edges.join(to, "a").select(F.col("to").alias("x"), "b").join(to.withColumnRenamed("a", "b"), "b").where("x <> to")
+        new = space.write(renamed.select(F.least("x", "to").alias("a"), F.greatest("x", "to").alias("b")).distinct(), "links")
+        space.drop(edges)
         edges = new
-        if state == before:
-            break
-        before = state
-    roots = edges.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct()
-    out = space.write(edges.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(roots), "components")
-    space.drop(edges)
+    at = ids.select("id", scrambled(F.col("id")).alias("at"))
+    for to in joins:
+        at = at.join(to.withColumnRenamed("a", "at"), "at", "left").select("id", F.coalesce("to", "at").alias("at"))
+    at = space.write(at, "links-at")
+    least = at.groupBy("at").agg(F.min("id").alias("component"))
+    out = space.write(at.join(least, "at").select("id", "component"), "components")
+    space.drop(edges, ids, at, *joins)
     return out

@@ -16,11 +16,12 @@ Every pair of a bucket ends in one class or is compared; no partner is left out:
 * a bucket's lead is its smallest member, one order for all buckets, so that a group of
   copies has few leads; each text is first aligned with the least of its leads;
 * then with its other leads, where the classes found so far still differ;
-* then, round by round, with ``GROWTH`` times as many further leads of each bucket, from its
-  small classes first, until the members that were no leads are of one class.
+* then the members of each bucket that holds several classes are compared in blocks, by
+  length and by counts of their words in ``BINS`` bins, both of which bound the distance
+  from below; what the bounds leave, of different classes, is aligned.
 
-A bucket of one class costs n pairs, one of n texts that are all apart n squared; pairs
-whose lengths differ by more than the band allows are left out before any text is read.
+So a bucket of one class costs n pairs; one of n texts that are all apart costs n squared
+comparisons of small counts inside its blocks, and few rows leave them.
 
 Defined results: a null text has no words; texts of equal words are one class; texts of
 fewer than K words are linked only to equals; rows of one id are one document, linked by
@@ -36,17 +37,16 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .common import Scratch, own_name
 from .graph import components
 
 K, L, SKETCHES = 5, 2, 96
 SIMILARITY = 0.8
-#: Leads of a bucket in a round, over those of the round before.
-GROWTH = 16
 #: Members of a bucket that meet one copy of a lead's text; larger buckets are dealt over cells.
 CELL = 256
+#: Members of a block of a bucket, and bins of word counts.
+MEMBERS, BINS = 2048, 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint64) | np.uint64(1)
 #: Numbers in a block of hashes.
 BLOCK = 1 << 18
@@ -111,6 +111,32 @@ def sketches(ids: np.ndarray) -> list[int]:
     return s.view(np.int64).tolist()
 
 
+def signature(ids: np.ndarray) -> bytes:
+    """How many words fall in each bin, 255 at most, which keeps the bound below valid."""
+    return np.minimum(np.bincount((ids % np.uint64(BINS)).astype(np.int64), minlength=BINS), 255).astype(np.uint8).tobytes()
+
+
+def near_pairs(ids: np.ndarray, groups: np.ndarray, sizes: np.ndarray, signs: np.ndarray, side: np.ndarray | None = None) -> tuple[list[int], list[int]]:
+    """Pairs of members of different groups whose lengths and word counts allow the band;
+    with ``side`` (False or True) only pairs across the sides."""
+    total = signs.sum(axis=1, dtype=np.int64)
+    limit = lambda x, y: np.floor(np.maximum(x, y) * (1 - SIMILARITY) + 1e-9)
+    names, dense = np.unique(groups, return_inverse=True)
+    largest = np.bincount(dense).argmax()
+    a, b = [], []
+    for i in np.flatnonzero(dense != largest):  # pairs inside the largest group need no look
+        fits = (dense != dense[i]) & (np.abs(sizes - sizes[i]) <= limit(sizes, sizes[i]))
+        fits &= (dense == largest) | (np.arange(len(ids)) > i)
+        if side is not None:
+            fits &= side != side[i]
+        at = np.flatnonzero(fits)
+        common = np.minimum(signs[at], signs[i]).sum(axis=1, dtype=np.int64)
+        at = at[np.maximum(total[i], total[at]) - common <= limit(sizes[at], sizes[i])]
+        a += [int(min(ids[i], x)) for x in ids[at]]
+        b += [int(max(ids[i], x)) for x in ids[at]]
+    return a, b
+
+
 def edit_distance(a: np.ndarray, b: np.ndarray, limit: int) -> int | None:
     """Edit distance in words if at most ``limit``; furthest places per diagonal of the band,
     all diagonals at once."""
@@ -196,17 +222,18 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
 
         for batch in slices(batches):
             words = [(t or "").encode().split() for t in batch.column(text).to_pylist()]
-            found = [sketches(_ids(w)) for w in words]
+            ids = [_ids(w) for w in words]
+            found, counts = [sketches(x) for x in ids], pa.array([signature(x) for x in ids], pa.binary())
             sums = pa.array([hashlib.sha1(b" ".join(w)).digest() for w in words], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(row), sums, pa.array([len(w) for w in words], pa.int32()), pa.array(found, pa.list_(pa.int64()))], ["row", "sum", "size", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column(row), sums, pa.array([len(w) for w in words], pa.int32()), counts, pa.array(found, pa.list_(pa.int64()))], ["row", "sum", "size", "counts", "sketch"])
 
-    coded = space.write(docs.select(row, text).mapInArrow(read, "row long, sum binary, size int, sketch array<long>"), "omh-sketches")
+    coded = space.write(docs.select(row, text).mapInArrow(read, "row long, sum binary, size int, counts binary, sketch array<long>"), "omh-sketches")
     firsts = space.write(coded.groupBy("sum").agg(F.min("row").alias("first")), "omh-firsts")
     mine = firsts.select(F.col("first").alias("row"), F.col("sum").alias("own"))
     one = coded.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "size", F.explode("sketch").alias("key"))
     buckets = one.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("first").alias("other")).where("n > 1")
     shared = space.write(one.join(buckets, "key").select("key", "first", "size", "other"), "omh-buckets")
-    sums = space.write(coded.select("row", "sum"), "omh-sums")
+    sums = space.write(coded.select("row", "sum", "counts"), "omh-sums")
     space.drop(coded)
     named = docs.select(F.col(row).alias("first"), F.coalesce(text, F.lit("")).alias("x"))
     texts = space.write(named.join(shared.select("first").distinct(), "first", "left_semi"), "omh-texts")
@@ -245,42 +272,35 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     next_ = components(more.unionByName(linked(found)), space)
     space.drop(links, found, more, best, rest)
     found = next_
-    tried = to_leads
-
-    live = space.write(shared.select("key", "first", "size", (F.col("first") == F.col("other")).alias("led")), "omh-live")
-    space.drop(shared)
-    leads = 1
-    while True:
-        leads *= GROWTH
-        with_class = grouped(live, found, "first")
-        counts = with_class.where("not led").groupBy("key", "first_class").agg(F.count(F.lit(1)).alias("in_class"))
-        per_class = space.write(counts, "omh-classes")
-        apart = per_class.groupBy("key").agg(F.count(F.lit(1)).alias("apart")).where("apart > 1").select("key")
-        still = space.write(with_class.join(apart, "key"), "omh-live")
-        space.drop(live)
-        live = still
-        if not live.take(1):
-            space.drop(live, per_class, tried)
-            break
-        free = live.where("not led").join(per_class, ["key", "first_class"]).withColumn("cell", F.pmod(F.xxhash64("first"), F.lit(CELL)))
-        for of in (("key", "cell"), ("key",)):  # hot buckets are cut down cell by cell first
-            order = Window.partitionBy(*of).orderBy("in_class", F.xxhash64("first"), "first")
-            free = free.withColumn("at", F.row_number().over(order)).where(F.col("at") <= leads)
-        new = space.write(free.select("key", F.col("first").alias("other"), F.col("size").alias("other_size"), F.col("first_class").alias("other_class")), "omh-leads")
-        pairs = live.join(new, "key").where(near & (F.col("first_class") != F.col("other_class")))
-        pairs = space.write(pairs.select("first", "other").distinct().join(tried, ["first", "other"], "left_anti"), "omh-pairs")
-        links = aligned(pairs)
-        next_ = components(links.unionByName(linked(found)), space)
-        now = new.select("key", F.col("other").alias("first"), F.lit(True).alias("now"))
-        marked = live.drop("first_class").join(now, ["key", "first"], "left").withColumn("led", F.col("led") | F.coalesce("now", F.lit(False))).drop("now")
-        marked = space.write(marked, "omh-live")
-        seen = space.write(tried.unionByName(pairs), "omh-tried")
-        space.drop(live, per_class, new, pairs, links, found, tried)
-        live, found, tried = marked, next_, seen
 
+    live = grouped(shared.select("key", "first", "size"), found, "first")
+    per_class = live.groupBy("key", "first_class").agg(F.count(F.lit(1)).alias("n"))
+    apart = per_class.groupBy("key").agg(F.count(F.lit(1)).alias("classes"), F.ceil(F.sum("n") / MEMBERS).cast("int").alias("blocks")).where("classes > 1").drop("classes")
+    of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts")
+    live = live.join(apart, "key").join(of, "first")
+    own = F.pmod(F.xxhash64("first"), F.col("blocks")).cast("int")
+    every = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    dealt = live.withColumn("own", own).withColumn("other", every).withColumn("low", F.least("own", "other")).withColumn("high", F.greatest("own", "other"))
+
+    def compare(group: pa.Table) -> pa.Table:
+        group = group.combine_chunks()
+        ids, own_, low, high = (group.column(c).to_numpy() for c in ("first", "own", "low", "high"))
+        signs = np.frombuffer(b"".join(group.column("counts").to_pylist()), np.uint8).reshape(len(ids), BINS)
+        side = own_ == high if low[0] != high[0] else None
+        a_, b_ = near_pairs(ids, group.column("first_class").to_numpy(), group.column("size").to_numpy(), signs, side)
+        return pa.table({"other": pa.array(a_, pa.int64()), "first": pa.array(b_, pa.int64())})
+
+    left = dealt.select("key", "low", "high", "own", "first", "first_class", "size", "counts").groupBy("key", "low", "high").applyInArrow(compare, "other long, first long")
+    left = left.distinct().join(to_leads, ["first", "other"], "left_anti")
+    left = space.write(left.select("first", "other"), "omh-rest")
+    space.drop(to_leads)
+    last = aligned(left)
+    next_ = components(last.unionByName(linked(found)), space)
+    space.drop(shared, left, last, found)
+    found = next_
     space.drop(texts)
     reps = grouped(firsts, found, "first").select("sum", F.col("first_class").alias("class"))
-    return sums.join(reps, "sum").select(F.col("row").alias(row), "class")
+    return sums.select("row", "sum").join(reps, "sum").select(F.col("row").alias(row), "class")
 
 
 def near_copies(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
