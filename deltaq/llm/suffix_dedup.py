@@ -3,6 +3,8 @@
 Every window of ``WIDTH`` bytes has a minimiser, the least hash of its ``GRAM``-byte grams;
 equal windows have equal minimisers.  The work goes from cheap to dear:
 
+0. of equal texts only the smallest document's is looked through: all windows of the others
+   are removed, since it has them too.
 1. documents are dealt over chunks by content; a chunk's distinct minimisers travel as
    sorted runs of 8 bytes each to buckets of the hash range, where those of two or more
    documents (or chunks) are found and named to their chunks.  A minimiser that every
@@ -30,6 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,7 +40,7 @@ from .common import Scratch
 
 WIDTH, GRAM = 50, 16
 #: Bytes of text in a chunk, of minimisers in a bucket, of pieces in a shard.
-CHUNK_BYTES, BUCKET_BYTES, SHARD_BYTES = 4 << 20, 4 << 20, 1 << 20
+CHUNK_BYTES, BUCKET_BYTES, SHARD_BYTES = 4 << 20, 4 << 20, 2 << 20
 #: A minimiser with more bytes of different pieces is dealt by whole windows.
 HOT_BYTES = 1 << 20
 #: Bytes hashed at once.
@@ -322,10 +325,12 @@ def runs(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
     return tuple(np.concatenate(c) for c in zip(*out))
 
 
-def _rows(group: pa.Table) -> tuple[list[int], list[bytes]]:
-    """The documents of a chunk in one order at every reading: by id, then text."""
-    both = sorted((d, (t or "").encode()) for d, t in zip(group.column("doc").to_pylist(), group.column("text").to_pylist()) if d is not None)
-    return [d for d, _ in both], [t for _, t in both]
+def _rows(group: pa.Table, firsts: pa.Table) -> tuple[list[int], list[bytes]]:
+    """The documents of a chunk that are the first of their text, in one order at every
+    reading: by id, then text."""
+    known = {(d, s) for d, s in zip(firsts.column("doc").to_pylist(), firsts.column("sum").to_pylist()) if s is not None}
+    both = {(d, (t or "").encode()) for d, t, s in zip(*(group.column(c).to_pylist() for c in ("doc", "text", "sum"))) if (d, s) in known}
+    return [d for d, _ in sorted(both)], [t for _, t in sorted(both)]
 
 
 def _blob(keys: np.ndarray) -> bytes:
@@ -333,15 +338,22 @@ def _blob(keys: np.ndarray) -> bytes:
 
 
 def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
-    """The documents by chunk (chunk, doc, text), and the removed windows' spans
-    (chunk, place of the document in the chunk, start, end)."""
+    """The documents by chunk (chunk, doc, text, sum), and by chunk which of them are the first
+    of their text (doc, sum) and the removed windows' spans (place of the document among
+    the chunk's first ones, a, b)."""
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     chunks, buckets = max(1, -(-total // CHUNK_BYTES)), max(1, total // 2 // BUCKET_BYTES)
-    chunked = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).alias("chunk"), F.col("doc_id").alias("doc"), "text")
-
-    def send(key: tuple, group: pa.Table) -> pa.Table:
+    chunk = F.pmod(F.xxhash64("doc", "sum"), F.lit(chunks)).alias("chunk")
+    named_docs = docs.select(F.col("doc_id").alias("doc"), "text", F.unhex(F.md5(F.coalesce("text", F.lit("")))).alias("sum"))
+    chunked = named_docs.select(chunk, "doc", "text", "sum")
+    least = named_docs.where("doc is not null").groupBy("sum").agg(F.min("doc").alias("doc"))
+    firsts = space.write(least.select(chunk, "doc", "sum"), "suffix-firsts")
+    nothing = {"chunk": "long", "doc": "long", "sum": "binary", "keys": "binary", "place": "long", "a": "long", "b": "long"}
+    side = lambda df: df.select(*[F.col(c) if c in df.columns else F.lit(None).cast(t).alias(c) for c, t in nothing.items()])
+
+    def send(key: tuple, group: pa.Table, given: pa.Table) -> pa.Table:
         """A chunk's minimisers by bucket; those of two documents of the chunk come first."""
-        of_doc, texts = _rows(group)
+        of_doc, texts = _rows(group, given)
         of, m, _, _ = runs(texts)
         order = np.lexsort((np.array(of_doc, np.int64)[of] if len(of) else of, m))
         m, doc = m[order], np.array(of_doc, np.int64)[of[order]] if len(of) else of
@@ -357,7 +369,7 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
             "once": pa.array([_blob(k[~t]) for k, t in parts], pa.binary()), "twice": pa.array([_blob(k[t]) for k, t in parts], pa.binary()),
         })
 
-    sent = chunked.groupBy("chunk").applyInArrow(send, "chunk long, bucket long, once binary, twice binary")
+    sent = chunked.groupBy("chunk").cogroup(firsts.groupBy("chunk")).applyInArrow(send, "chunk long, bucket long, once binary, twice binary")
 
     def meet(group: pa.Table) -> pa.Table:
         """The minimisers of several documents, back to each chunk that has them."""
@@ -373,8 +385,8 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
 
     def cut(key: tuple, group: pa.Table, wanted: pa.Table) -> pa.Table:
         """The pieces of a chunk's windows whose minimiser is common."""
-        of_doc, texts = _rows(group)
-        keys = np.unique(np.frombuffer(b"".join(wanted.column("keys").to_pylist()), "<u8"))
+        of_doc, texts = _rows(group, wanted)
+        keys = np.unique(np.frombuffer(b"".join(wanted.column("keys").drop_null().to_pylist()), "<u8"))
         of, m, a, b = runs(texts) if len(keys) else runs([])
         hit = np.isin(m, keys)
         of, m, a, b = of[hit].tolist(), m[hit].view(np.int64), a[hit], b[hit]
@@ -382,29 +394,30 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
         return pa.table({
             "chunk": pa.array([key[0].as_py() if key[0] is not None else None] * len(of), pa.int64()), "place": pa.array(of, pa.int64()),
             "doc": pa.array([of_doc[i] for i in of], pa.int64()), "key": pa.array(m, pa.int64()), "start": pa.array(a, pa.int64()),
-            "n": pa.array(b - a, pa.int64()), "sum": pa.array([hashlib.md5(p).digest() for p in pieces], pa.binary()), "piece": pa.array(pieces, pa.binary()),
+            "n": pa.array(b - a, pa.int64()), "sum": pa.array([int.from_bytes(hashlib.md5(p).digest()[:8], "little", signed=True) for p in pieces], pa.int64()), "piece": pa.array(pieces, pa.binary()),
         })
 
-    schema = "chunk long, place long, doc long, key long, start long, n long, sum binary, piece binary"
-    pieces = space.write(chunked.groupBy("chunk").cogroup(named.groupBy("chunk")).applyInArrow(cut, schema), "suffix-pieces")
+    schema = "chunk long, place long, doc long, key long, start long, n long, sum long, piece binary"
+    pieces = space.write(chunked.groupBy("chunk").cogroup(side(named).unionByName(side(firsts)).groupBy("chunk")).applyInArrow(cut, schema), "suffix-pieces")
     space.drop(named)
     single = space.write(pieces.groupBy("key", "sum", "piece").agg(F.min("doc").alias("doc"), F.max("doc").alias("top")), "suffix-single")
-    seen = space.write(pieces.drop("piece"), "suffix-seen")
-    space.drop(pieces)
     by_key = single.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min("doc").alias("low"), F.max("top").alias("high"), F.sum(F.octet_length("piece")).alias("size"))
     shared = space.write(by_key.where("low < high"), "suffix-shared")
     alone = single.join(shared.where("k = 1").select("key"), "key", "left_semi")
-    owned_alone = alone.select("key", "sum", F.lit(0).cast("long").alias("at"), F.col("doc").alias("owner"))
+    owned_alone = alone.select("key", "sum", F.array(F.lit(0).cast("long")).alias("at"), F.array("doc").alias("owner"))
     many = shared.where((F.col("k") > 1) & (F.col("size") <= HOT_BYTES))
     hot = shared.where((F.col("k") > 1) & (F.col("size") > HOT_BYTES))
     shards = max(1, (many.agg(F.sum("size")).first()[0] or 0) // SHARD_BYTES)
 
     def sort_shard(group: pa.Table) -> pa.Table:
         piece, at, owner = owners(group.column("piece").to_pylist(), group.column("doc").to_pylist())
-        part = group.select(["key", "sum"]).take(pa.array(piece))
-        return part.append_column("at", pa.array(at, pa.int64())).append_column("owner", pa.array(owner, pa.int64()))
+        border = pa.array(np.searchsorted(piece, np.arange(group.num_rows + 1)), pa.int32())
+        part = group.select(["key", "sum"])
+        for name, values in (("at", at), ("owner", owner)):
+            part = part.append_column(name, pa.ListArray.from_arrays(border, pa.array(values, pa.int64())))
+        return part
 
-    runs_of = "key long, sum binary, at long, owner long"
+    runs_of = "key long, sum long, at array<long>, owner array<long>"
     to_sort = single.join(many.select("key"), "key", "left_semi").select("key", "sum", "piece", "doc", F.pmod(F.xxhash64("key"), F.lit(shards)).alias("shard"))
     owned_many = to_sort.groupBy("shard").applyInArrow(sort_shard, runs_of)
     owned = owned_alone.unionByName(owned_many)
@@ -412,24 +425,24 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
         owned = owned.unionByName(_by_window(single.join(hot.select("key"), "key", "left_semi")))
     owned = space.write(owned, "suffix-owners")
     space.drop(single, shared)
-    late = owned.groupBy("key", "sum").agg(F.array_sort(F.collect_list(F.struct("at", "owner"))).alias("runs"))
-    late = space.write(late, "suffix-runs")
-    found = seen.join(late, ["key", "sum"])
-    each = found.select("chunk", "place", "doc", "start", "n", F.posexplode("runs").alias("i", "r"), "runs")
-    end = F.coalesce(F.try_element_at("runs", F.col("i") + 2)["at"], F.col("n"))
-    gone = each.where(F.col("r.owner") < F.col("doc"))
-    spans = space.write(gone.select("chunk", "place", (F.col("start") + F.col("r.at")).alias("a"), (F.col("start") + end + (WIDTH - 1)).alias("b")), "suffix-spans")
-    space.drop(owned, late, seen)
+    found = pieces.select("chunk", "place", "doc", "start", "n", "key", "sum").join(owned, ["key", "sum"]).where(F.exists("owner", lambda o: o < F.col("doc")))
+    ends = F.concat(F.slice("at", F.lit(2), F.greatest(F.lit(0), F.size("at") - 1)), F.array("n"))
+    each = found.select("chunk", "place", "doc", "start", F.explode_outer(F.arrays_zip("at", ends.alias("end"), "owner")).alias("r")).where("r.owner < doc")
+    spans = space.write(each.select("chunk", "place", (F.col("start") + F.col("r.at")).alias("a"), (F.col("start") + F.col("r.end") + (WIDTH - 1)).alias("b")), "suffix-spans")
+    space.drop(owned, pieces)
+    spans = side(spans).unionByName(side(firsts))
     return chunked, spans
 
 
 def _by_window(pieces: DataFrame) -> DataFrame:
-    """(key, sum, at, owner) of hot minimisers' pieces, one group for each different window."""
+    """(key, sum, at, owner) of hot minimisers' pieces, one group for each different window;
+    at and owner are arrays with a place for every window of the piece."""
     at = F.explode(F.sequence(F.lit(0).cast("long"), F.octet_length("piece").cast("long") - WIDTH)).alias("at")
     windows = pieces.select("key", "sum", "doc", "piece", at).withColumn("w", F.substring("piece", F.col("at").cast("int") + 1, F.lit(WIDTH)))
     windows = windows.select("key", "sum", "doc", "at", "w")
     least = windows.groupBy("w").agg(F.min("doc").alias("owner"))
-    return windows.join(least, "w").select("key", "sum", "at", "owner")
+    owned = windows.join(least, "w").groupBy("key", "sum").agg(F.array_sort(F.collect_list(F.struct("at", "owner"))).alias("runs"))
+    return owned.select("key", "sum", F.col("runs.at").alias("at"), F.col("runs.owner").alias("owner"))
 
 
 def merged(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
@@ -447,24 +460,27 @@ def digests(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
     chunked, spans = removed(docs.select("doc_id", "text"), space)
 
     def each(group: pa.Table, cut: pa.Table) -> pa.Table:
-        of_doc, texts = _rows(group)
+        of_doc, texts = _rows(group, cut)
+        cut = cut.filter(pc.is_valid(cut.column("place")))
         place = cut.column("place").to_numpy()
         order = np.argsort(place, kind="stable")
         place, a, b = place[order], cut.column("a").to_numpy()[order], cut.column("b").to_numpy()[order]
         border = np.searchsorted(place, np.arange(len(texts) + 1))
+        spans_of = {(d, t): (border[i], border[i + 1]) for i, (d, t) in enumerate(zip(of_doc, texts))}
         out = []
-        for i, data in enumerate(texts):
-            x, y = border[i], border[i + 1]
-            gone, kept, at = (merged(a[x:y], b[x:y]) if y > x else []), [], 0
+        for d, t in zip(group.column("doc").to_pylist(), group.column("text").to_pylist()):
+            data = (t or "").encode()
+            if (d, data) in spans_of:
+                x, y = spans_of[d, data]
+                gone = merged(a[x:y], b[x:y]) if y > x else []
+            else:  # the text of a smaller document, or no doc_id
+                gone = [(0, len(data))] if d is not None and len(data) >= WIDTH else []
+            kept, at = [], 0
             for p, q in gone:
                 kept.append(data[at:p])
                 at = q
             rest = b"".join([*kept, data[at:]])
-            out.append((of_doc[i], len(data), len(data) - len(rest), len(gone), hashlib.sha256(rest).hexdigest()))
-        for d, t in zip(group.column("doc").to_pylist(), group.column("text").to_pylist()):
-            if d is None:
-                data = (t or "").encode()
-                out.append((None, len(data), 0, 0, hashlib.sha256(data).hexdigest()))
+            out.append((d, len(data), len(data) - len(rest), len(gone), hashlib.sha256(rest).hexdigest()))
         cols = list(zip(*out)) or [[]] * 5
         return pa.table({c: pa.array(v, pa.string() if c == "kept_sha256" else pa.int64()) for c, v in zip(("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"), cols)})
 
