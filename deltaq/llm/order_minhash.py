@@ -47,7 +47,7 @@ SIMILARITY = 0.8
 CELL = 256
 #: Members of a block of a bucket, and bins of word counts.
 MEMBERS, BINS = 2048, 256
-_MIX = np.random.RandomState(20240229).randint(1, 1 << 62, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint64) | np.uint64(1)
+_MIX = np.random.RandomState(20240229).randint(1, 1 << 32, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint32) | np.uint32(1)
 #: Numbers in a block of hashes.
 BLOCK = 1 << 18
 
@@ -90,20 +90,20 @@ def sketches(ids: np.ndarray) -> list[int]:
     h = labelled(ids)
     if not len(h):
         return []
-    base = h ^ (h >> np.uint64(31))
-    step = max(L, BLOCK // SKETCHES)
+    base = (h ^ (h >> np.uint64(31))).astype(np.uint32)
+    step, every = max(L, BLOCK // SKETCHES), np.arange(SKETCHES)
     places, values = [], []
     for at in range(0, len(h), step):
         v = base[at : at + step] * _MIX[0] + _MIX[1]
-        v ^= v >> np.uint64(33)
-        take = min(L, v.shape[1])
-        low = np.argpartition(v, take - 1, axis=1)[:, :take] if v.shape[1] > take else np.broadcast_to(np.arange(take), (SKETCHES, take))
-        places.append(low + at)
-        values.append(np.take_along_axis(v, low, axis=1))
-    place, value = np.concatenate(places, axis=1), np.concatenate(values, axis=1)
+        v ^= v >> np.uint32(15)
+        for _ in range(min(L, v.shape[1])):  # the least, then the least of the others
+            low = v.argmin(axis=1)
+            places.append(low + at)
+            values.append(v[every, low].astype(np.int64))
+            v[every, low] = 0xFFFFFFFF
+    place, value = np.stack(places, axis=1), np.stack(values, axis=1)
     if place.shape[1] > L:
-        low = np.argpartition(value, L - 1, axis=1)[:, :L]
-        place = np.take_along_axis(place, low, axis=1)
+        place = np.take_along_axis(place, np.argsort(value, axis=1, kind="stable")[:, :L], axis=1)
     kept = h[np.sort(place, axis=1)]
     s = np.arange(1, SKETCHES + 1, dtype=np.uint64)
     for i in range(kept.shape[1]):
