@@ -11,8 +11,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Deltas of up to this many rows are broadcast when a file is patched (28 bytes a row).
-BROADCAST_ROWS = 4_000_000
+#: Deltas of up to this many rows are broadcast when a file is patched: a key of 20 bytes is
+#: about 100 bytes in a join's hash table, so a broadcast takes 100 MB at the most.
+BROADCAST_ROWS = 1_000_000
 
 
 def diff(source: DataFrame, target: DataFrame) -> DataFrame:
@@ -69,15 +70,25 @@ def contract(first: DataFrame, second: DataFrame, mode: str = "cancel") -> DataF
 def contract_all(deltas: list[DataFrame], mode: str = "cancel") -> DataFrame:
     """The whole chain in one aggregation.  ``cancel`` needs minimal deltas (all but the
     last when it stands for a reduced query)."""
-    tagged = [d.select("rec_key", "sign", F.lit(i).alias("at")) for i, d in enumerate(deltas)]
+    more = ["payload"] if all("payload" in d.columns for d in deltas) else []
+    kept = [F.first(c).alias(c) for c in more]
+    tagged = [d.select("rec_key", "sign", F.lit(i).alias("at"), *more) for i, d in enumerate(deltas)]
     rows = tagged[0]
     for d in tagged[1:]:
         rows = rows.unionByName(d)
     if mode == "last_writer":
-        return rows.groupBy("rec_key").agg(F.max_by("sign", "at").alias("sign"))
+        return rows.groupBy("rec_key").agg(F.max_by("sign", "at").alias("sign"), *kept)
     if mode != "cancel":
         raise ValueError(f"unknown contraction mode {mode}")
-    return rows.groupBy("rec_key").agg(F.sum("sign").alias("s")).where("s <> 0").select("rec_key", F.signum("s").cast("int").alias("sign"))
+    return rows.groupBy("rec_key").agg(F.sum("sign").alias("s"), *kept).where("s <> 0").select("rec_key", F.signum("s").cast("int").alias("sign"), *more)
+
+
+def check_chain(edges: list[tuple[str, str]]) -> tuple[str, str]:
+    """Source and target of a chain of deltas; an error unless each starts where the one before ends."""
+    for (_, end), (start, _) in zip(edges, edges[1:]):
+        if end != start:
+            raise ValueError(f"a delta from {start} cannot follow one that ends at {end}")
+    return edges[0][0], edges[-1][1]
 
 
 def multiset(delta: DataFrame) -> DataFrame:
@@ -118,9 +129,11 @@ def finish_threshold(rows: DataFrame, k: int, t: int) -> DataFrame:
     return rows.where(F.col("mult") >= need).select("rec_key", "sign")
 
 
-def filtered(rows: DataFrame, predicate: Column) -> DataFrame:
-    """A filter applied to a file or a delta with payloads; it commutes with patching."""
-    return rows.where(predicate)
+def filtered(file: DataFrame, delta: DataFrame, predicate: Column) -> DataFrame:
+    """A filter on the patched file, applied to file and delta before they meet: what it
+    drops of the file needs no anti join, and what it drops of the delta no shuffle."""
+    kept = file.where(predicate).join(delta.where(predicate).select("rec_key"), "rec_key", "left_anti")
+    return kept.unionByName(delta.where(predicate).where("sign > 0").select(*file.columns))
 
 
 def delta_aggregate(file: DataFrame, delta: DataFrame, **sums: Column) -> DataFrame:

@@ -22,12 +22,12 @@ def union(files: list[DataFrame]) -> DataFrame:
     return _all(files).select("rec_key").distinct()
 
 
-def intersect(files: list[DataFrame], algo: str = "count") -> DataFrame:
+def intersect(files: list[DataFrame], algo: str = "count", n_keys: int | None = None) -> DataFrame:
     """``count``: one shuffle; ``semi``: a chain of semi joins; ``adaptive``: galloping probes."""
     if algo == "semi":
         return reduce(lambda a, b: a.join(b, "rec_key", "left_semi"), (f.select("rec_key") for f in files))
     if algo == "adaptive":
-        return _by_bucket(files, len(files))
+        return _by_bucket(files, len(files), n_keys)
     return threshold(files, len(files))
 
 
@@ -79,38 +79,47 @@ def intersect_sorted(runs: list[list[bytes]]) -> list[bytes]:
 
 
 def threshold_sorted(runs: list[list[bytes]], t: int) -> list[bytes]:
-    """Keys in t runs or more.  A heap holds the heads of the runs; the t-th smallest head
-    bounds the next answer from below, and runs behind it gallop there."""
-    heap = [(r[0], i, 0) for i, r in enumerate(runs) if r]
+    """Keys in t runs or more.  A key of t runs is in one of any k - t + 1 of them, so a heap
+    holds the heads of the k - t + 1 shortest; its least key is the next candidate, and the
+    other t - 1 runs gallop to it as long as it can still reach t."""
+    runs = sorted(runs, key=len)
+    heads = len(runs) - t + 1
+    heap = [(r[0], i, 0) for i, r in enumerate(runs[:heads]) if r]
     heapq.heapify(heap)
+    rest, at = runs[heads:], [0] * (t - 1)
     out = []
-    while len(heap) >= t:
-        low = [heapq.heappop(heap) for _ in range(t)]
-        bound = low[-1][0]
-        while heap and heap[0][0] == bound:
-            low.append(heapq.heappop(heap))
-        if low[0][0] == bound:
-            out.append(bound)
-            moves = [(i, a + 1) for _, i, a in low]
-        else:
-            moves = [(i, gallop(runs[i], bound, a)) for _, i, a in low]
-        for i, a in moves:
-            if a < len(runs[i]):
-                heapq.heappush(heap, (runs[i][a], i, a))
+    while heap:
+        key, found = heap[0][0], 0
+        while heap and heap[0][0] == key:
+            _, i, a = heap[0]
+            found += 1
+            if a + 1 < len(runs[i]):
+                heapq.heapreplace(heap, (runs[i][a + 1], i, a + 1))
+            else:
+                heapq.heappop(heap)
+        for j, run in enumerate(rest):
+            if found + len(rest) - j < t:
+                break
+            at[j] = gallop(run, key, at[j])
+            found += at[j] < len(run) and run[at[j]] == key
+        if found >= t:
+            out.append(key)
     return out
 
 
-def threshold_adaptive(files: list[DataFrame], t: int) -> DataFrame:
+def threshold_adaptive(files: list[DataFrame], t: int, n_keys: int | None = None) -> DataFrame:
     """The galloping heap baseline, per hash bucket of the keys."""
-    return _by_bucket(files, t)
+    return _by_bucket(files, t, n_keys)
 
 
-#: Key buckets of the sorted-run kernels; a bucket holds 1/BUCKETS of the keys.
-BUCKETS = 256
+#: Keys that a bucket of the sorted-run kernels aims at, and buckets where sizes are unknown.
+BUCKET_KEYS, BUCKETS = 250_000, 256
 
 
-def _by_bucket(files: list[DataFrame], t: int) -> DataFrame:
+def _by_bucket(files: list[DataFrame], t: int, n_keys: int | None = None) -> DataFrame:
+    """``n_keys``: keys of all files together, from the catalog; buckets grow with it."""
     k = len(files)
+    buckets = BUCKETS if n_keys is None else max(1, -(-n_keys // BUCKET_KEYS))
 
     def merge(group: pa.Table) -> pa.Table:
         group = group.sort_by([("file", "ascending"), ("rec_key", "ascending")])
@@ -119,7 +128,7 @@ def _by_bucket(files: list[DataFrame], t: int) -> DataFrame:
         runs = [keys[a:b] for a, b in zip(ends, ends[1:])]
         return pa.table({"rec_key": pa.array(intersect_sorted(runs) if t == k else threshold_sorted(runs, t), pa.binary())})
 
-    rows = _all(files).withColumn("bucket", F.pmod(F.xxhash64("rec_key"), F.lit(BUCKETS)))
+    rows = _all(files).withColumn("bucket", F.pmod(F.xxhash64("rec_key"), F.lit(buckets)))
     return rows.groupBy("bucket").applyInArrow(merge, "rec_key binary")
 
 

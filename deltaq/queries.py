@@ -26,6 +26,11 @@ SHAPES = {
     "tree": W.sample_tree("orders"),
     "undo": W.line("orders", 4, 12, same=((4, 3), (8, 7))),
 }
+#: Histories with something to choose, or of another kind.
+TWO_ROOTS, BACKWARDS = W.two_roots("orders"), W.reversed_line("orders", 8)
+HOT = W.line_star("orders", 4, 12, hot=True)
+LONG = W.line_star("orders", 4, 100, percent=1)
+UNDO_TREE = W.line_star("orders", 4, 12, same=((4, 3), (6, 5)))
 
 
 def flat(rows: DataFrame, *more: str) -> DataFrame:
@@ -78,6 +83,28 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
     add("evolution_orders", lambda s, d: engine(s, d, SHAPES["linestar"]).evolution(list(SHAPES["linestar"].queried)),
         "select cast(n as int) as n_files, count(*) as n_records from (select " + " + ".join(f"cast({SHAPES['linestar'].present(f)} as int)" for f in SHAPES["linestar"].queried) + " as n from orders) where n > 0 group by n")
 
+    for shape in ("linestar", "undo", "star"):
+        h, files = SHAPES[shape], list(SHAPES[shape].queried)
+        add(f"intersect_{shape}_cr_pairs", lambda s, d, h=h, f=files: flat(engine(s, d, h).intersect(f, "cr_pairs")), in_at_least(h, len(files)))
+        add(f"union_{shape}_cr_pairs", lambda s, d, h=h, f=files: flat(engine(s, d, h).union(f, "cr_pairs")), in_at_least(h, 1))
+        add(f"threshold2_{shape}_cr_pairs", lambda s, d, h=h, f=files: flat(engine(s, d, h).threshold(f, 2, "cr_pairs")), in_at_least(h, 2))
+
+    # several full files, deltas read backwards, short cuts; hot rows; many deltas
+    for name, h in (("two_roots", TWO_ROOTS), ("hot", HOT), ("long", LONG)):
+        files, k = list(h.queried), len(h.queried)
+        add(f"{name}_intersect", lambda s, d, h=h, f=files: flat(engine(s, d, h).intersect(f)), in_at_least(h, k))
+        add(f"{name}_union", lambda s, d, h=h, f=files: flat(engine(s, d, h).union(f)), in_at_least(h, 1))
+        add(f"{name}_threshold2", lambda s, d, h=h, f=files: flat(engine(s, d, h).threshold(f, 2)), in_at_least(h, 2))
+    for name, h in (("two_roots", TWO_ROOTS), ("reversed", BACKWARDS), ("undo_tree", UNDO_TREE), ("long", LONG)):
+        text = " union all ".join(f"select *, '{f}' as file_id from orders where {h.present(f)}" for f in h.queried)
+        for p in ("pc", "tc"):
+            add(f"checkout_{name}_{p}", lambda s, d, h=h, p=p: flat(engine(s, d, h).checkout(list(h.queried), p), "file_id"), text)
+    add("two_roots_membership", lambda s, d: engine(s, d, TWO_ROOTS).evolution(list(TWO_ROOTS.queried)),
+        "select cast(n as int) as n_files, count(*) as n_records from (select " + " + ".join(f"cast({TWO_ROOTS.present(f)} as int)" for f in TWO_ROOTS.queried) + " as n from orders) where n > 0 group by n")
+    cheap = F.col("payload.o_totalprice") < 100_000
+    add("checkout_filtered_orders", lambda s, d: flat(engine(s, d, MULTI).checkout(list(MULTI.queried), "tc", cheap), "file_id"),
+        " union all ".join(f"select *, '{f}' as file_id from orders where o_totalprice < 100000 and {MULTI.present(f)}" for f in MULTI.queried))
+
     # the delta algebra
     h = SHAPES["line"]
     ends = [f for f in h.queried if f != "M"][:2]
@@ -163,6 +190,11 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
 
     add("conversation_all_prefixes_union", all_prefixes, "select distinct * from conversations where turn is not null")
     add("plan_costs", plan_costs)
+    add("access_tree_costs", access_tree_costs)
+    from . import surface
+
+    made.update(surface.QUERIES)
+    sql.update(surface.ORACLE)
     return made, sql
 
 
@@ -184,6 +216,14 @@ def _bitmap(s: SparkSession, d: str, h: W.History, t: int) -> DataFrame:
     return bitmap.decode(bitmap.combine(files, len(h.queried), t), numbered)
 
 
+def access_tree_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes and planned costs of every method, for each history with something to choose."""
+    rows = []
+    for name, h in (("two_roots", TWO_ROOTS), ("reversed", BACKWARDS), ("undo_tree", UNDO_TREE)):
+        rows += [(name, k, float(v)) for k, v in engine(spark, sf_dir, h).explain(list(h.queried)).items()]
+    return spark.createDataFrame(rows, "history string, measure string, cost double")
+
+
 def plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Planned cost of each order as chains grow (records touched, file of 3 million)."""
     rows = []

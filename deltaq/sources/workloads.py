@@ -36,11 +36,25 @@ class History:
     percent: int = 5
     #: edges that repeat the toggles of another
     same: tuple[tuple[int, int], ...] = ()
+    #: further files in full; edges that are stored from child to parent; further deltas
+    roots: tuple[str, ...] = ()
+    flipped: tuple[int, ...] = ()
+    extra: tuple[tuple[str, str], ...] = ()
+    #: ``hot``: only rows of the first tenth of hash values are toggled, in every edge
+    hot: bool = False
 
     def toggles(self, edge: int) -> str:
         e = dict(self.same).get(edge, edge)
         h = BASES[self.table][0]
-        return f"(({h} * {e + 1} + {7919 * e}) % 1009 < {round(10.09 * self.percent)})"
+        share = f"(({h} * {e + 1} + {7919 * e}) % 1009 < {round(10.09 * self.percent)})"
+        return f"({share} and {h} % 1009 < 101)" if self.hot else share
+
+    def stored_edges(self) -> dict[int, tuple[str, str]]:
+        """edge -> (source, target) as stored; further deltas come after the tree's."""
+        out = {e: (c, p) if e in self.flipped else (p, c) for c, (p, e) in self.up.items()}
+        for pair in self.extra:
+            out[max(out) + 1] = pair
+        return out
 
     def path(self, node: str) -> list[int]:
         out = []
@@ -113,6 +127,19 @@ def fanout(table: str, depth: int, width: int = 3, **more) -> History:
     return History(table, up, tuple(level[:8]), **more)
 
 
+def two_roots(table: str, **more) -> History:
+    """A line and a star with a full file of their own each, an edge stored backwards and
+    short cuts, so that which files and deltas to read is a choice."""
+    up = {"A1": ("M", 1), "A2": ("A1", 2), "A3": ("A2", 3), "A4": ("A3", 4), "R": ("A2", 5), "B1": ("R", 6), "B2": ("R", 7), "B3": ("B2", 8)}
+    return History(table, up, ("A4", "A3", "B1", "B3"), roots=("R",), flipped=(3, 7), extra=(("A1", "A4"), ("R", "B3")), **more)
+
+
+def reversed_line(table: str, n: int, **more) -> History:
+    """A chain whose end is the full file next to the root: half of the deltas are read backwards."""
+    up = {f"A{i}": ("M" if i == 1 else f"A{i - 1}", i) for i in range(1, n + 1)}
+    return History(table, up, (f"A{n - 2}",), roots=(f"A{n}",), **more)
+
+
 #: Paths of the stores that a session has written.
 _written: dict[tuple[str, str, str], str] = {}
 
@@ -133,14 +160,17 @@ def generated(spark: SparkSession, sf_dir: str, history: History) -> Store:
     rows = keyed(table)
     payload = [F.col(f"payload.{c}").alias(c) for c in table.columns]
     flat = rows.select("rec_key", "payload", *payload)
-    base = flat.where(F.expr(BASES[history.table][1])).select("rec_key", "payload")
-    entries = [
-        F.when(F.expr(history.toggles(e)), F.struct(F.lit(e).alias("edge_id"), F.when(F.expr(history.present(parent)), -1).otherwise(1).alias("sign")))
-        for parent, e in history.up.values()
-    ]
+    full = {n: flat.where(F.expr(history.present(n))).select("rec_key", "payload") for n in ("M", *history.roots)}
+    edges = history.stored_edges()
+    moved = {e: history.toggles(e) for _, e in history.up.values()}
+    entries = []
+    for e, (a, b) in edges.items():
+        there = F.expr(history.present(a))
+        touched = F.expr(moved[e]) if e in moved else there != F.expr(history.present(b))
+        entries.append(F.when(touched, F.struct(F.lit(e).alias("edge_id"), F.when(there, -1).otherwise(1).alias("sign"))))
     touched = flat.select("rec_key", "payload", F.explode(F.array_compact(F.array(*entries))).alias("d"))
     deltas = touched.select("d.edge_id", "rec_key", "d.sign", "payload")
-    return Store.measured({"M": base}, deltas, {e: (p, c) for c, (p, e) in history.up.items()})
+    return Store.measured(full, deltas, edges)
 
 
 def file_of(spark: SparkSession, sf_dir: str, history: History, node: str) -> DataFrame:
