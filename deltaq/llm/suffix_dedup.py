@@ -178,26 +178,32 @@ def _induce_buckets(s: np.ndarray, small: np.ndarray, lms: np.ndarray, alphabet:
 def _induce_symbols(s: np.ndarray, small: np.ndarray, lms: np.ndarray, alphabet: int) -> np.ndarray:
     """The same, one symbol at a time, for texts of many different symbols."""
     heads, tails = _borders(s, alphabet)
-    text, lesser, n = s.tolist(), small.tolist(), len(s)
+    n, text = len(s), s.tolist()
+    before = np.append(-1, s[:-1])
+    lesser = np.append(False, small[:-1])
+    # of each suffix, the symbol before it if that one is larger (smaller); else, and of an
+    # empty place (-1), none
+    larger_one = np.append(np.where(lesser, -1, before), -1).tolist()
+    smaller_one = np.append(np.where(lesser, before, -1), -1).tolist()
     sa, at = [-1] * n, tails.tolist()
     for i in reversed(lms.tolist()):
         c = text[i]
         at[c] -= 1
         sa[at[c]] = i
     at = heads.tolist()
-    for k in range(n):
-        j = sa[k] - 1
-        if j >= 0 and not lesser[j]:
-            c = text[j]
-            sa[at[c]] = j
-            at[c] += 1
+    for i in sa:  # places that are filled on the way are met further on
+        c = larger_one[i]
+        if c >= 0:
+            k = at[c]
+            sa[k] = i - 1
+            at[c] = k + 1
     at = tails.tolist()
-    for k in range(n - 1, -1, -1):
-        j = sa[k] - 1
-        if j >= 0 and lesser[j]:
-            c = text[j]
-            at[c] -= 1
-            sa[at[c]] = j
+    for i in reversed(sa):
+        c = smaller_one[i]
+        if c >= 0:
+            k = at[c] - 1
+            sa[k] = i - 1
+            at[c] = k
     return np.array(sa, np.int64)
 
 
@@ -284,25 +290,26 @@ def runs(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
     block: list[int] = []
     filled = 0
 
-    def add(data: bytes, of: np.ndarray, at: np.ndarray, last: np.ndarray) -> None:
+    def add(data: bytes, of: np.ndarray, sizes: np.ndarray, shift: int = 0) -> None:
         m = minimisers(data)
-        n = len(m)
-        of, at, last = of[:n], at[:n], last[:n]
-        whole = at <= last
-        new = np.append(True, (m[1:] != m[:-1]) | (of[1:] != of[:-1]) | (whole[1:] != whole[:-1])) if n else np.zeros(0, bool)
+        n, starts = len(m), np.cumsum(sizes) - sizes
+        new = np.empty(n, bool)
+        new[0] = True
+        np.not_equal(m[1:], m[:-1], out=new[1:])
+        for border in (starts, starts + sizes - (WIDTH - 1)):  # windows across texts are runs of their own
+            new[border[border < n]] = True
         start = np.flatnonzero(new)
         length = np.diff(np.append(start, n))
-        keep = whole[start]
-        start, length = start[keep], length[keep]
-        out.append((of[start], m[start], at[start], at[start] + length))
+        text = np.searchsorted(starts, start, side="right") - 1
+        at = start - starts[text]
+        keep = at <= sizes[text] - WIDTH
+        at = at[keep] + shift
+        out.append((of[text[keep]], m[start[keep]], at, at + length[keep]))
 
     def flush() -> None:
         nonlocal block, filled
         if block:
-            n = size[block]
-            of = np.repeat(np.array(block), n)
-            at = np.arange(len(of)) - np.repeat(np.cumsum(n) - n, n)
-            add(b"".join(texts[i] for i in block), of, at, (size - WIDTH)[of])
+            add(b"".join(texts[i] for i in block), np.array(block), size[block])
         block, filled = [], 0
 
     for i, t in enumerate(texts):
@@ -311,8 +318,7 @@ def runs(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
         if size[i] > BLOCK:
             for a in range(0, len(t) - WIDTH + 1, BLOCK):
                 part = t[a : a + BLOCK + WIDTH - 1]
-                at = np.arange(a, a + len(part))
-                add(part, np.full(len(part), i), at, np.full(len(part), len(t) - WIDTH))
+                add(part, np.array([i]), np.array([len(part)]), a)
             continue
         if filled + size[i] > BLOCK:
             flush()
