@@ -38,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, own_name
+from .common import Scratch
 from .graph import components
 
 K, L, SKETCHES = 5, 2, 96
@@ -310,9 +310,11 @@ def near_copies(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, space: Scratch | None = None) -> DataFrame:
-    """One document of each class, with the columns it came with."""
-    space = space or Scratch(docs.sparkSession)
-    row = own_name(docs, "row")
-    given = space.write(docs.withColumn(row, F.monotonically_increasing_id()), "omh-docs")
-    out = classes(given, row, space=space).where(F.col(row) == F.col("class")).select(row)
-    return given.join(out, row, "left_semi").select(*docs.columns)
+    """One document of each class, with the columns it came with.
+
+    Rows of one doc_id are one document, of which one row stays; rows without a doc_id all
+    stay.  Texts are shuffled once and not written.
+    """
+    named = docs.where("doc_id is not null")
+    out = classes(named.select("doc_id", "text"), "doc_id", space=space).where(F.col("doc_id") == F.col("class")).select("doc_id").distinct()
+    return named.join(out, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(docs.where("doc_id is null"))
