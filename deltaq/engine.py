@@ -74,7 +74,7 @@ class Engine:
 
     # -- queries -----------------------------------------------------------------------
 
-    def checkout(self, files: list[str], planner: str = "tc", where: Column | None = None) -> DataFrame:
+    def checkout(self, files: list[str], planner: str = "tc", where: Column | str | None = None) -> DataFrame:
         """(file_id, rec_key, payload) of all asked files, or of their records that pass a
         condition on ``payload``, which is then applied before anything is patched."""
         parts = [rows.withColumn("file_id", F.lit(f)) for f, rows in self._checkouts(files, planner, where).items()]
@@ -83,7 +83,7 @@ class Engine:
     def checkout_version(self, version: str, planner: str = "tc") -> DataFrame:
         return self.checkout(self.store.versions[version], planner)
 
-    def _checkouts(self, files: list[str], planner: str = "tc", where: Column | None = None) -> dict[str, DataFrame]:
+    def _checkouts(self, files: list[str], planner: str = "tc", where: Column | str | None = None) -> dict[str, DataFrame]:
         out = {}
         for tree in self.access(files):
             own = [f for f in dict.fromkeys(files) if f == tree.root or f in tree.up]
@@ -91,7 +91,7 @@ class Engine:
                 out |= self._checkout_tree(tree, own, planner, where)
         return {f: out[f] for f in dict.fromkeys(files)}
 
-    def _checkout_tree(self, tree: AccessTree, files: list[str], planner: str, where: Column | None = None) -> dict[str, DataFrame]:
+    def _checkout_tree(self, tree: AccessTree, files: list[str], planner: str, where: Column | str | None = None) -> dict[str, DataFrame]:
         kept = (lambda df: df) if where is None else (lambda df: df.where(where))
         whole = kept(self.store.files[tree.root]).select("rec_key", "payload")
         step = lambda child: kept(self.store.delta(*tree.up[child][1:], payload=True))

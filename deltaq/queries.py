@@ -101,7 +101,7 @@ def _registry() -> tuple[dict[str, Query], dict[str, str]]:
             add(f"checkout_{name}_{p}", lambda s, d, h=h, p=p: flat(engine(s, d, h).checkout(list(h.queried), p), "file_id"), text)
     add("two_roots_membership", lambda s, d: engine(s, d, TWO_ROOTS).evolution(list(TWO_ROOTS.queried)),
         "select cast(n as int) as n_files, count(*) as n_records from (select " + " + ".join(f"cast({TWO_ROOTS.present(f)} as int)" for f in TWO_ROOTS.queried) + " as n from orders) where n > 0 group by n")
-    cheap = F.col("payload.o_totalprice") < 100_000
+    cheap = "payload.o_totalprice < 100000"
     add("checkout_filtered_orders", lambda s, d: flat(engine(s, d, MULTI).checkout(list(MULTI.queried), "tc", cheap), "file_id"),
         " union all ".join(f"select *, '{f}' as file_id from orders where o_totalprice < 100000 and {MULTI.present(f)}" for f in MULTI.queried))
 
