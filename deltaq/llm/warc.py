@@ -261,7 +261,7 @@ class WarcReader(DataSourceReader):
             column = f.attribute[0] if getattr(f, "attribute", None) and len(f.attribute) == 1 else None
             if column in NAMES and isinstance(f, EqualTo) and isinstance(f.value, str):
                 self.tests.append((NAMES[column], frozenset([f.value])))
-            elif column in NAMES and isinstance(f, In):
+            elif column in NAMES and isinstance(f, In) and all(isinstance(v, str) for v in f.value):
                 self.tests.append((NAMES[column], frozenset(f.value)))
             else:
                 yield f
