@@ -42,11 +42,15 @@ class History:
     extra: tuple[tuple[str, str], ...] = ()
     #: ``hot``: only rows of the first tenth of hash values are toggled, in every edge
     hot: bool = False
+    #: per cent of the table's rows that the history is about (by hash)
+    share: int = 100
 
     def toggles(self, edge: int) -> str:
         e = dict(self.same).get(edge, edge)
         h = BASES[self.table][0]
         share = f"(({h} * {e + 1} + {7919 * e}) % 1009 < {round(10.09 * self.percent)})"
+        if self.share < 100:
+            share = f"({share} and {self.part()})"
         return f"({share} and {h} % 1009 < 101)" if self.hot else share
 
     def stored_edges(self) -> dict[int, tuple[str, str]]:
@@ -66,7 +70,11 @@ class History:
     def present(self, node: str) -> str:
         """SQL condition (Spark and DuckDB) for a row to be in a file."""
         parts = [BASES[self.table][1], *[self.toggles(e) for e in self.path(node)]]
-        return "((" + " + ".join(f"cast({p} as int)" for p in parts) + ") % 2 = 1)"
+        odd = "((" + " + ".join(f"cast({p} as int)" for p in parts) + ") % 2 = 1)"
+        return odd if self.share == 100 else f"({odd} and {self.part()})"
+
+    def part(self) -> str:
+        return f"({BASES[self.table][0]} % 1013 < {round(10.13 * self.share)})"
 
 
 def line(table: str, k: int, n: int, **more) -> History:
