@@ -98,17 +98,22 @@ class Engine:
         for f in files:
             names = [tree.root, *tree.path(f)]
             algebra.check_chain([(a, b) for a, b in zip(names, names[1:])] or [(f, f)])
-        n = int(sum(self.store.sizes[e].n for _, e, _ in tree.up.values()))
+        edges = [e for _, e, _ in tree.up.values()]
+        n = int(sum(self.store.sizes[e].n for e in edges))
 
         def patched(file: DataFrame, delta: DataFrame) -> DataFrame:
             gone = file.join(algebra._small(delta.select("rec_key"), n), "rec_key", "left_anti")
-            return gone.unionByName(delta.where("sign > 0").select("rec_key", "payload"))
+            gained = delta.where("sign > 0")  # of contracted deltas, payloads are joined to what is left
+            return gone.unionByName(gained.select("rec_key", "payload") if "payload" in delta.columns else self.store.rows(gained, edges))
+
+        def contracted(deltas: list[DataFrame]) -> DataFrame:
+            return deltas[0] if len(deltas) == 1 else algebra.contract_all([d.select("rec_key", "sign") for d in deltas])
 
         if planner == "fused":
             out = {}
             for f in files:
                 chain = [step(c) for c in tree.path(f)]
-                out[f] = patched(whole, algebra.contract_all(chain)) if chain else whole
+                out[f] = patched(whole, contracted(chain)) if chain else whole
             return out
         plan = self.tree_plan(tree, files, planner)
         used = Counter(o for operands in [b.operands for b in plan.blocks] + [f[0] for f in plan.files.values()] for o in set(operands))
@@ -122,7 +127,7 @@ class Engine:
             return len(operand) == 2, made[operand]
 
         def pair(a, b):
-            return (True, patched(a[1], b[1])) if a[0] else (False, algebra.contract(a[1], b[1]))
+            return (True, patched(a[1], b[1])) if a[0] else (False, contracted([a[1], b[1]]))
 
         for block in plan.blocks:  # what several use is written once
             if used[block.name]:
