@@ -25,21 +25,22 @@ def components(links: DataFrame, space: Scratch) -> DataFrame:
     those of any skewed join.  Rounds grow with the logarithm of the rows.
     """
     edges = space.write(links.where("a <> b").select(scrambled(F.col("a")).alias("a"), scrambled(F.col("b")).alias("b")).distinct(), "links")
-    ids = space.write(links.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "links-ids")
-    joins: list[DataFrame] = []
+    first, joins = edges, []  # type: DataFrame, list[DataFrame]
     while edges.take(1):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         joins.append(space.write(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("to")), "links-to"))
         to = joins[-1]
         renamed = edges.join(to, "a").select(F.col("to").alias("x"), "b").join(to.withColumnRenamed("a", "b"), "b").where("x <> to")
         new = space.write(renamed.select(F.least("x", "to").alias("a"), F.greatest("x", "to").alias("b")).distinct(), "links")
-        space.drop(edges)
+        if edges is not first:
+            space.drop(edges)
         edges = new
-    at = ids.select("id", scrambled(F.col("id")).alias("at"))
+    own = links.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    at = own.select("id", scrambled(F.col("id")).alias("at"))
     for to in joins:
         at = at.join(to.withColumnRenamed("a", "at"), "at", "left").select("id", F.coalesce("to", "at").alias("at"))
     at = space.write(at, "links-at")
     least = at.groupBy("at").agg(F.min("id").alias("component"))
     out = space.write(at.join(least, "at").select("id", "component"), "components")
-    space.drop(edges, ids, at, *joins)
+    space.drop(first, edges, at, *joins)
     return out

@@ -15,13 +15,14 @@ Every pair of a bucket ends in one class or is compared; no partner is left out:
 
 * a bucket's lead is its smallest member, one order for all buckets, so that a group of
   copies has few leads; each text is first aligned with the least of its leads;
-* then with its other leads, where the classes found so far still differ;
-* then the members of each bucket that holds several classes are compared in blocks, by
-  length and by counts of their words in ``BINS`` bins, both of which bound the distance
-  from below; what the bounds leave, of different classes, is aligned.
+* then with its other leads, where the links found so far do not join the two;
+* then, in each bucket that holds several classes, the members outside its largest class
+  are compared with all members in blocks, by length and by counts of their words in
+  ``BINS`` bins, both of which bound the distance from below; what the bounds leave, of
+  different classes, is aligned.
 
-So a bucket of one class costs n pairs; one of n texts that are all apart costs n squared
-comparisons of small counts inside its blocks, and few rows leave them.
+So a bucket of one class costs n pairs, one with m members outside its largest class m times
+n comparisons of small counts inside its blocks, and few rows leave them.
 
 Defined results: a null text has no words; texts of equal words are one class; texts of
 fewer than K words are linked only to equals; rows of one id are one document, linked by
@@ -35,6 +36,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -48,8 +50,8 @@ CELL = 256
 #: Members of a block of a bucket, and bins of word counts.
 MEMBERS, BINS = 2048, 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 32, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint32) | np.uint32(1)
-#: Numbers in a block of hashes.
-BLOCK = 1 << 18
+#: Numbers in a block of hashes, and words whose ids a task remembers.
+BLOCK, NAMES = 1 << 18, 1 << 18
 
 
 def word_ids(text: str | None) -> np.ndarray:
@@ -57,11 +59,23 @@ def word_ids(text: str | None) -> np.ndarray:
     return _ids((text or "").encode().split())
 
 
-def _ids(words: list[bytes]) -> np.ndarray:
-    import xxhash
+class _Names(dict):
+    """Ids of the words met so far; a task forgets them when there are too many."""
+
+    def __missing__(self, word: bytes) -> int:
+        import xxhash
+
+        if len(self) >= NAMES:
+            self.clear()
+        self[word] = out = xxhash.xxh3_64_intdigest(word)
+        return out
+
 
-    names = {w: xxhash.xxh3_64_intdigest(w) for w in set(words)}
-    return np.fromiter((names[w] for w in words), dtype=np.uint64, count=len(words))
+_names = _Names()
+
+
+def _ids(words: list[bytes]) -> np.ndarray:
+    return np.fromiter(map(_names.__getitem__, words), dtype=np.uint64, count=len(words))
 
 
 def labelled(ids: np.ndarray, k: int = K) -> np.ndarray:
@@ -116,24 +130,22 @@ def signature(ids: np.ndarray) -> bytes:
     return np.minimum(np.bincount((ids % np.uint64(BINS)).astype(np.int64), minlength=BINS), 255).astype(np.uint8).tobytes()
 
 
-def near_pairs(ids: np.ndarray, groups: np.ndarray, sizes: np.ndarray, signs: np.ndarray, side: np.ndarray | None = None) -> tuple[list[int], list[int]]:
-    """Pairs of members of different groups whose lengths and word counts allow the band;
-    with ``side`` (False or True) only pairs across the sides."""
+def near_pairs(asked: tuple[np.ndarray, ...], others: tuple[np.ndarray, ...]) -> tuple[list[int], list[int]]:
+    """Pairs of an asked member and another whose lengths and word counts allow the band.
+
+    Both sides are (ids, groups, sizes, counts), the others also which of them are asked
+    somewhere; of a pair that is asked both ways, only the way from the lesser id counts."""
+    ids, groups, sizes, signs, twice = others
     total = signs.sum(axis=1, dtype=np.int64)
     limit = lambda x, y: np.floor(np.maximum(x, y) * (1 - SIMILARITY) + 1e-9)
-    names, dense = np.unique(groups, return_inverse=True)
-    largest = np.bincount(dense).argmax()
     a, b = [], []
-    for i in np.flatnonzero(dense != largest):  # pairs inside the largest group need no look
-        fits = (dense != dense[i]) & (np.abs(sizes - sizes[i]) <= limit(sizes, sizes[i]))
-        fits &= (dense == largest) | (np.arange(len(ids)) > i)
-        if side is not None:
-            fits &= side != side[i]
+    for i, group, size, sign in zip(*asked):
+        fits = (groups != group) & (np.abs(sizes - size) <= limit(sizes, size)) & (~twice | (ids > i))
         at = np.flatnonzero(fits)
-        common = np.minimum(signs[at], signs[i]).sum(axis=1, dtype=np.int64)
-        at = at[np.maximum(total[i], total[at]) - common <= limit(sizes[at], sizes[i])]
-        a += [int(min(ids[i], x)) for x in ids[at]]
-        b += [int(max(ids[i], x)) for x in ids[at]]
+        common = np.minimum(signs[at], sign).sum(axis=1, dtype=np.int64)
+        at = at[np.maximum(sign.sum(dtype=np.int64), total[at]) - common <= limit(sizes[at], size)]
+        a += [int(min(i, x)) for x in ids[at]]
+        b += [int(max(i, x)) for x in ids[at]]
     return a, b
 
 
@@ -192,8 +204,13 @@ def numbered(a: str, b: str) -> tuple[np.ndarray, np.ndarray]:
 
 
 def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
-    """Whether the texts' edit distance in words is within the band; the words one text has
-    more often than the other bound it from below."""
+    """Whether the texts' edit distance in words is within the band.
+
+    The words one text has more often than the other bound it from below, and so do runs of
+    two to four words: an edit breaks at most q runs of q words, so texts within the band have
+    all but ``q * limit`` of the longer one's runs in common.  Long texts of the same
+    vocabulary fail here, before an alignment that takes the square of the band.
+    """
     limit = int((1 - similarity) * max(len(a), len(b)) + 1e-9)
     if abs(len(a) - len(b)) > limit:
         return False
@@ -203,6 +220,16 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
     more = np.bincount(dense[: len(a)], minlength=len(names)) - np.bincount(dense[len(a) :], minlength=len(names))
     if max(more[more > 0].sum(), -more[more < 0].sum()) > limit:
         return False
+    runs = [dense[: len(a)], dense[len(a) :]]
+    for q in range(2, 5):
+        if min(len(a), len(b)) < q or max(len(a), len(b)) - q + 1 <= q * limit:
+            break
+        longer = [r[:-1] * np.int64(len(names)) + dense[at + q - 1 : at + q - 1 + len(r) - 1] for r, at in zip(runs, (0, len(a)))]
+        codes, both = np.unique(np.concatenate(longer), return_inverse=True)
+        runs = [both[: len(longer[0])], both[len(longer[0]) :]]
+        common = np.minimum(*(np.bincount(r, minlength=len(codes)) for r in runs)).sum()
+        if common < max(len(a), len(b)) - q + 1 - q * limit:
+            return False
     return edit_distance(a, b, limit) is not None
 
 
@@ -253,7 +280,6 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
         return space.write(both.select(F.col("first").alias("a"), F.col("other").alias("b"), "x", "y").mapInArrow(verify, "a long, b long"), "omh-links")
 
     near = F.abs(F.col("size") - F.col("other_size")) <= F.floor(F.greatest("size", "other_size") * (1 - SIMILARITY) + 1e-9)
-    linked = lambda found: found.select(F.col("id").alias("a"), F.col("component").alias("b"))
 
     def grouped(rows: DataFrame, found: DataFrame, name: str) -> DataFrame:
         """The rows with the class of ``name``: its component, or itself."""
@@ -265,41 +291,50 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     to_leads = space.write(met.join(sizes.select(F.col("first").alias("other"), F.col("size").alias("other_size")), "other").where(near).select("first", "other"), "omh-leads")
     best = space.write(to_leads.groupBy("first").agg(F.min("other").alias("other")), "omh-best")
     links = aligned(best)
-    found = components(links, space)
-    rest = grouped(grouped(to_leads.join(best, ["first", "other"], "left_anti"), found, "first"), found, "other").where("first_class <> other_class")
+    # Each text has one link at most by now, to a lesser one; two steps along it name most classes.
+    step = links.select(F.col("b").alias("over"), F.col("b").alias("id"), F.col("a").alias("from"))
+    ahead = links.select(F.col("a").alias("over"), F.col("b").alias("to"))
+    step = step.join(ahead, "over", "left").select(F.col("from").alias("id"), F.coalesce("to", "id").alias("component"))
+    rest = grouped(grouped(to_leads.join(best, ["first", "other"], "left_anti"), step, "first"), step, "other").where("first_class <> other_class")
     rest = space.write(rest.select("first", "other"), "omh-rest")
     more = aligned(rest)
-    next_ = components(more.unionByName(linked(found)), space)
-    space.drop(links, found, more, best, rest)
-    found = next_
+    found = components(more.unionByName(links), space)
+    space.drop(links, more, best, rest)
 
     live = grouped(shared.select("key", "first", "size"), found, "first")
     per_class = live.groupBy("key", "first_class").agg(F.count(F.lit(1)).alias("n"))
-    apart = per_class.groupBy("key").agg(F.count(F.lit(1)).alias("classes"), F.ceil(F.sum("n") / MEMBERS).cast("int").alias("blocks")).where("classes > 1").drop("classes")
+    apart = per_class.groupBy("key").agg(F.sum("n").alias("n"), F.max(F.struct("n", "first_class")).alias("largest")).where("n > largest.n")
+    blocks = lambda n: F.ceil(n / MEMBERS).cast("int")
+    apart = apart.select("key", F.col("largest.first_class").alias("main"), blocks(F.col("n")).alias("blocks"), blocks(F.col("n") - F.col("largest.n")).alias("rounds"))
     of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts")
-    live = live.join(apart, "key").join(of, "first")
-    own = F.pmod(F.xxhash64("first"), F.col("blocks")).cast("int")
-    every = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    dealt = live.withColumn("own", own).withColumn("other", every).withColumn("low", F.least("own", "other")).withColumn("high", F.greatest("own", "other"))
+    live = live.join(apart, "key").join(of, "first").withColumn("minor", F.col("first_class") != F.col("main"))
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    own = lambda n: F.pmod(F.xxhash64("first"), F.col(n)).cast("int")
+    one_, columns = F.lit(True), ["first", "first_class", "size", "counts", "minor"]
+    dealt = live.select("key", own("blocks").alias("block"), every("rounds").alias("round"), *columns, (~one_).alias("asked"))
+    dealt = dealt.unionByName(live.where("minor").select("key", every("blocks").alias("block"), own("rounds").alias("round"), *columns, one_.alias("asked")))
 
     def compare(group: pa.Table) -> pa.Table:
-        group = group.combine_chunks()
-        ids, own_, low, high = (group.column(c).to_numpy() for c in ("first", "own", "low", "high"))
-        signs = np.frombuffer(b"".join(group.column("counts").to_pylist()), np.uint8).reshape(len(ids), BINS)
-        side = own_ == high if low[0] != high[0] else None
-        a_, b_ = near_pairs(ids, group.column("first_class").to_numpy(), group.column("size").to_numpy(), signs, side)
+        def side(asked: bool) -> list[np.ndarray]:
+            part = group.filter(pc.equal(group.column("asked"), asked)).combine_chunks()
+            signs = np.frombuffer(b"".join(part.column("counts").to_pylist()), np.uint8).reshape(part.num_rows, BINS)
+            return [*(part.column(c).to_numpy() for c in ("first", "first_class", "size")), signs, np.asarray(part.column("minor").to_pylist(), bool)]
+
+        a_, b_ = near_pairs(tuple(side(True)[:4]), tuple(side(False)))
         return pa.table({"other": pa.array(a_, pa.int64()), "first": pa.array(b_, pa.int64())})
 
-    left = dealt.select("key", "low", "high", "own", "first", "first_class", "size", "counts").groupBy("key", "low", "high").applyInArrow(compare, "other long, first long")
+    left = dealt.groupBy("key", "block", "round").applyInArrow(compare, "other long, first long")
     left = left.distinct().join(to_leads, ["first", "other"], "left_anti")
     left = space.write(left.select("first", "other"), "omh-rest")
     space.drop(to_leads)
     last = aligned(left)
-    next_ = components(last.unionByName(linked(found)), space)
-    space.drop(shared, left, last, found)
-    found = next_
-    space.drop(texts)
     reps = grouped(firsts, found, "first").select("sum", F.col("first_class").alias("class"))
+    if last.take(1):  # links between classes: few, and most often none
+        between = grouped(grouped(last.select(F.col("a").alias("first"), F.col("b").alias("other")), found, "first"), found, "other")
+        wider = components(between.select(F.col("first_class").alias("a"), F.col("other_class").alias("b")), space)
+        reps = grouped(reps, wider, "class").select("sum", F.col("class_class").alias("class"))
+    space.drop(shared, left, last)
+    space.drop(texts)
     return sums.select("row", "sum").join(reps, "sum").select(F.col("row").alias(row), "class")
 
 
