@@ -17,8 +17,8 @@ Every pair of a bucket ends in one class or is compared; no partner is left out:
   copies has few leads; each text is first aligned with the least of its leads;
 * then with its other leads, where the links found so far do not join the two;
 * then, in each bucket that holds several classes, the members outside its largest class
-  are compared with all members in blocks, by length and by counts of their words in
-  ``BINS`` bins, both of which bound the distance from below; what the bounds leave, of
+  are compared with all members in blocks, by length and by counts of their words and
+  pairs of words in ``BINS`` bins, all of which bound the distance from below; what the bounds leave, of
   different classes, is aligned.
 
 So a bucket of one class costs n pairs, one with m members outside its largest class m times
@@ -47,7 +47,7 @@ K, L, SKETCHES = 5, 2, 96
 SIMILARITY = 0.8
 #: Members of a bucket that meet one copy of a lead's text; larger buckets are dealt over cells.
 CELL = 256
-#: Members of a block of a bucket, and bins of word counts.
+#: Members of a block of a bucket, and bins of counts of words and of pairs of words.
 MEMBERS, BINS = 2048, 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 32, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint32) | np.uint32(1)
 #: Numbers in a block of hashes, and words whose ids a task remembers.
@@ -126,8 +126,12 @@ def sketches(ids: np.ndarray) -> list[int]:
 
 
 def signature(ids: np.ndarray) -> bytes:
-    """How many words fall in each bin, 255 at most, which keeps the bound below valid."""
-    return np.minimum(np.bincount((ids % np.uint64(BINS)).astype(np.int64), minlength=BINS), 255).astype(np.uint8).tobytes()
+    """How many words, then how many pairs of adjoining words, fall in each bin; 255 at most,
+    which keeps the bounds below valid."""
+    runs = (ids[:-1] ^ (ids[:-1] >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) + ids[1:]
+    runs = (runs * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(32)
+    counts = [np.bincount((x % np.uint64(BINS)).astype(np.int64), minlength=BINS) for x in (ids, runs)]
+    return np.minimum(np.concatenate(counts), 255).astype(np.uint8).tobytes()
 
 
 def near_pairs(asked: tuple[np.ndarray, ...], others: tuple[np.ndarray, ...]) -> tuple[list[int], list[int]]:
@@ -136,14 +140,16 @@ def near_pairs(asked: tuple[np.ndarray, ...], others: tuple[np.ndarray, ...]) ->
     Both sides are (ids, groups, sizes, counts), the others also which of them are asked
     somewhere; of a pair that is asked both ways, only the way from the lesser id counts."""
     ids, groups, sizes, signs, twice = others
-    total = signs.sum(axis=1, dtype=np.int64)
+    count = lambda x: x.reshape(-1, 2, BINS).sum(axis=2, dtype=np.int64)
+    total = count(signs)
     limit = lambda x, y: np.floor(np.maximum(x, y) * (1 - SIMILARITY) + 1e-9)
     a, b = [], []
     for i, group, size, sign in zip(*asked):
         fits = (groups != group) & (np.abs(sizes - size) <= limit(sizes, size)) & (~twice | (ids > i))
         at = np.flatnonzero(fits)
-        common = np.minimum(signs[at], sign).sum(axis=1, dtype=np.int64)
-        at = at[np.maximum(sign.sum(dtype=np.int64), total[at]) - common <= limit(sizes[at], size)]
+        lost = np.maximum(count(sign), total[at]) - count(np.minimum(signs[at], sign))
+        most = limit(sizes[at], size)
+        at = at[(lost[:, 0] <= most) & (lost[:, 1] <= 2 * most)]  # an edit breaks two pairs at most
         a += [int(min(i, x)) for x in ids[at]]
         b += [int(max(i, x)) for x in ids[at]]
     return a, b
@@ -317,7 +323,7 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     def compare(group: pa.Table) -> pa.Table:
         def side(asked: bool) -> list[np.ndarray]:
             part = group.filter(pc.equal(group.column("asked"), asked)).combine_chunks()
-            signs = np.frombuffer(b"".join(part.column("counts").to_pylist()), np.uint8).reshape(part.num_rows, BINS)
+            signs = np.frombuffer(b"".join(part.column("counts").to_pylist()), np.uint8).reshape(part.num_rows, 2 * BINS)
             return [*(part.column(c).to_numpy() for c in ("first", "first_class", "size")), signs, np.asarray(part.column("minor").to_pylist(), bool)]
 
         a_, b_ = near_pairs(tuple(side(True)[:4]), tuple(side(False)))
