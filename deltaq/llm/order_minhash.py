@@ -19,7 +19,8 @@ Every pair of a bucket ends in one class or is compared; no partner is left out:
 * then, in each bucket that holds several classes, the members outside its largest class
   are compared with all members in blocks, by length and by counts of their words and
   pairs of words in ``BINS`` bins, all of which bound the distance from below; what the bounds leave, of
-  different classes, is aligned.
+  different classes, is aligned: one pair of any two classes, then, where those two are
+  still apart, their other pairs.
 
 So a bucket of one class costs n pairs, one with m members outside its largest class m times
 n comparisons of small counts inside its blocks, and few rows leave them.
@@ -331,15 +332,25 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
 
     left = dealt.groupBy("key", "block", "round").applyInArrow(compare, "other long, first long")
     left = left.distinct().join(to_leads, ["first", "other"], "left_anti")
-    left = space.write(left.select("first", "other"), "omh-rest")
+    left = space.write(grouped(grouped(left.select("first", "other"), found, "first"), found, "other"), "omh-rest")
     space.drop(to_leads)
-    last = aligned(left)
     reps = grouped(firsts, found, "first").select("sum", F.col("first_class").alias("class"))
-    if last.take(1):  # links between classes: few, and most often none
-        between = grouped(grouped(last.select(F.col("a").alias("first"), F.col("b").alias("other")), found, "first"), found, "other")
-        wider = components(between.select(F.col("first_class").alias("a"), F.col("other_class").alias("b")), space)
+    if left.take(1):
+        # One pair of any two classes first; the other pairs only where it leaves them apart.
+        either = [F.least("first_class", "other_class").alias("low"), F.greatest("first_class", "other_class").alias("high")]
+        heads = space.write(left.groupBy(*either).agg(F.min(F.struct("first", "other")).alias("pair")).select("pair.*"), "omh-heads")
+        tried = aligned(heads)
+        between = lambda rows: rows.select(F.col("a").alias("first"), F.col("b").alias("other")).join(left, ["first", "other"]).select(F.col("first_class").alias("a"), F.col("other_class").alias("b"))
+        wider = components(between(tried), space)
+        rest = grouped(grouped(left.join(heads, ["first", "other"], "left_anti"), wider, "first_class"), wider, "other_class")
+        rest = space.write(rest.where("first_class_class <> other_class_class").select("first", "other"), "omh-rest")
+        if rest.take(1):
+            last = aligned(rest)
+            wider = components(between(tried.unionByName(last)), space)
+            space.drop(last)
         reps = grouped(reps, wider, "class").select("sum", F.col("class_class").alias("class"))
-    space.drop(shared, left, last)
+        space.drop(heads, tried, rest)
+    space.drop(shared, left)
     space.drop(texts)
     return sums.select("row", "sum").join(reps, "sum").select(F.col("row").alias(row), "class")
 
