@@ -178,3 +178,24 @@ def test_pipeline_stages(spark, tmp_path):
     times = {r.doc_id: sum(x.doc_id == r.doc_id for x in kept[3]) for r in kept[2]}
     assert max(times.values()) <= 3 and len(kept[4]) == len(kept[3])
     assert all(r.decoded_sha256 == hashlib.sha256(next(x.text for x in kept[3] if x.doc_id == r.doc_id).encode()).hexdigest() for r in kept[4])
+
+
+def test_near_copies_of_groups_that_fall_apart_equal_brute_force(spark):
+    """Texts that share a passage, some near, some not: every pair of a bucket is decided."""
+    r, rows = random.Random(11), []
+    for _ in range(12):
+        base = [f"w{r.randrange(400)}" for _ in range(120)]
+        for c in range(14):
+            t = list(base) if c % 2 else base[:70] + [f"w{r.randrange(400)}" for _ in range(50)]
+            for _ in range(r.randint(0, 22)):
+                t[r.randrange(len(t))] = f"x{r.randrange(5000)}"
+            rows.append((len(rows), " ".join(t)))
+    buckets = [set(order_minhash.sketches(order_minhash.word_ids(t))) for _, t in rows]
+    least = {i: i for i, _ in rows}
+    for i, a in rows:
+        for j, b in rows[:i]:
+            if least[i] != least[j] and buckets[i] & buckets[j] and order_minhash.edit_distance(*order_minhash.numbered(a, b), 24) is not None:
+                low, high = sorted((least[i], least[j]))
+                least = {x: low if c == high else c for x, c in least.items()}
+    got = {x.doc_id: x.class_id for x in order_minhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == least
