@@ -6,17 +6,18 @@ equal windows have equal minimisers.  The work goes from cheap to dear:
 0. of equal texts only the smallest document's is looked through: all windows of the others
    are removed, since it has them too.
 1. documents are dealt over chunks by content; a chunk's distinct minimisers travel as
-   sorted runs of 8 bytes each to buckets of the hash range, where those of two or more
-   documents (or chunks) are found and named to their chunks.  A minimiser that every
-   document has is one number a chunk.
-2. only windows of such minimisers give up their bytes: consecutive windows of one
-   minimiser are one piece.  Equal pieces are summed up to one row with the smallest
-   document, before the shuffle.
-3. a minimiser with one piece needs no sorting.  The others' pieces are dealt over shards
-   of about ``SHARD_BYTES``; a shard's suffixes are sorted by induction, common prefixes
-   come from the permuted array, and each run of suffixes that share ``WIDTH`` bytes gets
-   its smallest document.  A minimiser with more bytes of pieces than ``HOT_BYTES`` is dealt
-   by whole windows instead, one group for each.
+   sorted runs of ``KEY_BYTES`` bytes each to buckets of the hash range, where those of two
+   or more documents (or chunks) are found and named to their chunks.  A minimiser that
+   every document has is one number a chunk.
+2. consecutive windows of such a minimiser are one piece.  A piece travels as its place and
+   128-bit digest; equal pieces are summed up to one row with the smallest document, before
+   the shuffle.
+3. a minimiser with one piece needs no sorting.  Of the others, each different piece gives
+   up its bytes once, from one of its places; they are dealt over shards of about
+   ``SHARD_BYTES``; a shard's suffixes are sorted by induction, common prefixes come from
+   the permuted array, and each run of suffixes that share ``WIDTH`` bytes gets its smallest
+   document.  A minimiser with more bytes of pieces than ``HOT_BYTES`` is dealt by whole
+   windows instead, one group for each.
 4. a window is removed where its smallest document is smaller than its own; the spans go
    back to the chunks.
 
@@ -38,7 +39,10 @@ from pyspark.sql import functions as F
 
 from .common import Scratch
 
-WIDTH, GRAM = 50, 16
+WIDTH, GRAM = 50, 24
+#: Leading bytes of a minimiser that are compared over chunks; others are equal by chance at
+#: most, and only pieces of equal digests or bytes count later.
+KEY_BYTES = 6
 #: Bytes of text in a chunk, of minimisers in a bucket, of pieces in a shard.
 CHUNK_BYTES, BUCKET_BYTES, SHARD_BYTES = 4 << 20, 4 << 20, 2 << 20
 #: A minimiser with more bytes of different pieces is dealt by whole windows.
@@ -270,7 +274,11 @@ def minimisers(data: bytes) -> np.ndarray:
         return np.zeros(0, np.uint64)
     padded = np.frombuffer(data, np.uint8)
     word = np.ndarray((len(data) - 7,), "<u8", padded.data, strides=(1,))
-    h = (word[:n] * np.uint64(0x9E3779B97F4A7C15)) ^ (word[GRAM - 8 : GRAM - 8 + n] + np.uint64(0x632BE59BD9B4E019))
+    h = word[:n] * np.uint64(0x9E3779B97F4A7C15)
+    for at in range(8, GRAM, 8):
+        h ^= h >> np.uint64(29)
+        h *= np.uint64(0xD6E8FEB86659FD93)
+        h ^= word[at : at + n] + np.uint64(0x632BE59BD9B4E019)
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xD6E8FEB86659FD93)
     h ^= h >> np.uint64(32)
@@ -339,8 +347,19 @@ def _rows(group: pa.Table, firsts: pa.Table) -> tuple[list[int], list[bytes]]:
     return [d for d, _ in sorted(both)], [t for _, t in sorted(both)]
 
 
+def _heads(minimiser: np.ndarray) -> np.ndarray:
+    """The leading bytes that are compared over chunks, as numbers."""
+    return minimiser >> np.uint64(64 - 8 * KEY_BYTES)
+
+
 def _blob(keys: np.ndarray) -> bytes:
-    return keys.astype("<u8").tobytes()
+    return keys.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :KEY_BYTES].tobytes()
+
+
+def _keys(blob: bytes) -> np.ndarray:
+    out = np.zeros((len(blob) // KEY_BYTES, 8), np.uint8)
+    out[:, :KEY_BYTES] = np.frombuffer(blob, np.uint8).reshape(-1, KEY_BYTES)
+    return out.view("<u8").reshape(-1)
 
 
 def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
@@ -354,19 +373,20 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
     chunked = named_docs.select(chunk, "doc", "text", "sum")
     least = named_docs.where("doc is not null").groupBy("sum").agg(F.min("doc").alias("doc"))
     firsts = space.write(least.select(chunk, "doc", "sum"), "suffix-firsts")
-    nothing = {"chunk": "long", "doc": "long", "sum": "binary", "keys": "binary", "place": "long", "a": "long", "b": "long"}
+    nothing = {"chunk": "long", "doc": "long", "sum": "binary", "keys": "binary", "place": "long", "a": "long", "b": "long", "key": "long", "p": "long", "q": "long", "nr": "long", "low": "long"}
     side = lambda df: df.select(*[F.col(c) if c in df.columns else F.lit(None).cast(t).alias(c) for c, t in nothing.items()])
 
     def send(key: tuple, group: pa.Table, given: pa.Table) -> pa.Table:
         """A chunk's minimisers by bucket; those of two documents of the chunk come first."""
         of_doc, texts = _rows(group, given)
         of, m, _, _ = runs(texts)
+        m = _heads(m)
         order = np.lexsort((np.array(of_doc, np.int64)[of] if len(of) else of, m))
         m, doc = m[order], np.array(of_doc, np.int64)[of[order]] if len(of) else of
         start = np.flatnonzero(np.append(True, m[1:] != m[:-1])) if len(m) else np.zeros(0, np.int64)
         end = np.append(start[1:], len(m)) - 1 if len(m) else start
         keys, twice = m[start], doc[start] != doc[end]
-        of_bucket = (keys >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)
+        of_bucket = (keys >> np.uint64(8 * KEY_BYTES - 32)) * np.uint64(buckets) >> np.uint64(32)
         cut = np.searchsorted(of_bucket, np.arange(buckets + 1, dtype=np.uint64))
         some = np.flatnonzero(cut[1:] > cut[:-1])
         parts = [(keys[a:b], twice[a:b]) for a, b in zip(cut[some], cut[some + 1])]
@@ -380,7 +400,7 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
     def meet(group: pa.Table) -> pa.Table:
         """The minimisers of several documents, back to each chunk that has them."""
         of = group.column("chunk").to_numpy()
-        sides = [[np.frombuffer(x, "<u8") for x in group.column(c).to_pylist()] for c in ("once", "twice")]
+        sides = [[_keys(x) for x in group.column(c).to_pylist()] for c in ("once", "twice")]
         every = np.concatenate([np.concatenate(s) for s in sides])
         keys, count = np.unique(every, return_counts=True)
         common = np.union1d(keys[count > 1], np.concatenate(sides[1]))
@@ -390,65 +410,85 @@ def removed(docs: DataFrame, space: Scratch) -> tuple[DataFrame, DataFrame]:
     named = space.write(sent.groupBy("bucket").applyInArrow(meet, "chunk long, keys binary").where("octet_length(keys) > 0"), "suffix-keys")
 
     def cut(key: tuple, group: pa.Table, wanted: pa.Table) -> pa.Table:
-        """The pieces of a chunk's windows whose minimiser is common."""
+        """The pieces of a chunk's windows whose minimiser is common: where they are (number of
+        the run in the chunk) and their digests."""
         of_doc, texts = _rows(group, wanted)
-        keys = np.unique(np.frombuffer(b"".join(wanted.column("keys").drop_null().to_pylist()), "<u8"))
+        keys = np.unique(_keys(b"".join(wanted.column("keys").drop_null().to_pylist())))
         of, m, a, b = runs(texts) if len(keys) else runs([])
-        hit = np.isin(m, keys)
-        of, m, a, b = of[hit].tolist(), m[hit].view(np.int64), a[hit], b[hit]
-        pieces = [texts[i][x:y] for i, x, y in zip(of, a.tolist(), (b + WIDTH - 1).tolist())]
+        nr = np.flatnonzero(np.isin(_heads(m), keys))
+        of, m, a, b = of[nr], m[nr].view(np.int64), a[nr], b[nr]
+        sums = b"".join(hashlib.md5(texts[i][x:y]).digest() for i, x, y in zip(of.tolist(), a.tolist(), (b + WIDTH - 1).tolist()))
+        p, q = np.frombuffer(sums, "<i8").reshape(-1, 2).T
         return pa.table({
             "chunk": pa.array([key[0].as_py() if key[0] is not None else None] * len(of), pa.int64()), "place": pa.array(of, pa.int64()),
-            "doc": pa.array([of_doc[i] for i in of], pa.int64()), "key": pa.array(m, pa.int64()), "start": pa.array(a, pa.int64()),
-            "n": pa.array(b - a, pa.int64()), "sum": pa.array([int.from_bytes(hashlib.md5(p).digest()[:8], "little", signed=True) for p in pieces], pa.int64()), "piece": pa.array(pieces, pa.binary()),
+            "doc": pa.array(np.array(of_doc, np.int64)[of] if len(of) else of, pa.int64()), "key": pa.array(m, pa.int64()), "start": pa.array(a, pa.int64()),
+            "n": pa.array(b - a, pa.int64()), "nr": pa.array(nr, pa.int64()), "p": pa.array(p, pa.int64()), "q": pa.array(q, pa.int64()),
         })
 
-    schema = "chunk long, place long, doc long, key long, start long, n long, sum long, piece binary"
+    def give(key: tuple, group: pa.Table, wanted: pa.Table) -> pa.Table:
+        """The bytes of the pieces that a chunk is asked for."""
+        _, texts = _rows(group, wanted)
+        asked = wanted.filter(pc.is_valid(wanted.column("nr")))
+        of, _, a, b = runs(texts) if asked.num_rows else runs([])
+        nr = asked.column("nr").to_numpy()
+        pieces = [texts[i][x:y] for i, x, y in zip(of[nr].tolist(), a[nr].tolist(), (b[nr] + WIDTH - 1).tolist())]
+        return asked.select(["key", "p", "q", "low"]).append_column("piece", pa.array(pieces, pa.binary()))
+
+    schema = "chunk long, place long, doc long, key long, start long, n long, nr long, p long, q long"
     pieces = space.write(chunked.groupBy("chunk").cogroup(side(named).unionByName(side(firsts)).groupBy("chunk")).applyInArrow(cut, schema), "suffix-pieces")
     space.drop(named)
-    single = space.write(pieces.groupBy("key", "sum", "piece").agg(F.min("doc").alias("doc"), F.max("doc").alias("top")), "suffix-single")
-    by_key = single.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min("doc").alias("low"), F.max("top").alias("high"), F.sum(F.octet_length("piece")).alias("size"))
-    shared = space.write(by_key.where("low < high"), "suffix-shared")
-    alone = single.join(shared.where("k = 1").select("key"), "key", "left_semi")
-    owned_alone = alone.select("key", "sum", F.array(F.lit(0).cast("long")).alias("at"), F.array("doc").alias("owner"))
-    many = shared.where((F.col("k") > 1) & (F.col("size") <= HOT_BYTES))
-    hot = shared.where((F.col("k") > 1) & (F.col("size") > HOT_BYTES))
+    at = (F.shiftleft("chunk", 32) + F.col("nr")).alias("at")
+    single = pieces.select("key", "p", "q", "doc", "n", at).groupBy("key", "p", "q").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.max("n").alias("n"), F.min("at").alias("at"))
+    single = space.write(single, "suffix-single")
+    space.drop()
+    by_key = single.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min("low").alias("least"), F.max("high").alias("most"), F.sum(F.col("n") + (WIDTH - 1)).alias("size"))
+    shared = space.write(by_key.where("least < most").select("key", "k", "size"), "suffix-shared")
+    alone = single.where("low < high").join(shared.where("k = 1").select("key"), "key", "left_semi")
+    alone = space.write(alone.select("p", "q", F.col("low").alias("owner")), "suffix-alone")
+    asked = single.join(shared.where("k > 1").select("key"), "key", "left_semi")
+    asked = space.write(asked.select(F.shiftright("at", 32).alias("chunk"), F.col("at").bitwiseAND(F.lit((1 << 32) - 1)).alias("nr"), "key", "p", "q", "low"), "suffix-asked")
+    many, hot = shared.where((F.col("k") > 1) & (F.col("size") <= HOT_BYTES)), shared.where((F.col("k") > 1) & (F.col("size") > HOT_BYTES))
     shards = max(1, (many.agg(F.sum("size")).first()[0] or 0) // SHARD_BYTES)
+    space.drop(single)
+    given = chunked.groupBy("chunk").cogroup(side(asked).unionByName(side(firsts)).groupBy("chunk")).applyInArrow(give, "key long, p long, q long, low long, piece binary")
+    given = space.write(given.withColumnRenamed("low", "doc"), "suffix-given")
+    space.drop(asked)
 
     def sort_shard(group: pa.Table) -> pa.Table:
         piece, at, owner = owners(group.column("piece").to_pylist(), group.column("doc").to_pylist())
         border = pa.array(np.searchsorted(piece, np.arange(group.num_rows + 1)), pa.int32())
-        part = group.select(["key", "sum"])
+        part = group.select(["p", "q"])
         for name, values in (("at", at), ("owner", owner)):
             part = part.append_column(name, pa.ListArray.from_arrays(border, pa.array(values, pa.int64())))
         return part
 
-    runs_of = "key long, sum long, at array<long>, owner array<long>"
-    to_sort = single.join(many.select("key"), "key", "left_semi").select("key", "sum", "piece", "doc", F.pmod(F.xxhash64("key"), F.lit(shards)).alias("shard"))
-    owned_many = to_sort.groupBy("shard").applyInArrow(sort_shard, runs_of)
-    owned = owned_alone.unionByName(owned_many)
-    if hot.take(1):
-        owned = owned.unionByName(_by_window(single.join(hot.select("key"), "key", "left_semi")))
+    any_hot = bool(hot.take(1))
+    to_sort = given.join(hot.select("key"), "key", "left_anti") if any_hot else given
+    to_sort = to_sort.select("p", "q", "piece", "doc", F.pmod(F.xxhash64("key"), F.lit(shards)).alias("shard"))
+    owned = to_sort.groupBy("shard").applyInArrow(sort_shard, "p long, q long, at array<long>, owner array<long>")
+    if any_hot:
+        owned = owned.unionByName(_by_window(given.join(hot.select("key"), "key", "left_semi")))
     owned = space.write(owned, "suffix-owners")
-    space.drop(single, shared)
-    found = pieces.select("chunk", "place", "doc", "start", "n", "key", "sum").join(owned, ["key", "sum"]).where(F.exists("owner", lambda o: o < F.col("doc")))
+    space.drop(given, shared)
+    owned = owned.unionByName(alone.select("p", "q", F.array(F.lit(0).cast("long")).alias("at"), F.array("owner").alias("owner")))
+    found = pieces.select("chunk", "place", "doc", "start", "n", "p", "q").join(owned, ["p", "q"]).where(F.exists("owner", lambda o: o < F.col("doc")))
     ends = F.concat(F.slice("at", F.lit(2), F.greatest(F.lit(0), F.size("at") - 1)), F.array("n"))
     each = found.select("chunk", "place", "doc", "start", F.explode_outer(F.arrays_zip("at", ends.alias("end"), "owner")).alias("r")).where("r.owner < doc")
     spans = space.write(each.select("chunk", "place", (F.col("start") + F.col("r.at")).alias("a"), (F.col("start") + F.col("r.end") + (WIDTH - 1)).alias("b")), "suffix-spans")
-    space.drop(owned, pieces)
+    space.drop(owned, alone, pieces)
     spans = side(spans).unionByName(side(firsts))
     return chunked, spans
 
 
 def _by_window(pieces: DataFrame) -> DataFrame:
-    """(key, sum, at, owner) of hot minimisers' pieces, one group for each different window;
+    """(p, q, at, owner) of hot minimisers' pieces, one group for each different window;
     at and owner are arrays with a place for every window of the piece."""
     at = F.explode(F.sequence(F.lit(0).cast("long"), F.octet_length("piece").cast("long") - WIDTH)).alias("at")
-    windows = pieces.select("key", "sum", "doc", "piece", at).withColumn("w", F.substring("piece", F.col("at").cast("int") + 1, F.lit(WIDTH)))
-    windows = windows.select("key", "sum", "doc", "at", "w")
+    windows = pieces.select("p", "q", "doc", "piece", at).withColumn("w", F.substring("piece", F.col("at").cast("int") + 1, F.lit(WIDTH)))
+    windows = windows.select("p", "q", "doc", "at", "w")
     least = windows.groupBy("w").agg(F.min("doc").alias("owner"))
-    owned = windows.join(least, "w").groupBy("key", "sum").agg(F.array_sort(F.collect_list(F.struct("at", "owner"))).alias("runs"))
-    return owned.select("key", "sum", F.col("runs.at").alias("at"), F.col("runs.owner").alias("owner"))
+    owned = windows.join(least, "w").groupBy("p", "q").agg(F.array_sort(F.collect_list(F.struct("at", "owner"))).alias("runs"))
+    return owned.select("p", "q", F.col("runs.at").alias("at"), F.col("runs.owner").alias("owner"))
 
 
 def merged(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
