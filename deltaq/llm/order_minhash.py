@@ -38,7 +38,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch
@@ -265,8 +265,10 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     firsts = space.write(coded.groupBy("sum").agg(F.min("row").alias("first")), "omh-firsts")
     mine = firsts.select(F.col("first").alias("row"), F.col("sum").alias("own"))
     one = coded.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "size", F.explode("sketch").alias("key"))
-    buckets = one.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("first").alias("other")).where("n > 1")
-    shared = space.write(one.join(buckets, "key").select("key", "first", "size", "other"), "omh-buckets")
+    # One shuffle of the sketches' rows; a sum by bucket and a join would take two.
+    bucket = Window.partitionBy("key")
+    lead = {"n": F.count(F.lit(1)).over(bucket), "other": F.min("first").over(bucket), "other_size": F.min_by("size", "first").over(bucket)}
+    shared = space.write(one.withColumns(lead).where("n > 1").drop("n"), "omh-buckets")
     sums = space.write(coded.select("row", "sum", "counts"), "omh-sums")
     space.drop(coded)
     named = docs.select(F.col(row).alias("first"), F.coalesce(text, F.lit("")).alias("x"))
@@ -293,9 +295,8 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
         of = found.select(F.col("id").alias(name), F.col("component").alias(f"{name}_class"))
         return rows.join(of, name, "left").withColumn(f"{name}_class", F.coalesce(f"{name}_class", name))
 
-    sizes = shared.groupBy("first").agg(F.first("size").alias("size"))
-    met = shared.where("first <> other").select("first", "size", "other").distinct()
-    to_leads = space.write(met.join(sizes.select(F.col("first").alias("other"), F.col("size").alias("other_size")), "other").where(near).select("first", "other"), "omh-leads")
+    met = shared.where("first <> other").where(near).select("first", "other").distinct()
+    to_leads = space.write(met, "omh-leads")
     best = space.write(to_leads.groupBy("first").agg(F.min("other").alias("other")), "omh-best")
     links = aligned(best)
     # Each text has one link at most by now, to a lesser one; two steps along it name most classes.
@@ -313,8 +314,11 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     apart = per_class.groupBy("key").agg(F.sum("n").alias("n"), F.max(F.struct("n", "first_class")).alias("largest")).where("n > largest.n")
     blocks = lambda n: F.ceil(n / MEMBERS).cast("int")
     apart = apart.select("key", F.col("largest.first_class").alias("main"), blocks(F.col("n")).alias("blocks"), blocks(F.col("n") - F.col("largest.n")).alias("rounds"))
-    of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts")
-    live = live.join(apart, "key").join(of, "first").withColumn("minor", F.col("first_class") != F.col("main"))
+    # Counts meet a text once, not once in each of its buckets, and equal rows of one id count once.
+    of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts").distinct()
+    places = F.collect_set(F.struct("key", "main", "blocks", "rounds")).alias("places")
+    live = live.join(apart, "key").groupBy("first", "first_class", "size").agg(places).join(of, "first")
+    live = live.select("first", "first_class", "size", "counts", F.inline("places")).withColumn("minor", F.col("first_class") != F.col("main"))
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     own = lambda n: F.pmod(F.xxhash64("first"), F.col(n)).cast("int")
     one_, columns = F.lit(True), ["first", "first_class", "size", "counts", "minor"]

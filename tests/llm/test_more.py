@@ -222,3 +222,24 @@ def test_near_copies_of_groups_that_fall_apart_equal_brute_force(spark):
                 least = {x: low if c == high else c for x, c in least.items()}
     got = {x.doc_id: x.class_id for x in order_minhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == least
+
+
+def test_buckets_take_one_shuffle_and_counts_meet_a_text_once(spark, monkeypatch):
+    """Sketches' rows were shuffled by bucket twice, and counts joined to a text in every bucket."""
+    rng = random.Random(12)
+    base = [f"w{rng.randint(0, 10**6)}" for _ in range(60)]
+    other = lambda n: " ".join([*base[:n], *(f"v{rng.randint(0, 10**6)}" for _ in range(60 - n))])
+    rows = [(1, " ".join(base)), (2, " ".join([*base[:58], "x", "y"])), (3, other(35)), (4, other(40)), *[(5, other(45))] * 1, (7, None)]
+    rows += [rows[4]] * 30
+    plans, write = {}, order_minhash.Scratch.write
+
+    def noted(space, df, name):
+        plans.setdefault(name, []).append(df._jdf.queryExecution().toString())
+        return write(space, df, name)
+
+    monkeypatch.setattr(order_minhash.Scratch, "write", noted)
+    got = {r.doc_id: r.class_id for r in order_minhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: 1, 2: 1, 3: 3, 4: 4, 5: 5, 7: 7}
+    (buckets,) = plans["omh-buckets"]
+    assert buckets.split("== Physical Plan ==")[1].split("== ")[0].count("hashpartitioning(key") == 1
+    assert any("collect_set" in plan for plan in plans["omh-rest"])
