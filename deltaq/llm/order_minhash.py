@@ -310,14 +310,14 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     space.drop(links, more, best, rest)
 
     live = grouped(shared.select("key", "first", "size"), found, "first")
-    per_class = live.groupBy("key", "first_class").agg(F.count(F.lit(1)).alias("n"))
-    apart = per_class.groupBy("key").agg(F.sum("n").alias("n"), F.max(F.struct("n", "first_class")).alias("largest")).where("n > largest.n")
+    live = live.repartition("key").withColumn("same", F.count(F.lit(1)).over(Window.partitionBy("key", "first_class")))
+    live = live.withColumns({"n": F.count(F.lit(1)).over(bucket), "largest": F.max(F.struct("same", "first_class")).over(bucket)}).where("n > largest.same")
     blocks = lambda n: F.ceil(n / MEMBERS).cast("int")
-    apart = apart.select("key", F.col("largest.first_class").alias("main"), blocks(F.col("n")).alias("blocks"), blocks(F.col("n") - F.col("largest.n")).alias("rounds"))
+    live = live.select("key", "first", "first_class", "size", F.col("largest.first_class").alias("main"), blocks(F.col("n")).alias("blocks"), blocks(F.col("n") - F.col("largest.same")).alias("rounds"))
     # Counts meet a text once, not once in each of its buckets, and equal rows of one id count once.
     of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts").distinct()
     places = F.collect_set(F.struct("key", "main", "blocks", "rounds")).alias("places")
-    live = live.join(apart, "key").groupBy("first", "first_class", "size").agg(places).join(of, "first")
+    live = live.groupBy("first", "first_class", "size").agg(places).join(of, "first")
     live = live.select("first", "first_class", "size", "counts", F.inline("places")).withColumn("minor", F.col("first_class") != F.col("main"))
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     own = lambda n: F.pmod(F.xxhash64("first"), F.col(n)).cast("int")
