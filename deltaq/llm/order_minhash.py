@@ -17,10 +17,10 @@ Every pair of a bucket ends in one class or is compared; no partner is left out:
   copies has few leads; each text is first aligned with the least of its leads;
 * then with its other leads, where the links found so far do not join the two;
 * then, in each bucket that holds several classes, the members outside its largest class
-  are compared with all members in blocks, by length and by counts of their words and
-  pairs of words in ``BINS`` bins, all of which bound the distance from below; what the bounds leave, of
-  different classes, is aligned: one pair of any two classes, then, where those two are
-  still apart, their other pairs.
+  are compared with all members in blocks, by length, by counts of their words and
+  pairs of words in ``BINS`` bins and then by their words one by one, all of which bound the
+  distance from below; what the bounds leave, of different classes, is aligned: one pair of
+  any two classes, then, where those two are still apart, their other pairs.
 
 So a bucket of one class costs n pairs, one with m members outside its largest class m times
 n comparisons of small counts inside its blocks, and few rows leave them.
@@ -48,11 +48,11 @@ K, L, SKETCHES = 5, 2, 96
 SIMILARITY = 0.8
 #: Members of a bucket that meet one copy of a lead's text; larger buckets are dealt over cells.
 CELL = 256
-#: Members of a block of a bucket, and bins of counts of words and of pairs of words.
-MEMBERS, BINS = 2048, 256
+#: Members of a block of a bucket and their words, at most about, and bins of counts of words and of pairs of words.
+MEMBERS, WORDS, BINS = 2048, 1 << 21, 256
 _MIX = np.random.RandomState(20240229).randint(1, 1 << 32, size=(2, SKETCHES, 1), dtype=np.int64).astype(np.uint32) | np.uint32(1)
-#: Numbers in a block of hashes, and words whose ids a task remembers.
-BLOCK, NAMES = 1 << 18, 1 << 18
+#: Numbers in a block of hashes, words whose ids a task remembers, and texts whose words are compared at once.
+BLOCK, NAMES, FEW = 1 << 18, 1 << 18, 256
 
 
 def word_ids(text: str | None) -> np.ndarray:
@@ -135,22 +135,59 @@ def signature(ids: np.ndarray) -> bytes:
     return np.minimum(np.concatenate(counts), 255).astype(np.uint8).tobytes()
 
 
-def near_pairs(asked: tuple[np.ndarray, ...], others: tuple[np.ndarray, ...]) -> tuple[list[int], list[int]]:
-    """Pairs of an asked member and another whose lengths and word counts allow the band.
-
-    Both sides are (ids, groups, sizes, counts), the others also which of them are asked
-    somewhere; of a pair that is asked both ways, only the way from the lesser id counts."""
-    ids, groups, sizes, signs, twice = others
+def short_ids(ids: np.ndarray) -> bytes:
+    """16 bits of each word's id in order of size.  Words that share them look alike, which
+    keeps the bound below valid; they are far fewer than those that share a bin."""
+    return np.sort((ids >> np.uint64(48)).astype(np.uint16)).tobytes()
+
+
+class _Bags:
+    """Sorted numbers below ``most`` of many texts, to count how many any of them has in common with one."""
+
+    def __init__(self, texts: list[np.ndarray], most: int):
+        self.ends = np.cumsum([0, *map(len, texts)])
+        self.of = np.concatenate([np.zeros(0, np.uint16), *texts])
+        new = np.append(True, self.of[1:] != self.of[:-1])[: len(self.of)]
+        new[self.ends[:-1][self.ends[:-1] < len(new)]] = True
+        every = np.arange(len(self.of))
+        self.nth = (every - np.maximum.accumulate(np.where(new, every, 0))).astype(np.int32)
+        self.room = np.zeros(most, np.int32)
+
+    def common(self, text: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """For each of the texts ``at``: the n-th of equal ids counts if ``text`` has n of it."""
+        values, counts = np.unique(text, return_counts=True)
+        self.room[values] = counts
+        sizes = self.ends[at + 1] - self.ends[at]
+        ends = np.cumsum(sizes)
+        there = np.arange(ends[-1] if len(ends) else 0) + np.repeat(self.ends[at] - (ends - sizes), sizes)
+        sums = np.append(0, np.cumsum(self.nth[there] < self.room[self.of[there]]))
+        self.room[values] = 0
+        return sums[ends] - sums[ends - sizes]
+
+
+def near_pairs(asked: tuple, others: tuple) -> tuple[list[int], list[int]]:
+    """Pairs of an asked member and another whose lengths, word counts and words allow the band.
+
+    Both sides are (ids, groups, sizes, counts, short ids, earlier buckets), the others also
+    which of them are asked somewhere; of a pair that is asked both ways, only the way from the
+    lesser id counts, and a pair that an earlier bucket has too is left to that bucket."""
+    ids, groups, sizes, signs, words, earlier, twice = others
+    bags, met = _Bags(words, 1 << 16), _Bags(earlier, 1 + max((int(x[-1]) for x in earlier if len(x)), default=0))
     count = lambda x: x.reshape(-1, 2, BINS).sum(axis=2, dtype=np.int64)
     total = count(signs)
     limit = lambda x, y: np.floor(np.maximum(x, y) * (1 - SIMILARITY) + 1e-9)
     a, b = [], []
-    for i, group, size, sign in zip(*asked):
+    for i, group, size, sign, own, before in zip(*asked):
         fits = (groups != group) & (np.abs(sizes - size) <= limit(sizes, size)) & (~twice | (ids > i))
         at = np.flatnonzero(fits)
+        at = at[met.common(before[before < len(met.room)], at) == 0]
         lost = np.maximum(count(sign), total[at]) - count(np.minimum(signs[at], sign))
-        most = limit(sizes[at], size)
+        most, near = limit(sizes[at], size), []
         at = at[(lost[:, 0] <= most) & (lost[:, 1] <= 2 * most)]  # an edit breaks two pairs at most
+        for part in np.split(at, range(FEW, len(at), FEW)):
+            lost = np.maximum(len(own), bags.ends[part + 1] - bags.ends[part]) - bags.common(own, part)
+            near.append(part[lost <= limit(sizes[part], size)])
+        at = np.concatenate(near)
         a += [int(min(i, x)) for x in ids[at]]
         b += [int(max(i, x)) for x in ids[at]]
     return a, b
@@ -257,11 +294,11 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
         for batch in slices(batches):
             words = [(t or "").encode().split() for t in batch.column(text).to_pylist()]
             ids = [_ids(w) for w in words]
-            found, counts = [sketches(x) for x in ids], pa.array([signature(x) for x in ids], pa.binary())
+            found = pa.array([sketches(x) for x in ids], pa.list_(pa.int64()))
             sums = pa.array([hashlib.sha1(b" ".join(w)).digest() for w in words], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(row), sums, pa.array([len(w) for w in words], pa.int32()), counts, pa.array(found, pa.list_(pa.int64()))], ["row", "sum", "size", "counts", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column(row), sums, pa.array([len(w) for w in words], pa.int32()), found], ["row", "sum", "size", "sketch"])
 
-    coded = space.write(docs.select(row, text).mapInArrow(read, "row long, sum binary, size int, counts binary, sketch array<long>"), "omh-sketches")
+    coded = space.write(docs.select(row, text).mapInArrow(read, "row long, sum binary, size int, sketch array<long>"), "omh-sketches")
     firsts = space.write(coded.groupBy("sum").agg(F.min("row").alias("first")), "omh-firsts")
     mine = firsts.select(F.col("first").alias("row"), F.col("sum").alias("own"))
     one = coded.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "size", F.explode("sketch").alias("key"))
@@ -269,7 +306,7 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     bucket = Window.partitionBy("key")
     lead = {"n": F.count(F.lit(1)).over(bucket), "other": F.min("first").over(bucket), "other_size": F.min_by("size", "first").over(bucket)}
     shared = space.write(one.withColumns(lead).where("n > 1").drop("n"), "omh-buckets")
-    sums = space.write(coded.select("row", "sum", "counts"), "omh-sums")
+    sums = space.write(coded.select("row", "sum"), "omh-sums")
     space.drop(coded)
     named = docs.select(F.col(row).alias("first"), F.coalesce(text, F.lit("")).alias("x"))
     texts = space.write(named.join(shared.select("first").distinct(), "first", "left_semi"), "omh-texts")
@@ -310,34 +347,58 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
     space.drop(links, more, best, rest)
 
     live = grouped(shared.select("key", "first", "size"), found, "first")
-    live = live.repartition("key").withColumn("same", F.count(F.lit(1)).over(Window.partitionBy("key", "first_class")))
-    live = live.withColumns({"n": F.count(F.lit(1)).over(bucket), "largest": F.max(F.struct("same", "first_class")).over(bucket)}).where("n > largest.same")
-    blocks = lambda n: F.ceil(n / MEMBERS).cast("int")
-    live = live.select("key", "first", "first_class", "size", F.col("largest.first_class").alias("main"), blocks(F.col("n")).alias("blocks"), blocks(F.col("n") - F.col("largest.same")).alias("rounds"))
-    # Counts meet a text once, not once in each of its buckets, and equal rows of one id count once.
-    of = sums.join(mine, "row").where("sum = own").select(F.col("row").alias("first"), "counts").distinct()
+    alike_ = Window.partitionBy("key", "first_class")
+    live = live.repartition("key").withColumns({"same": F.count(F.lit(1)).over(alike_), "words": F.sum("size").over(alike_)})
+    live = live.withColumns({"n": F.count(F.lit(1)).over(bucket), "all": F.sum("size").over(bucket), "largest": F.max(F.struct("same", "first_class", "words")).over(bucket)}).where("n > largest.same")
+    blocks = lambda n, m: F.greatest(F.ceil(n / MEMBERS), F.ceil(m / WORDS)).cast("int")
+    rounds = blocks(F.col("n") - F.col("largest.same"), F.col("all") - F.col("largest.words")).alias("rounds")
+    live = live.select("key", "first", "first_class", F.col("largest.first_class").alias("main"), blocks(F.col("n"), F.col("all")).alias("blocks"), rounds)
+    placed = space.write(live, "omh-live")
+    space.drop(shared)
+
+    def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            ids = [word_ids(t) for t in batch.column("x").to_pylist()]
+            counts, short = (pa.array([f(x) for x in ids], pa.binary()) for f in (signature, short_ids))
+            yield pa.RecordBatch.from_arrays([batch.column("first"), pa.array([len(x) for x in ids], pa.int32()), counts, short], ["first", "size", "counts", "words"])
+
+    # Only texts of buckets of several classes are counted; each meets its counts once, not once
+    # in each of its buckets, and equal rows of one id count once.
+    of = texts.join(placed.select("first").distinct(), "first", "left_semi").distinct()
+    of = space.write(of.mapInArrow(sign, "first long, size int, counts binary, words binary"), "omh-counts")
     places = F.collect_set(F.struct("key", "main", "blocks", "rounds")).alias("places")
-    live = live.groupBy("first", "first_class", "size").agg(places).join(of, "first")
-    live = live.select("first", "first_class", "size", "counts", F.inline("places")).withColumn("minor", F.col("first_class") != F.col("main"))
+    live = placed.groupBy("first", "first_class").agg(places).join(of, "first")
+    live = live.withColumn("keys", F.col("places.key"))
+    live = live.select("first", "first_class", "size", "counts", "words", "keys", F.inline("places")).withColumn("minor", F.col("first_class") != F.col("main"))
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     own = lambda n: F.pmod(F.xxhash64("first"), F.col(n)).cast("int")
-    one_, columns = F.lit(True), ["first", "first_class", "size", "counts", "minor"]
+    one_, columns = F.lit(True), ["first", "first_class", "size", "counts", "words", "keys", "minor"]
     dealt = live.select("key", own("blocks").alias("block"), every("rounds").alias("round"), *columns, (~one_).alias("asked"))
     dealt = dealt.unionByName(live.where("minor").select("key", every("blocks").alias("block"), own("rounds").alias("round"), *columns, one_.alias("asked")))
 
     def compare(group: pa.Table) -> pa.Table:
-        def side(asked: bool) -> list[np.ndarray]:
+        group = group.combine_chunks()
+        lists = group.column("keys").combine_chunks()
+        flat, ends = lists.flatten().to_numpy(), np.cumsum(pc.list_value_length(lists).to_numpy())
+        numbers = np.unique(flat, return_inverse=True)[1]
+        small = flat < group.column("key")[0].as_py()
+        earlier = [np.sort(n[s]) for n, s in zip(np.split(numbers, ends[:-1]), np.split(small, ends[:-1]))]
+        asks = np.asarray(group.column("asked").to_pylist(), bool)
+
+        def side(asked: bool) -> list:
             part = group.filter(pc.equal(group.column("asked"), asked)).combine_chunks()
             signs = np.frombuffer(b"".join(part.column("counts").to_pylist()), np.uint8).reshape(part.num_rows, 2 * BINS)
-            return [*(part.column(c).to_numpy() for c in ("first", "first_class", "size")), signs, np.asarray(part.column("minor").to_pylist(), bool)]
+            short = [np.frombuffer(w, np.uint16) for w in part.column("words").to_pylist()]
+            before = [earlier[i] for i in np.flatnonzero(asks == asked)]
+            return [*(part.column(c).to_numpy() for c in ("first", "first_class", "size")), signs, short, before, np.asarray(part.column("minor").to_pylist(), bool)]
 
-        a_, b_ = near_pairs(tuple(side(True)[:4]), tuple(side(False)))
+        a_, b_ = near_pairs(tuple(side(True)[:6]), tuple(side(False)))
         return pa.table({"other": pa.array(a_, pa.int64()), "first": pa.array(b_, pa.int64())})
 
     left = dealt.groupBy("key", "block", "round").applyInArrow(compare, "other long, first long")
     left = left.distinct().join(to_leads, ["first", "other"], "left_anti")
     left = space.write(grouped(grouped(left.select("first", "other"), found, "first"), found, "other"), "omh-rest")
-    space.drop(to_leads)
+    space.drop(to_leads, placed, of)
     reps = grouped(firsts, found, "first").select("sum", F.col("first_class").alias("class"))
     if left.take(1):
         # One pair of any two classes first; the other pairs only where it leaves them apart.
@@ -354,8 +415,7 @@ def classes(docs: DataFrame, row: str, text: str = "text", space: Scratch | None
             space.drop(last)
         reps = grouped(reps, wider, "class").select("sum", F.col("class_class").alias("class"))
         space.drop(heads, tried, rest)
-    space.drop(shared, left)
-    space.drop(texts)
+    space.drop(left, texts)
     return sums.select("row", "sum").join(reps, "sum").select(F.col("row").alias(row), "class")
 
 
